@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, secrets, sharding, warc
+from . import bpe, chat, embeddings, minhash, secret_scan, sharding, warc
 from .common import table
 
 SHARDS = 40
@@ -20,6 +20,10 @@ def tokenizer() -> tuple[str, str]:
     return _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN
 
 
+def op1_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op3_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard_documents(table(spark, sf_dir, "documents"), sharding.ShardTree.uniform(SHARDS))
 
@@ -36,7 +40,11 @@ def op6_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return secrets.scan(table(spark, sf_dir, "documents")).drop("redacted")
+    return secret_scan.scan(table(spark, sf_dir, "documents")).drop("redacted")
+
+
+def op8_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embeddings.near_duplicates(table(spark, sf_dir, "embeddings"))
 
 
 def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -44,10 +52,12 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_minhash": op1_minhash,
     "op3_sharding": op3_sharding,
     "op5_warc": op5_warc,
     "op6_chat": op6_chat,
     "op7_secrets": op7_secrets,
+    "op8_embeddings": op8_embeddings,
     "op10_bpe": op10_bpe,
 }
 ORACLES: dict[str, str] = {}
