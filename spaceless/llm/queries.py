@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, embeddings, minhash, secret_scan, sharding, warc
+from . import bpe, chat, embeddings, minhash, quality, secret_scan, sharding, warc
 from .common import table
 
 SHARDS = 40
@@ -47,6 +47,10 @@ def op8_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embeddings.near_duplicates(table(spark, sf_dir, "embeddings"))
 
 
+def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_documents(table(spark, sf_dir, "documents"), *tokenizer())
 
@@ -58,6 +62,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_chat": op6_chat,
     "op7_secrets": op7_secrets,
     "op8_embeddings": op8_embeddings,
+    "op9_quality": op9_quality,
     "op10_bpe": op10_bpe,
 }
 ORACLES: dict[str, str] = {}
