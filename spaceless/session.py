@@ -4,10 +4,11 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 PACKAGE = Path(__file__).resolve().parent
 
@@ -38,3 +39,21 @@ def ship(spark: SparkSession) -> SparkSession:
     context.addPyFile(str(archive))
     context._spaceless_shipped = True
     return spark
+
+
+def written(df: DataFrame, what: str) -> DataFrame:
+    """Write to the folder that the cluster names for checkpoints (else, in tests, a new one) and read again.
+
+    Cuts lineage, and is there for all that reuse it, whatever executors are lost.
+    """
+    spark = df.sparkSession
+    found = spark.conf.get("spark.checkpoint.dir", None)
+    if not found:
+        option = spark.sparkContext._jsc.sc().getCheckpointDir()
+        found = option.get() if option.isDefined() else None
+    if not found:
+        found = tempfile.mkdtemp(prefix="spaceless-")
+        spark.sparkContext.setCheckpointDir(found)
+    path = f"{found.rstrip('/')}/{what}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
