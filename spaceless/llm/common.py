@@ -6,6 +6,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from spaceless.session import ship
 
@@ -45,3 +46,29 @@ def remove(spark: SparkSession, df: DataFrame) -> None:
     for folder in {f.rpartition("/")[0] for f in df.inputFiles()}:
         path = jvm.org.apache.hadoop.fs.Path(folder)
         path.getFileSystem(conf).delete(path, True)
+
+
+#: Bits of a membership bitmap; broadcast as at most 2^19 rows of two longs.
+BITMAP_BITS = 25
+
+
+def _marked(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
+    """``df`` with boolean ``__maybe``: false only where ``key`` is certainly not among ``ids`` (one column)."""
+    place = lambda c: F.pmod(F.xxhash64(c.cast("long")), F.lit(1 << BITMAP_BITS))
+    bits = ids.select(place(ids[ids.columns[0]]).alias("h")).groupBy(F.shiftright("h", 6).alias("__word")).agg(F.expr("bit_or(shiftleft(1L, cast(h & 63 as int)))").alias("__bits"))
+    out = df.withColumn("__h", place(F.col(key))).withColumn("__word", F.shiftright("__h", 6)).join(F.broadcast(bits), "__word", "left")
+    return out.withColumn("__maybe", F.expr("coalesce(shiftrightunsigned(__bits, cast(__h & 63 as int)) & 1, 0) = 1")).drop("__h", "__word", "__bits")
+
+
+def semi_join(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
+    """Rows of ``df`` whose ``key`` is among ``ids`` (one column); other rows are dropped before the shuffle."""
+    ids = ids.toDF("__id")
+    return _marked(df, key, ids).where("__maybe").drop("__maybe").join(ids, F.col(key) == F.col("__id"), "left_semi")
+
+
+def anti_join(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
+    """Rows of ``df`` whose ``key`` is null or not among ``ids`` (one column); only rows that may be among them are shuffled."""
+    ids = ids.toDF("__id")
+    marked = _marked(df, key, ids)
+    doubtful = marked.where("__maybe").drop("__maybe").join(ids, F.col(key) == F.col("__id"), "left_anti")
+    return marked.where("not __maybe").drop("__maybe").unionByName(doubtful)

@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import semi_join, written
 from .components import connected_components
 
 K, SIMILARITY, BANDS, ROWS = 5, 0.8, 20, 3
@@ -249,7 +249,7 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", le
     stars = written(shared.where("a < b").select("a", "b").distinct(), "stars")
     involved = stars.select(F.col("a").alias("node")).unionByName(stars.select(F.col("b").alias("node"))).distinct()
     source = docs.select(F.col(key).cast("long").alias("node"), F.col(text).alias("text"))
-    texts = written(source.join(involved, "node", "left_semi").dropDuplicates(["node"]), "texts")
+    texts = written(semi_join(source, "node", written(involved, "involved")).dropDuplicates(["node"]), "texts")
     links = written(verified(stars, texts, least), "links")
     first = connected_components(links)
     member = shared.select("bucket", F.col("b").alias("node")).join(first, "node", "left").select("bucket", "node", F.coalesce("component", "node").alias("component"))
