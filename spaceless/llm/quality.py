@@ -27,7 +27,7 @@ TRUSTED_DOCUMENTS = 50_000
 CHUNK_CHARS = 8_000_000
 #: Quantile of trusted documents, factor on it, and predictions at the language's mean that smooth a document's.
 QUANTILE, SLACK, PRIOR = 0.99, 1.4, 50.0
-T_SCHEMA = "chunk string, lang string, tokens array<string>, grams array<string>, counts array<long>, doc_ids array<long>, trusted array<boolean>, packed array<binary>"
+T_SCHEMA = "chunk string, lang string, tokens string, grams array<string>, counts array<long>, doc_ids array<long>, trusted array<boolean>, packed array<binary>"
 
 
 def grams(token: str, order: int = ORDER) -> list[str]:
@@ -76,10 +76,11 @@ class _Chunk:
             np.add.at(total, codes, 1)
             if trusted:
                 np.add.at(good, codes, 1)
-        rank = np.empty(len(total), dtype=np.int64)  # frequent tokens get small numbers
-        by_count = np.argsort(-total, kind="stable")
-        rank[by_count] = np.arange(len(total))
         names = list(self.number)
+        by_name = np.array(sorted(range(len(names)), key=names.__getitem__), dtype=np.int64)
+        by_count = by_name[np.argsort(-total[by_name], kind="stable")]  # frequent tokens get small numbers, equals stand by name
+        rank = np.empty(len(total), dtype=np.int64)
+        rank[by_count] = np.arange(len(total))
         counts: dict[str, int] = {}
         get = counts.get
         for i in by_count.tolist():
@@ -87,14 +88,14 @@ class _Chunk:
             for g in grams(names[i], order):
                 counts[g] = get(g, 0) + c
         return (
-            uuid.uuid4().hex, lang, [names[i] for i in by_count.tolist()], list(counts), list(counts.values()),
+            uuid.uuid4().hex, lang, " ".join(names[i] for i in by_count.tolist()), list(counts), list(counts.values()),
             [d for d, _, _ in self.docs], [t for _, t, _ in self.docs], [pack(rank[codes]) for _, _, codes in self.docs],
         )
 
 
 def chunked(docs: DataFrame, order: int = ORDER, chars: int = CHUNK_CHARS) -> DataFrame:
     """T_SCHEMA rows from doc_id, lang, text, trusted; random chunk names, so write it before use."""
-    types = [pa.string(), pa.string(), pa.list_(pa.string()), pa.list_(pa.string()), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.bool_()), pa.list_(pa.binary())]
+    types = [pa.string(), pa.string(), pa.string(), pa.list_(pa.string()), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.bool_()), pa.list_(pa.binary())]
     names = [f.split()[0] for f in T_SCHEMA.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -121,8 +122,8 @@ def chunked(docs: DataFrame, order: int = ORDER, chars: int = CHUNK_CHARS) -> Da
 def _discounts(counts: DataFrame) -> DataFrame:
     """d1, d2, d3 of each language from its counts of counts; defaults where these are too few."""
     n = [F.sum(F.when(F.col("n") == i, 1).otherwise(0)).cast("double").alias(f"n{i}") for i in (1, 2, 3, 4)]
-    y = F.col("n1") / (F.col("n1") + 2 * F.col("n2"))
-    d = [F.coalesce(F.when((F.col(f"n{i}") > 0) & (F.col(f"n{i + 1}") > 0), F.greatest(F.lit(0.05), F.least(F.lit(i - 0.05), i - (i + 1) * y * F.col(f"n{i + 1}") / F.col(f"n{i}")))), F.lit(0.5 * i)).alias(f"d{i}") for i in (1, 2, 3)]
+    y = F.try_divide(F.col("n1"), F.col("n1") + 2 * F.col("n2"))
+    d = [F.coalesce(F.when((F.col(f"n{i}") > 0) & (F.col(f"n{i + 1}") > 0) & y.isNotNull(), F.greatest(F.lit(0.05), F.least(F.lit(i - 0.05), i - (i + 1) * y * F.col(f"n{i + 1}") / F.col(f"n{i}")))), F.lit(0.5 * i)).alias(f"d{i}") for i in (1, 2, 3)]
     return counts.groupBy("lang").agg(*n).select("lang", *d)
 
 
@@ -167,11 +168,12 @@ def _scored(chunks: DataFrame, order: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i in range(batch.num_rows):
-                row = {n: batch.column(n)[i].as_py() for n in ("lang", "tokens", "grams", "doc_ids", "trusted", "packed", "logp")}
-                logp = dict(zip(row["grams"], row["logp"], strict=True))
-                get = logp.__getitem__
-                of_token = np.array([sum(map(get, grams(t, order))) for t in row["tokens"]])
-                length = np.array([len(t) + 1 for t in row["tokens"]], dtype=np.int64)
+                row = {n: batch.column(n)[i].as_py() for n in ("lang", "tokens", "doc_ids", "trusted", "packed", "logp")}
+                tokens = row["tokens"].split()
+                parts = [grams(t, order) for t in tokens]
+                logp = dict(zip(dict.fromkeys(g for gs in parts for g in gs), row["logp"] or (), strict=True))  # the chunk's own order
+                of_token = np.array([sum(map(logp.__getitem__, gs)) for gs in parts])
+                length = np.array([len(t) + 1 for t in tokens], dtype=np.int64)
                 nll, n = [], []
                 for p in row["packed"]:
                     codes = unpack(p)
@@ -182,7 +184,7 @@ def _scored(chunks: DataFrame, order: int) -> DataFrame:
                     [pa.array(row["doc_ids"], pa.int64()), pa.array([row["lang"]] * size, pa.string()), pa.array(row["trusted"], pa.bool_()), pa.array(nll, pa.float64()), pa.array(n, pa.int64())], names=["doc_id", "lang", "trusted", "nll", "n"]
                 )
 
-    return chunks.select("lang", "tokens", "grams", "doc_ids", "trusted", "packed", "logp").mapInArrow(run, "doc_id long, lang string, trusted boolean, nll double, n long")
+    return chunks.select("lang", "tokens", "doc_ids", "trusted", "packed", "logp").mapInArrow(run, "doc_id long, lang string, trusted boolean, nll double, n long")
 
 
 def trusted_ids(labels: DataFrame, most: int = TRUSTED_DOCUMENTS) -> DataFrame:
