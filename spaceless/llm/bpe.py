@@ -152,8 +152,6 @@ class Codec:
         return out
 
     def _learn(self, new: set[str]) -> None:
-        if len(self.known) + len(new) > CACHED_PIECES:
-            self.known.clear()
         todo = []
         for p in new:
             raw = p.encode("utf-8")
@@ -167,17 +165,14 @@ class Codec:
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers."""
         split = [self.find_pieces(t) for t in texts]
-        new = set().union(*split) - self.known.keys()
+        pieces = set().union(*split)
+        new = pieces - self.known.keys()
+        if len(self.known) + len(new) > CACHED_PIECES:
+            self.known.clear()
+            new = pieces
         if new:
             self._learn(new)
-        get, out = self.known.__getitem__, []
-        for pieces in split:
-            try:
-                out.append(b"".join(map(get, pieces)))
-            except KeyError:  # the cache was emptied for this batch's new pieces
-                self._learn(set(pieces) - self.known.keys())
-                out.append(b"".join(map(self.known.__getitem__, pieces)))
-        return out
+        return [b"".join(map(self.known.__getitem__, p)) for p in split]
 
     def decode(self, ids: bytes) -> bytes:
         return b"".join(map(self.tokens.__getitem__, np.frombuffer(ids, dtype="<u4").tolist()))
