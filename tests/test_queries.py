@@ -53,15 +53,14 @@ def test_doubling_the_corpus_doubles_counts_and_partitions_do_not_matter(spark,
     assert twice == {w: 2 * n for w, n in once.items()}
 
 
-def test_accuracy_orderings(spark, sf):
-    """True frequencies win over all estimates, and the harvest helps small lists."""
-    s = register.sents(spark, sf)
-    plain = {(r["list_id"], r["estimator"]): r["f"] for r in experiments.accuracy_grid(s).collect()}
-    more = {(r["list_id"], r["estimator"]): r["f"] for r in experiments.accuracy_grid(s, True).collect()}
-    for k in corpus.THRESHOLDS[:5]:
-        assert plain[f"D{k}", "wf"] >= plain[f"D{k}", "lsf"]
-    for k in (50, 100, 200):
-        assert more[f"D{k}", "lsf+ct"] > plain[f"D{k}", "lsf"]
+def test_accuracy_orderings(spark):
+    """True frequencies win over the maximal-match estimate, and the harvest helps small lists (needs the larger tables)."""
+    s = register.sents(spark, "/root/testdata/sf0.01")
+    ks = (5, 50, 100, 200)
+    plain = {(r["list_id"], r["estimator"]): r["f"] for r in experiments.accuracy_grid(s, thresholds=ks).collect()}
+    more = {(r["list_id"], r["estimator"]): r["f"] for r in experiments.accuracy_grid(s, True, ks).collect()}
+    assert all(plain[f"D{k}", "wf"] >= plain[f"D{k}", "lsf"] for k in ks)
+    assert all(more[f"D{k}", "lsf+ct"] > plain[f"D{k}", "lsf"] for k in ks)
 
 
 def test_lists_are_nested_and_oov_grows(spark, sf):
