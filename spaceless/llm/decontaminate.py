@@ -14,7 +14,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import anti_join, semi_join, written
 
 K, SIMILARITY, RADIUS, BITS = 5, 0.8, 16, 64
 #: Item shingles are broadcast up to this many rows (16 bytes each), beyond it they are shuffled.
@@ -92,7 +92,8 @@ def leaks(docs: DataFrame, benchmark: DataFrame, least: float = SIMILARITY, radi
     hits = runs.join(F.broadcast(seeds) if facts["rows"] <= BROADCAST_ROWS else seeds, "h")
     windows = written(hits.select("doc_id", (F.col("pos") - F.col("offset")).alias("start"), "n").distinct(), "windows")
     start = F.greatest(F.lit(0), F.least("start", F.size("w") - F.col("n")))
-    drawn = source.join(windows, "doc_id").select("doc_id", start.alias("start"), "n", F.slice("w", start + 1, F.col("n")).alias("w"))
+    near = semi_join(source, "doc_id", windows.select("doc_id").distinct())
+    drawn = near.join(windows, "doc_id").select("doc_id", start.alias("start"), "n", F.slice("w", start + 1, F.col("n")).alias("w"))
     drawn = written(drawn.withColumn("fp", fingerprint(F.col("w"), lane)), "drawn")
     met = drawn.select("doc_id", "start", "n", "fp", "w", F.explode(blocks(F.col("fp"), radius)).alias("x"))
     marked = items.withColumn("item_fp", fingerprint(F.col("item_words"), lane)).select("item_id", "n", "item_words", "item_fp", F.explode(blocks(F.col("item_fp"), radius)).alias("x"))
@@ -107,5 +108,4 @@ def leaks(docs: DataFrame, benchmark: DataFrame, least: float = SIMILARITY, radi
 
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The rows of ``docs`` without a leak; rows with a null doc_id stay."""
-    dirty = leaks(docs, benchmark).select(F.col("doc_id").alias("__dirty")).distinct()
-    return docs.join(dirty, docs["doc_id"] == dirty["__dirty"], "left_anti")
+    return anti_join(docs, "doc_id", written(leaks(docs, benchmark).select("doc_id").distinct(), "dirty"))
