@@ -85,13 +85,14 @@ def initial_model(sents: DataFrame, least: int, estimator: str = "lsf", augmente
     texts, words = estimate.texts_of(sents), corpus.base_list(sents, least)
     rule = {"lm": estimate.greedy_longest_match, "sf": estimate.string_frequency, "lsf": estimate.maximal_match_frequency}[estimator]
     freq = rule(texts, words)
-    return estimate.augment(freq, estimate.harvest(texts), merge).select("w", "n") if augmented else freq
+    freq = estimate.augment(freq, estimate.harvest(texts), merge).select("w", "n") if augmented else freq
+    return written(freq, "initial")  # totals, costs and recounts read it again
 
 
 def decoded_test(sents: DataFrame, freq: DataFrame, engine: str = "arrow", **options) -> DataFrame:
     """doc_id, sent_id, text, words (gold), output, cost of the test sentences."""
     test = corpus.test_sentences(sents)
-    fitted = model.build(freq, model.char_counts(estimate.texts_of(sents)), **options)
+    fitted = model.build(freq, written(model.char_counts(estimate.texts_of(sents)), "letters"), **options)
     cuts = decode.segment(test, fitted, engine).select("text", F.col("words").alias("output"), "cost")
     return test.join(cuts, "text").select("doc_id", "sent_id", "text", "words", "output", "cost")
 
