@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from spaceless.functions import scripts
-from spaceless.operators import corpus, decode, estimate, evaluate, model, reestimate
+from spaceless.operators import corpus, decode, estimate, evaluate, extensions, model, reestimate
 from spaceless.plans import experiments, sql
 from spaceless.sources.tables import load_table, page_text
 
@@ -641,3 +641,46 @@ _ablation("mean_length_hapax", lam=4.8)
 _ablation("longest_16", longest=16)
 _ablation("merge_max", merge="max")
 _ablation("merge_keep_base", merge="keep_base")
+
+
+# --- cited alternatives and the next step --------------------------------------------------------------------------
+
+#: Rules of the query: suffix and replacement.
+RULES = (("ing", "ed"), ("ed", "ing"), ("ly", ""), ("tion", "tions"))
+
+
+@query("affix_rules", sql.query(sql.base(projected=False), LISTED, f"\nrules(suffix, replacement) AS (VALUES {', '.join(map(str, RULES))})", select="""SELECT DISTINCT substr(base, 1, length(base) - length(suffix)) || replacement AS w, base, suffix, replacement FROM (SELECT w AS base FROM listed) , rules
+    WHERE ends_with(base, suffix) AND length(base) > length(suffix) AND substr(base, 1, length(base) - length(suffix)) || replacement NOT IN (SELECT w FROM listed)"""))
+def affix_rules(spark, d):
+    return extensions.affix_rules(listed(sents(spark, d, projected=False)), spark.createDataFrame(RULES, "suffix string, replacement string"))
+
+
+@query("word_classifier")
+def word_classifier(spark, d):
+    """Harvested strings of train1, taught by whether they are gold words of train0 and judged by those of train1."""
+    s = sents(spark, d)
+    words = lambda split: corpus.word_counts(s.where(F.col("split") == split)).select("w")
+    found = estimate.harvest(estimate.texts_of(s)).select("w")
+    marked = lambda split: found.join(words(split).withColumn("label", F.lit(1)), "w", "left").select("w", F.coalesce("label", F.lit(0)).alias("label"))
+    judged = extensions.classify(extensions.word_classifier(marked("train0")), marked("train1"))
+    return judged.groupBy(F.col("label").cast("long").alias("is_gold"), "is_word").agg(F.count(F.lit(1)).alias("strings"))
+
+
+@query("bigram_decoder_accuracy")
+def bigram_decoder_accuracy(spark, d):
+    """Bigrams of the unigram decoder's cuts of train1, then the test sentences cut with both."""
+    s = sents(spark, d)
+    texts, freq = estimate.texts_of(s), fitted(s)
+    m = model.build(freq, model.char_counts(texts))
+    pairs = reestimate.bigram_counts(decode.segment(texts, m))
+    test = corpus.test_sentences(s)
+    cuts = extensions.segment_bigram(test, m, pairs).select("text", F.col("words").alias("output"))
+    return evaluate.accuracy(evaluate.match_counts(test.join(cuts, "text")))
+
+
+@query("decoder_counters")
+def decoder_counters(spark, d):
+    """Rows, letters and words that a decoding pass has handled."""
+    texts, _, m = parts(spark, d)
+    cuts = extensions.observed(decode.segment(texts, m))
+    return cuts.agg(F.count(F.lit(1)).alias("texts"), F.sum(F.length("text")).alias("letters"), F.sum(F.size("words")).alias("words"))

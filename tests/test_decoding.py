@@ -114,3 +114,29 @@ def test_score_of_a_given_cut_is_never_better(spark):
     given = spark.createDataFrame([("abc", ["a", "bc"]), ("abab", ["ab", "ab"])], "text string, words array<string>")
     best = {r["text"]: r["cost"] for r in decode.segment(given, m).collect()}
     assert all(r["cost"] >= best[r["text"]] for r in decode.score_segmentation(given, m).collect())
+
+
+def test_bigram_decoder_equals_enumeration():
+    import itertools
+
+    from spaceless.operators.extensions import best_bigram_cut
+
+    rng = random.Random(12)
+    for _ in range(40):
+        text = "".join(rng.choices("ab", k=rng.randint(1, 7)))
+        m = len(text)
+        edges = [[(rng.randint(10**5, 5 * 10**6), b) for b in range(e)] for e in range(m + 1)]
+        pairs = {(x, y): rng.randint(1, 9) for x in ("", "a", "ab") for y in ("b", "a", "ba")}
+        singles = {x: sum(n for (v, _), n in pairs.items() if v == x) for x in ("", "a", "ab")}
+        price = {(b, e): c for e in range(m + 1) for c, b in edges[e]}
+
+        def cost(starts, text=text, m=m, price=price, pairs=pairs, singles=singles):
+            total, before = 0, ""
+            for b, e in zip(starts, [*starts[1:], m], strict=True):
+                share = pairs.get((before, text[b:e]), 0) / singles[before] if before in singles else 0.0
+                total += math.floor(-math.log(0.5 * math.exp(-price[b, e] / model.MICRO) + 0.5 * share) * model.MICRO + 0.5)
+                before = text[b:e]
+            return total
+
+        got, starts = best_bigram_cut(text, edges, pairs, singles, 0.5)
+        assert got == cost(starts) == min(cost([0, *c]) for k in range(m) for c in itertools.combinations(range(1, m), k))
