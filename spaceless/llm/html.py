@@ -185,10 +185,15 @@ def fit(pages: list[tuple[list[Block], list[int]]], rounds: int = 60, l2: float
     return Crf({f: float(w[i]) for f, i in index.items()}, step)
 
 
+#: Boxes around notices and adverts of the made-up pages.
+NOTICES = (
+    'div class="ad"', 'div class="ads"', 'div class="advert"', 'section class="advertisement"', 'div class="sponsored"', 'div class="promo"', 'div class="banner"', 'div class="cookie-notice"', 'div id="cookie-banner"',
+    'div class="cookie-consent"', 'div class="notice"', 'p class="notice"', 'div role="alert"', 'div class="popup"', 'div class="newsletter"', 'div id="breadcrumbs"',
+)
 _SYLLABLES = "an be co da el fi go ha in ju ka lo mi no or pa qui re sol ta un ver wa xi yo zu ent ing tion schen eau ción".split()
 
 
-def labelled_pages(count: int = 240, seed: int = 5) -> list[tuple[str, list[tuple[str, int]]]]:
+def labelled_pages(count: int = 400, seed: int = 5) -> list[tuple[str, list[tuple[str, int]]]]:
     """Made-up pages and, in page order, the text and label of each of their blocks.
 
     The layouts differ in which tags, classes and optional parts they use; some pages lack the article
@@ -217,8 +222,11 @@ def labelled_pages(count: int = 240, seed: int = 5) -> list[tuple[str, list[tupl
             return f'<form action="/x"><label>{block(word(), 0)}</label><input name="q"><div>{block(sentence(1, 6), 0)}</div></form>'
 
         def comments() -> str:
-            inner = "".join(f'<{t} class="comment">{block(sentence(3, 40), 0)}</{t}>' for t in [pick(["div", "li", "p"])] for _ in range(rng.randint(1, 4)))
-            return f'<{t} {pick(["id", "class"])}="{pick(["comments", "comment-list", "responses", "discussion", "reader-comments"])}">{inner}</{t}>' if (t := pick(["section", "div"])) else ""
+            outer, inner = pick(["section", "div", "aside", "ol"]), pick(["div", "li", "p", "article"])
+            mark, wrap = pick(["comment", "comment", "comment-body", "reply", "response"]), inner != "p" and rng.random() < 0.5
+            head = f"<h3>{block(sentence(1, 3), 0)}</h3>" if rng.random() < 0.4 else ""
+            parts = [f'<{inner} class="{mark}">' + ("<p>" if wrap else "") + block(sentence(3, 40), 0) + ("</p>" if wrap else "") + f"</{inner}>" for _ in range(rng.randint(1, 4))]
+            return f'<{outer} {pick(["id", "class"])}="{pick(["comments", "comment-list", "comments-area", "responses", "discussion", "reader-comments"])}">{head}{"".join(parts)}{form() if rng.random() < 0.3 else ""}</{outer}>'
 
         title = sentence(3, 12)
         page = ["<!DOCTYPE html><html><head><title>" + title + "</title><style>p{}</style><script>var a='<p>';</script></head><body>"]
@@ -226,8 +234,8 @@ def labelled_pages(count: int = 240, seed: int = 5) -> list[tuple[str, list[tupl
             page.append(f'<header{pick(["", " class=top", " id=header"])}>' + (box("h2", 1, 5) if rng.random() < 0.5 else box("div", 1, 8)) + (menu("nav") if rng.random() < 0.4 else "") + "</header>")
         if rng.random() < 0.85:
             page.append(menu(pick(["nav", "nav", 'div class="menu"', 'div id="navigation"', 'div class="navbar"', 'div role="navigation"'])))
-        for extra in ('div class="cookie-notice"', 'div class="notice"', 'div class="banner"', 'div class="ad"', 'div class="ads"', 'div class="advert"', 'div class="sponsored"', 'div class="promo"', 'div id="breadcrumbs"'):
-            if rng.random() < (0.6 if extra == 'div class="ad"' else 0.15):
+        for extra in NOTICES:
+            if rng.random() < (0.6 if extra == 'div class="ad"' else 0.1):
                 page.append(f"<!-- {word()} -->" + box(extra, 2, 40))
         if rng.random() < 0.2:
             page.append(form())
@@ -246,17 +254,26 @@ def labelled_pages(count: int = 240, seed: int = 5) -> list[tuple[str, list[tupl
                 page.append(f'<{pick(["h2", "h3"])}>{block(sentence(1, 8), 1)}</h2>')
             elif kind < 0.86:
                 page.append("<ul>" + "".join(f"<li>{block(sentence(1, 20), 1)}</li>" for _ in range(rng.randint(1, 4))) + "</ul>")
-            elif kind < 0.93:
+            elif kind < 0.9:
                 page.append(f"<blockquote>{block(body, 1)}</blockquote>")
-            elif rng.random() < 0.5:
-                page.append(box(pick(['div class="ad"', 'aside class="related"', 'div class="share"']), 2, 20))
+            elif kind < 0.93:
+                shape = rng.randrange(3)  # a section, a table row, or preformatted text
+                if shape == 0:
+                    page.append(f"<section><h2>{block(sentence(1, 8), 1)}</h2><p>{block(body, 1)}</p></section>")
+                elif shape == 1:
+                    page.append(f"<table><tr><td>{block(sentence(1, 6), 1)}</td><td>{block(sentence(1, 6), 1)}</td></tr></table>")
+                else:
+                    page.append(f"<pre>{block(body, 1)}</pre>")
+            elif rng.random() < 0.6:
+                page.append(form() if rng.random() < 0.3 else box(pick(['div class="ad"', 'aside class="related"', "aside", 'div class="share"', 'div class="advert"', 'div class="newsletter"']), 2, 20))
             else:
                 page.append(f"<div>{block(body, 1)}</div>")
         page += [f"</{t}>" for t in reversed(re.findall(r"(?:^|<)(\w+)", shell))]
         if rng.random() < 0.35:
             page.append(comments())
         if rng.random() < 0.3:
-            page.append(f'<{(t := pick(["aside", "div"]))} class="{pick(["sidebar", "related", "widget"])}">{block(sentence(2, 30), 0)}</{t}>')
+            shape = pick(["aside", 'aside class="sidebar"', 'div class="sidebar"', 'div id="sidebar"', 'aside class="related"', 'div class="related"', 'div class="widget"', 'section class="sidebar"'])
+            page.append(box(shape) if rng.random() < 0.5 else f"<{shape}><p>{block(sentence(2, 30), 0)}</p></{shape.split()[0]}>")
         if rng.random() < 0.15:
             page.append(form())
         if rng.random() < 0.9:
@@ -278,7 +295,7 @@ def training_set(pages: list[tuple[str, list[tuple[str, int]]]]) -> list[tuple[l
 
 
 @cache
-def trained(count: int = 240, seed: int = 5) -> Crf:
+def trained(count: int = 400, seed: int = 5) -> Crf:
     return fit(training_set(labelled_pages(count, seed)))
 
 
