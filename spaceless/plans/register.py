@@ -157,7 +157,9 @@ def lang_sweep_counts(spark, d):
     return rows.cube("lang", "split").agg(F.grouping_id().alias("level"), F.count(F.lit(1)).alias("sentences"), F.sum(F.size("tokens")).alias("tokens"))
 
 
-@query("pages_text", None)
+@query("pages_text", r"""SELECT page_id, trim(regexp_replace(replace(replace(replace(replace(replace(
+    regexp_replace(regexp_replace(regexp_replace(html, '(?s)<(script|style)[^>]*>.*?</(script|style)>', ' ', 'g'), '(?s)<!--.*?-->', ' ', 'g'), '<[^>]*>', ' ', 'g'),
+    '&lt;', '<'), '&gt;', '>'), '&quot;', '"'), '&nbsp;', ' '), '&amp;', '&'), '[ \t\r\n]+', ' ', 'g')) AS text FROM pages""")
 def pages_text(spark, d):
     return load_table(spark, d, "pages").select("page_id", page_text(F.col("html")).alias("text"))
 
@@ -592,8 +594,23 @@ def fewest_words_agreement(spark, d):
     return rows.agg(F.count(F.lit(1)).alias("sentences"), F.count(F.when(F.size("output") == F.col("fewest"), 1)).alias("equal"))
 
 
-def _domain(name: str, table: str, text: Callable[[], object]):
-    @query(name)
+def _domain_sql(table: str, text: str) -> str:
+    """The accuracy query with another table's sentences in place of the test sentences."""
+    word = f"""CASE WHEN lower(w) IN (SELECT w FROM func) THEN translate(lower(w), '{scripts.LETTERS}', '{scripts.SCRIPT["hiragana"]}')
+        WHEN substr(w, 1, 1) <> lower(substr(w, 1, 1)) THEN translate(lower(w), '{scripts.LETTERS}', '{scripts.SCRIPT["katakana"]}') ELSE translate(lower(w), '{scripts.LETTERS}', '{scripts.SCRIPT["kanji"]}') END"""
+    other = f"""
+d_raw AS MATERIALIZED (SELECT row_number() OVER () AS doc_id, raw FROM (SELECT unnest(regexp_extract_all({text}, '{scripts.SENTENCE}')) AS raw FROM {table})),
+d_tok AS (SELECT doc_id, {word} AS w, k FROM (SELECT doc_id, unnest(ws) AS w, unnest(range(len(ws))) AS k FROM (SELECT doc_id, regexp_extract_all(raw, '{scripts.TOKEN}') AS ws FROM d_raw))),
+d_test AS MATERIALIZED (SELECT * FROM (SELECT doc_id, 0 AS sent_id, list(w ORDER BY k) AS words, string_agg(w, '' ORDER BY k) AS text FROM d_tok GROUP BY doc_id) WHERE length(text) <= {corpus.CAP})"""
+    spans, acc = sql.GOLD_SPANS.replace("FROM test)", "FROM d_test)"), sql.ACCURACY.replace("FROM test t", "FROM d_test t")
+    return full(*FITTED, other, sql.viterbi("d_test"), spans, acc, select=f"SELECT {sql.RATES} FROM acc")
+
+
+PAGE_SQL = ORACLES["pages_text"].split("page_id, ")[1].split(" AS text FROM pages")[0]
+
+
+def _domain(name: str, table: str, text: Callable[[], object], column: str = "text"):
+    @query(name, _domain_sql(table, column))
     def run(spark, d):
         """Train on documents; decode the sentences of another table, projected with the documents' function words."""
         docs = load_table(spark, d, "documents")
@@ -609,7 +626,7 @@ def _domain(name: str, table: str, text: Callable[[], object]):
 
 _domain("conversations_domain_shift", "conversations", lambda: F.col("text"))
 _domain("benchmark_domain_shift", "benchmark", lambda: F.col("text"))
-_domain("pages_domain_shift", "pages", lambda: page_text(F.col("html")))
+_domain("pages_domain_shift", "pages", lambda: page_text(F.col("html")), PAGE_SQL)
 
 
 def _language(lang: str):
@@ -625,8 +642,14 @@ for _lang in ("de", "fr", "es"):
     _language(_lang)
 
 
-def _ablation(name: str, **options):
-    @query(f"ablation_{name}")
+ABLATED = [SHORT, FOUND, sql.maximal("lsf", "found"), LSF, HARVEST]
+
+
+def _ablation(name: str, changed: tuple[str, str], **options):
+    """``changed``: the part of the SQL that differs, and what stands there instead."""
+    text = full(*ABLATED, FREQ, sql.LETTER_COUNTS, sql.model("freq"), sql.viterbi("test"), sql.GOLD_SPANS, sql.ACCURACY, select=f"SELECT {sql.RATES} FROM acc")
+
+    @query(f"ablation_{name}", text.replace(*changed))
     def run(spark, d):
         s = sents(spark, d)
         merge = options.get("merge", "sum")
@@ -634,13 +657,15 @@ def _ablation(name: str, **options):
         return evaluate.accuracy(evaluate.match_counts(experiments.decoded_test(s, freq, **{k: v for k, v in options.items() if k != "merge"})))
 
 
-_ablation("delta_0_1", delta=0.1)
-_ablation("delta_1", delta=1.0)
-_ablation("unk_0_01", unk=0.01)
-_ablation("mean_length_hapax", lam=4.8)
-_ablation("longest_16", longest=16)
-_ablation("merge_max", merge="max")
-_ablation("merge_keep_base", merge="keep_base")
+MERGED_BY_SUM = "CAST(coalesce(b.n, 0) + coalesce(h.n, 0) AS BIGINT) AS n FROM lsf_freq b FULL"
+_ablation("none", ("", ""))
+_ablation("delta_0_1", ("0.5::DOUBLE", "0.1::DOUBLE"), delta=0.1)
+_ablation("delta_1", ("0.5::DOUBLE", "1.0::DOUBLE"), delta=1.0)
+_ablation("unk_0_01", ("least(0.5, rare / (n_tokens + rare)) AS unk", "0.01::DOUBLE AS unk"), unk=0.01)
+_ablation("mean_length_hapax", ("greatest(1.01, lam) AS lam", "4.8::DOUBLE AS lam"), lam=4.8)
+_ablation("longest_16", ("range(1, 9)", "range(1, 17)"), longest=16)
+_ablation("merge_max", (MERGED_BY_SUM, MERGED_BY_SUM.replace("coalesce(b.n, 0) + coalesce(h.n, 0)", "greatest(coalesce(b.n, 0), coalesce(h.n, 0))")), merge="max")
+_ablation("merge_keep_base", (MERGED_BY_SUM, MERGED_BY_SUM.replace("coalesce(b.n, 0) + coalesce(h.n, 0)", "coalesce(b.n, h.n)")), merge="keep_base")
 
 
 # --- cited alternatives and the next step --------------------------------------------------------------------------
