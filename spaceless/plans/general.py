@@ -41,11 +41,12 @@ def op_theta_join(spark, d):
     return load_table(spark, d, "customer").join(F.broadcast(ks), F.col("c_acctbal") >= F.col("k")).groupBy("k").agg(F.count(F.lit(1)).alias("customers"))
 
 
-@query("op_range_join", "SELECT a.lang, count(*) AS pairs FROM (SELECT doc_id, lang, n_chars FROM documents WHERE doc_id % 50 = 0) a JOIN documents b ON a.lang = b.lang AND b.n_chars BETWEEN a.n_chars AND a.n_chars + 10 GROUP BY a.lang")
+@query("op_range_join", "SELECT s_suppkey, count(*) AS customers FROM supplier JOIN customer ON c_nationkey = s_nationkey AND c_acctbal BETWEEN s_acctbal - 500 AND s_acctbal + 500 GROUP BY s_suppkey")
 def op_range_join(spark, d):
-    docs = load_table(spark, d, "documents").select("doc_id", "lang", "n_chars")
-    a = docs.where("doc_id % 50 = 0").select("lang", F.col("n_chars").alias("lo"))  # the query side of an interval join
-    return a.join(docs, "lang").where(F.col("n_chars").between(F.col("lo"), F.col("lo") + 10)).groupBy("lang").agg(F.count(F.lit(1)).alias("pairs"))
+    s = load_table(spark, d, "supplier").select("s_suppkey", "s_nationkey", "s_acctbal")
+    c = load_table(spark, d, "customer").select("c_nationkey", "c_acctbal")
+    near = F.col("c_acctbal").between(F.col("s_acctbal") - 500, F.col("s_acctbal") + 500)
+    return s.join(c, (F.col("s_nationkey") == F.col("c_nationkey")) & near).groupBy("s_suppkey").agg(F.count(F.lit(1)).alias("customers"))
 
 
 @query("op_asof_join", "SELECT e.event_id, CAST(max(p.event_id) AS BIGINT) AS last_purchase FROM (SELECT * FROM events WHERE event_type = 'click') e LEFT JOIN events p ON p.event_type = 'purchase' AND p.user_id = e.user_id AND p.event_id < e.event_id GROUP BY e.event_id")
@@ -73,10 +74,10 @@ def op_full_outer(spark, d):
     return one("en", "a").join(one("fr", "b"), "w", "full_outer").agg(F.count(F.lit(1)).alias("n"), F.count("a").alias("in_en"), F.count("b").alias("in_fr"))
 
 
-@query("op_lateral", "SELECT lang, count(*) AS letters FROM (SELECT lang, unnest(string_split(substr(text, 1, 20), '')) AS ch FROM documents) GROUP BY lang")
+@query("op_lateral", "SELECT lang, count(*) AS letters FROM (SELECT lang, unnest(string_split(text, '')) AS ch FROM documents) GROUP BY lang")
 def op_lateral(spark, d):
     load_table(spark, d, "documents").createOrReplaceTempView("lateral_docs")
-    return spark.sql("SELECT lang, count(*) AS letters FROM lateral_docs LATERAL VIEW explode(split(substr(text, 1, 20), '')) t AS ch WHERE ch <> '' GROUP BY lang")
+    return spark.sql("SELECT lang, count(*) AS letters FROM lateral_docs LATERAL VIEW explode(split(text, '')) t AS ch WHERE ch <> '' GROUP BY lang")
 
 
 @query("op_rollup", "SELECT lang, source, count(*) AS docs, CAST(sum(n_chars) AS BIGINT) AS chars FROM documents GROUP BY ROLLUP (lang, source)")

@@ -362,7 +362,7 @@ def segment_exhaustive(spark, d):
 @query("segment_kbest", sql.query(*PART_MODEL, _SUMS, ALL_CUTS, select="SELECT text, rank, cost FROM (SELECT text, cost, row_number() OVER (PARTITION BY text ORDER BY cost) AS rank FROM cuts) WHERE rank <= 5"))
 def segment_kbest(spark, d):
     texts, _, m = parts(spark, d)
-    return decode.segment(texts.where(F.length("text") <= 14), m, k=5).select("text", "rank", "cost")
+    return decode.segment(texts, m, k=5).select("text", "rank", "cost")
 
 
 @query("lineitem_weighted_names", """SELECT replace(p_name, ' ', '') AS text, CAST(count(*) AS BIGINT) AS mult, CAST(round(sum(l_quantity)) AS BIGINT) AS quantity FROM lineitem JOIN part ON p_partkey = l_partkey GROUP BY 1""")
@@ -504,10 +504,11 @@ def reestimate_halves(spark, d):
     return reestimate.reestimate_halves(texts, fitted(s), model.char_counts(texts))
 
 
-@query("seeded_frequency", full(LISTED, FOUND, sql.maximal("lsf", "found"), LSF, select="SELECT f.w, CAST(coalesce(g.n, f.n) AS BIGINT) AS n FROM lsf_freq f LEFT JOIN (SELECT w, count(*) AS n FROM gold WHERE split = 'train0' AND doc_id % 100 = 0 GROUP BY w) g ON g.w = f.w"))
+@query("seeded_frequency", full(LISTED, FOUND, sql.maximal("lsf", "found"), LSF, select="SELECT f.w, CAST(coalesce(g.n, f.n) AS BIGINT) AS n FROM lsf_freq f LEFT JOIN (SELECT w, count(*) AS n FROM gold WHERE split = 'train0' AND doc_id IN (SELECT doc_id FROM labels WHERE quality = 1 AND toxic = 0) GROUP BY w) g ON g.w = f.w"))
 def seeded_frequency(spark, d):
     s = sents(spark, d)
-    seed = s.where("split = 'train0' and doc_id % 100 = 0")  # the small hand-cut seed that the method is about
+    good = load_table(spark, d, "labels").where("quality = 1 and toxic = 0").select("doc_id")
+    seed = s.where("split = 'train0'").join(good, "doc_id", "left_semi")  # hand-checked documents stand for the hand-cut seed
     return reestimate.seeded_frequency(seed, estimate.texts_of(s), listed(s))
 
 
