@@ -71,8 +71,9 @@ def test_lists_are_nested_and_oov_grows(spark, sf):
 
 
 def test_scan_is_pruned(spark, sf):
-    plan = corpus.corpus(tables.load_table(spark, sf, "documents"))._jdf.queryExecution().toString()
-    assert "PushedFilters: [IsNotNull(text), IsNotNull(lang), EqualTo(lang,en)]" in plan and "n_chars" not in plan.split("ReadSchema")[1].split("\n")[0]
+    plan = corpus.corpus(tables.load_table(spark, sf, "documents"))._jdf.queryExecution().executedPlan().toString()
+    scan = next(line for line in plan.splitlines() if "FileScan parquet" in line)
+    assert "EqualTo(lang,en)" in scan and "IsNotNull(text)" in scan and "ReadSchema: struct<doc_id:bigint,text:string,lang:string>" in scan
 
 
 def test_sources_and_sinks(spark, tmp_path):
