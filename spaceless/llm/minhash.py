@@ -22,7 +22,7 @@ from .common import semi_join, written
 from .components import connected_components
 
 K, SIMILARITY, BANDS, ROWS = 5, 0.8, 20, 3
-SEED, WORD_CACHE, CELLS = 20_240_117, 500_000, 1 << 20
+SEED, WORD_CACHE, CELLS = 20_240_117, 150_000, 1 << 20
 #: Nodes of a block, and columns of a matrix product.
 BLOCK, COLUMNS = 512, 4096
 _BASE = np.uint64(0x9E3779B97F4A7C15)

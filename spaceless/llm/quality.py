@@ -18,13 +18,13 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import anti_join, written
 
 ORDER = 4
 START, STOP = "\x02", "\x03"
 #: The model is fitted on at most so many trusted documents, those of least hash.
 TRUSTED_DOCUMENTS = 50_000
-CHUNK_CHARS = 8_000_000
+CHUNK_CHARS = 3_000_000
 #: Quantile of trusted documents, factor on it, and predictions at the language's mean that smooth a document's.
 QUANTILE, SLACK, PRIOR = 0.99, 1.4, 50.0
 T_SCHEMA = "chunk string, lang string, tokens string, grams array<string>, counts array<long>, doc_ids array<long>, trusted array<boolean>, packed array<binary>"
@@ -67,7 +67,7 @@ class _Chunk:
 
     def add(self, doc_id: int, trusted: bool, text: str) -> None:
         number, n = self.number, self.number.setdefault
-        self.docs.append((doc_id, trusted, np.array([n(t, len(number)) for t in text.split()], dtype=np.int64)))
+        self.docs.append((doc_id, trusted, np.array([n(t, len(number)) for t in text.split()], dtype=np.int32)))
         self.size += len(text) + 64
 
     def row(self, lang: str, order: int) -> tuple:
@@ -170,9 +170,10 @@ def _scored(chunks: DataFrame, order: int) -> DataFrame:
             for i in range(batch.num_rows):
                 row = {n: batch.column(n)[i].as_py() for n in ("lang", "tokens", "doc_ids", "trusted", "packed", "logp")}
                 tokens = row["tokens"].split()
-                parts = [grams(t, order) for t in tokens]
-                logp = dict(zip(dict.fromkeys(g for gs in parts for g in gs), row["logp"] or (), strict=True))  # the chunk's own order
-                of_token = np.array([sum(map(logp.__getitem__, gs)) for gs in parts])
+                logp, number = row.pop("logp") or [], {}  # n-grams stand in the order in which the chunk's tokens show them
+                at = number.setdefault
+                of_token = np.array([sum(logp[at(g, len(number))] for g in grams(t, order)) for t in tokens])
+                number.clear()
                 length = np.array([len(t) + 1 for t in tokens], dtype=np.int64)
                 nll, n = [], []
                 for p in row["packed"]:
@@ -221,5 +222,5 @@ def score(docs: DataFrame, labels: DataFrame, order: int = ORDER, most: int = TR
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of ``docs`` whose document is kept; rows with a null doc_id stay."""
-    rejected = score(docs, labels).where("not kept").select(F.col("doc_id").alias("__rejected")).distinct()
-    return docs.join(rejected, docs["doc_id"] == rejected["__rejected"], "left_anti")
+    rejected = score(docs, labels).where("not kept and doc_id is not null").select("doc_id").distinct()
+    return anti_join(docs, "doc_id", written(rejected, "rejected"))
