@@ -52,7 +52,7 @@ def remove(spark: SparkSession, df: DataFrame) -> None:
 BITMAP_BITS = 25
 
 
-def _marked(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
+def marked(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
     """``df`` with boolean ``__maybe``: false only where ``key`` is certainly not among ``ids`` (one column)."""
     place = lambda c: F.pmod(F.xxhash64(c.cast("long")), F.lit(1 << BITMAP_BITS))
     bits = ids.select(place(ids[ids.columns[0]]).alias("h")).groupBy(F.shiftright("h", 6).alias("__word")).agg(F.expr("bit_or(shiftleft(1L, cast(h & 63 as int)))").alias("__bits"))
@@ -63,12 +63,12 @@ def _marked(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
 def semi_join(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
     """Rows of ``df`` whose ``key`` is among ``ids`` (one column); other rows are dropped before the shuffle."""
     ids = ids.toDF("__id")
-    return _marked(df, key, ids).where("__maybe").drop("__maybe").join(ids, F.col(key) == F.col("__id"), "left_semi")
+    return marked(df, key, ids).where("__maybe").drop("__maybe").join(ids, F.col(key) == F.col("__id"), "left_semi")
 
 
 def anti_join(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
     """Rows of ``df`` whose ``key`` is null or not among ``ids`` (one column); only rows that may be among them are shuffled."""
     ids = ids.toDF("__id")
-    marked = _marked(df, key, ids)
-    doubtful = marked.where("__maybe").drop("__maybe").join(ids, F.col(key) == F.col("__id"), "left_anti")
-    return marked.where("not __maybe").drop("__maybe").unionByName(doubtful)
+    flagged = marked(df, key, ids)
+    doubtful = flagged.where("__maybe").drop("__maybe").join(ids, F.col(key) == F.col("__id"), "left_anti")
+    return flagged.where("not __maybe").drop("__maybe").unionByName(doubtful)

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import new_path
+from .common import marked, new_path, written
 
 VERSION = b"WARC/1."
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
@@ -43,15 +43,19 @@ def records(pages: DataFrame, key: str = "page_id", url: str = "url", html: str
     Of rows with equal payloads of at least ``least`` bytes the smallest page_id is the response and
     the others revisit it; rows that repeat the smallest page_id are all responses, rows without a
     page_id never are what others refer to unless all are. A null html is an empty payload, a null url
-    stays null. Only digests and ids are shuffled: payloads stay where they were read, and the join on
-    the digest is one that Spark splits when a payload is hot.
+    stays null. Digests are counted first; only rows whose digest may be repeated go through the join,
+    which Spark splits when a payload is hot, and all other payloads stay where they were read.
     """
     rows = pages.select(F.col(key).alias("page_id"), F.col(url).alias("url"), F.coalesce(html, F.lit("")).alias("payload"))
     rows = rows.withColumn("payload_bytes", F.octet_length("payload").cast("long")).withColumn("payload_digest", base32_sha1(F.col("payload").cast("binary")))
-    first = rows.where(F.col("payload_bytes") >= least).groupBy("payload_digest", "payload_bytes").agg(F.min("page_id").alias("first_id"), F.count(F.lit(1)).alias("copies"))
-    repeated = first.where("copies > 1").select("payload_digest", "payload_bytes", "first_id")
-    refers = F.when(F.col("first_id") < F.col("page_id"), F.col("first_id"))
-    out = rows.join(repeated, ["payload_digest", "payload_bytes"], "left").withColumn("refers_to", F.when(F.col("page_id").isNull(), F.col("first_id")).otherwise(refers))
+    rows = rows.withColumn("__k", F.xxhash64("payload_digest", "payload_bytes"))
+    first = rows.where(F.col("payload_bytes") >= least).groupBy("payload_digest", "payload_bytes", "__k").agg(F.min("page_id").alias("first_id"), F.count(F.lit(1)).alias("copies"))
+    repeated = written(first.where("copies > 1").drop("copies"), "repeated")
+    rows = marked(rows, "__k", repeated.select("__k"))
+    doubtful = rows.where("__maybe").join(repeated.drop("__k"), ["payload_digest", "payload_bytes"], "left")
+    out = rows.where("not __maybe").withColumn("first_id", F.lit(None).cast(pages.schema[key].dataType)).unionByName(doubtful)
+    refers = F.when(F.col("page_id").isNull() | (F.col("first_id") < F.col("page_id")), F.col("first_id"))
+    out = out.withColumn("refers_to", refers)
     return out.withColumn("record_type", F.when(F.col("refers_to").isNull(), "response").otherwise("revisit")).select("page_id", "url", "payload", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
