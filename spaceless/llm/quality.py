@@ -5,7 +5,8 @@ labelled trusted documents. A pass over the corpus cuts it into chunks of bounde
 each chunk, its distinct tokens, their distinct n-grams, the trusted counts of these, and each document
 as packed token numbers. Counts, discounts and back-off weights are tables sharded by n-gram; a chunk
 asks for the probabilities of its own n-grams by joins, and its documents are scored from the answers.
-A document is rejected if its smoothed perplexity is above a quantile of its language's trusted documents.
+A document is rejected if its smoothed perplexity is above a quantile of its language's trusted documents:
+an order statistic, so that never more than the quantile's rest of the trusted documents is rejected.
 """
 
 from __future__ import annotations
@@ -25,8 +26,8 @@ START, STOP = "\x02", "\x03"
 #: The model is fitted on at most so many trusted documents, those of least hash.
 TRUSTED_DOCUMENTS = 50_000
 CHUNK_CHARS = 3_000_000
-#: Quantile of trusted documents, factor on it, and predictions at the language's mean that smooth a document's.
-QUANTILE, SLACK, PRIOR = 0.99, 1.4, 50.0
+#: Quantile of trusted documents, and predictions at the language's mean that smooth a document's.
+QUANTILE, PRIOR = 0.99, 50.0
 T_SCHEMA = "chunk string, lang string, tokens string, grams array<string>, counts array<long>, doc_ids array<long>, trusted array<boolean>, packed array<binary>"
 
 
@@ -194,7 +195,7 @@ def trusted_ids(labels: DataFrame, most: int = TRUSTED_DOCUMENTS) -> DataFrame:
     return ids.where("q = 1 and t = 0").orderBy(F.xxhash64("doc_id"), "doc_id").limit(most).select("doc_id")
 
 
-def score(docs: DataFrame, labels: DataFrame, order: int = ORDER, most: int = TRUSTED_DOCUMENTS, quantile: float = QUANTILE, slack: float = SLACK, prior: float = PRIOR) -> DataFrame:
+def score(docs: DataFrame, labels: DataFrame, order: int = ORDER, most: int = TRUSTED_DOCUMENTS, quantile: float = QUANTILE, prior: float = PRIOR) -> DataFrame:
     """doc_id, lang, n_predictions, perplexity, limit, kept: one row per row of ``docs``.
 
     Null texts count as empty, null languages as the language ''. A text without tokens predicts
@@ -214,7 +215,7 @@ def score(docs: DataFrame, labels: DataFrame, order: int = ORDER, most: int = TR
     scored = written(_scored(chunks.join(answers, "chunk", "left"), order), "scored")
     mean = scored.where("trusted").groupBy("lang").agg((F.sum("nll") / F.sum("n")).alias("mean"))
     smooth = F.exp((F.col("nll") + prior * F.col("mean")) / (F.col("n") + prior))
-    limits = scored.where("trusted and n > 0").join(mean, "lang").groupBy("lang").agg(F.first("mean").alias("mean"), (F.percentile(smooth, quantile) * slack).alias("limit"))
+    limits = scored.where("trusted and n > 0").join(mean, "lang").withColumn("smooth", smooth).groupBy("lang").agg(F.first("mean").alias("mean"), F.expr(f"percentile_disc({quantile}) within group (order by smooth)").alias("limit"))
     out = scored.join(limits, "lang", "left").withColumn("smooth", smooth)
     kept = F.coalesce((F.col("n") == 0) | (F.col("smooth") <= F.col("limit")), F.lit(True))
     return out.select("doc_id", "lang", F.col("n").alias("n_predictions"), F.when(F.col("n") > 0, F.exp(F.col("nll") / F.col("n"))).alias("perplexity"), F.col("smooth").alias("smoothed_perplexity"), "limit", kept.alias("kept"))

@@ -436,6 +436,16 @@ def test_quality_keeps_clean_and_rejects_junk(spark, sf):
     assert kept[1] >= 0.98 and kept[0] <= 0.35
 
 
+def test_quality_limit_is_a_quantile_of_trusted_documents(spark):
+    rng = random.Random(12)
+    vocab, odd = vocabulary(rng, 80), ["".join(rng.choices("abcdefghijklmnop", k=5)) for _ in range(80)]
+    rows = [(i, " ".join(rng.choice(odd) if rng.random() < i % 10 / 100 else rng.choice(vocab) for _ in range(60))) for i in range(300)]
+    labels = spark.createDataFrame([(i, 1, int(i >= 250)) for i in range(300)], "doc_id long, quality int, toxic int")
+    got = quality.score(documents(spark, rows), labels).collect()
+    trusted = sorted(r["smoothed_perplexity"] for r in got if r["doc_id"] < 250)
+    assert {r["limit"] for r in got} == {trusted[247]} and sum(not r["kept"] for r in got if r["doc_id"] < 250) == 2
+
+
 def test_quality_of_awkward_rows(spark):
     docs = documents(spark, [(1, None), (2, ""), (3, "plain words here"), (4, "x" * 50_000), (None, "plain"), (3, "plain words here")]).withColumn("lang", F.when(F.col("doc_id") == 4, F.lit(None)).otherwise(F.col("lang"))).withColumn("trusted", F.lit(5))
     labels = spark.createDataFrame([(3, 1, None), (None, 1, 0)], "doc_id long, quality int, toxic int")
