@@ -23,8 +23,8 @@ from .common import anti_join, written
 
 ORDER = 4
 START, STOP = "\x02", "\x03"
-#: The model is fitted on at most so many trusted documents, those of least hash.
-TRUSTED_DOCUMENTS = 50_000
+#: Flags of trusted documents, 64 to a row, are broadcast up to this many rows (16 bytes each), beyond it they are shuffled.
+BROADCAST_ROWS = 1_000_000
 CHUNK_CHARS = 3_000_000
 #: Quantile of trusted documents, and predictions at the language's mean that smooth a document's.
 QUANTILE, PRIOR = 0.99, 50.0
@@ -189,13 +189,22 @@ def _scored(chunks: DataFrame, order: int) -> DataFrame:
     return chunks.select("lang", "tokens", "doc_ids", "trusted", "packed", "logp").mapInArrow(run, "doc_id long, lang string, trusted boolean, nll double, n long")
 
 
-def trusted_ids(labels: DataFrame, most: int = TRUSTED_DOCUMENTS) -> DataFrame:
-    """doc_id of the at most ``most`` trusted documents of least hash; a document with any bad label is not trusted."""
+def trusted_ids(labels: DataFrame) -> DataFrame:
+    """doc_id of all trusted documents; a document with any bad label is not trusted."""
     ids = labels.where("doc_id is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.min("quality").alias("q"), F.max(F.coalesce("toxic", F.lit(0))).alias("t"))
-    return ids.where("q = 1 and t = 0").orderBy(F.xxhash64("doc_id"), "doc_id").limit(most).select("doc_id")
+    return ids.where("q = 1 and t = 0").select("doc_id")
 
 
-def score(docs: DataFrame, labels: DataFrame, order: int = ORDER, most: int = TRUSTED_DOCUMENTS, quantile: float = QUANTILE, prior: float = PRIOR) -> DataFrame:
+def flagged(rows: DataFrame, labels: DataFrame) -> DataFrame:
+    """``rows`` with boolean trusted. Ids meet exactly, as bits of 64-id words, so that the texts need no shuffle."""
+    word = F.shiftright("doc_id", 6)
+    bits = trusted_ids(labels).groupBy(word.alias("__word")).agg(F.expr("bit_or(shiftleft(1L, cast(doc_id & 63 as int)))").alias("__bits"))
+    bits = written(bits, "trusted")
+    out = rows.withColumn("__word", word).join(F.broadcast(bits) if bits.count() <= BROADCAST_ROWS else bits, "__word", "left")
+    return out.withColumn("trusted", F.expr("coalesce(shiftrightunsigned(__bits, cast(doc_id & 63 as int)) & 1, 0) = 1")).drop("__word", "__bits")
+
+
+def score(docs: DataFrame, labels: DataFrame, order: int = ORDER, quantile: float = QUANTILE, prior: float = PRIOR) -> DataFrame:
     """doc_id, lang, n_predictions, perplexity, limit, kept: one row per row of ``docs``.
 
     Null texts count as empty, null languages as the language ''. A text without tokens predicts
@@ -203,9 +212,7 @@ def score(docs: DataFrame, labels: DataFrame, order: int = ORDER, most: int = TR
     rows are scored each; an empty table gives an empty result.
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("lang", F.lit("")).alias("lang"), F.coalesce("text", F.lit("")).alias("text"))
-    good = trusted_ids(labels, most).withColumn("trusted", F.lit(True))
-    marked = rows.join(F.broadcast(good), "doc_id", "left").withColumn("trusted", F.coalesce("trusted", F.lit(False)))
-    chunks = written(chunked(marked, order), "chunks")
+    chunks = written(chunked(flagged(rows, labels), order), "chunks")
     counts = chunks.select("lang", F.explode(F.arrays_zip("grams", "counts")).alias("x")).where("x.counts > 0")
     counts = written(counts.groupBy("lang", F.col("x.grams").alias("gram")).agg(F.sum("x.counts").alias("n")), "counts")
     requests = chunks.select("chunk", "lang", F.posexplode("grams").alias("pos", "gram"))

@@ -446,6 +446,19 @@ def test_quality_limit_is_a_quantile_of_trusted_documents(spark):
     assert {r["limit"] for r in got} == {trusted[247]} and sum(not r["kept"] for r in got if r["doc_id"] < 250) == 2
 
 
+def test_all_trusted_documents_are_used(spark, monkeypatch):
+    n = 60_000  # more than any sample that was once drawn
+    ids = [*range(-n // 2, n // 2), 1 << 40, -(1 << 63), (1 << 63) - 1]
+    rows = spark.createDataFrame([(i,) for i in ids] + [(None,), (5,)], "doc_id long")
+    labels = spark.createDataFrame([(i, int(i % 3 > 0), 0) for i in ids] + [(4, 1, 1)], "doc_id long, quality int, toxic int")
+    expected = sum(i % 3 > 0 for i in ids) - 1 + 1  # 4 is toxic, 5 is there twice
+    assert quality.flagged(rows, labels).where("trusted").count() == expected
+    monkeypatch.setattr(quality, "BROADCAST_ROWS", 0)
+    got = [r["doc_id"] for r in quality.flagged(rows, labels).where("trusted").collect()]
+    assert len(got) == expected and all(i % 3 > 0 and i != 4 for i in got)
+    assert quality.flagged(rows, labels).count() == len(ids) + 2
+
+
 def test_quality_of_awkward_rows(spark):
     docs = documents(spark, [(1, None), (2, ""), (3, "plain words here"), (4, "x" * 50_000), (None, "plain"), (3, "plain words here")]).withColumn("lang", F.when(F.col("doc_id") == 4, F.lit(None)).otherwise(F.col("lang"))).withColumn("trusted", F.lit(5))
     labels = spark.createDataFrame([(3, 1, None), (None, 1, 0)], "doc_id long, quality int, toxic int")
