@@ -3,8 +3,8 @@
 Windows of a document that are as long as a benchmark item get a SimHash of their words; fingerprints are
 cut into one block more than the radius, so that two within the radius agree in some block, and
 windows meet items of their size on equal blocks. Pairs within the radius are verified by the exact
-similarity of their weighted five-word shingles. Only windows aligned on a shingle that the document
-shares with an item are drawn up: any other window has similarity 0.
+similarity of their weighted five-word shingles. Only windows are drawn up in which so many shingles
+occur in items of their size as the similarity asks for at least: any other window is below it.
 """
 
 from __future__ import annotations
@@ -73,6 +73,23 @@ def similarity(a: Column, b: Column) -> Column:
     return shared / (F.size(a) + F.size(b) - shared)
 
 
+def starts(at: Column, n: Column, size: Column, least: float) -> Column:
+    """Starts of all windows of ``n`` words, in a text of ``size`` words, that may reach the similarity ``least``.
+
+    ``at`` are the sorted positions of shingles that occur in items. Texts of a and b shingles that share
+    s have similarity s / (a + b - s), so a window needs s positions; it is listed with its first one.
+    """
+    inside = F.least(n, size) - (K - 1)
+    need = F.greatest(F.lit(1), F.ceil(least / (1 + least) * (n - (K - 1) + inside) - 1e-6).cast("int"))
+
+    def of(i: Column) -> Column:
+        low = F.greatest(F.lit(0), F.coalesce(F.get(at, i - 1), F.lit(-1)) + 1, F.get(at, i + need - 1) - inside + 1)
+        high = F.least(F.get(at, i), F.greatest(F.lit(0), size - n))
+        return F.when(low <= high, F.sequence(low, high)).otherwise(F.array().cast("array<int>"))
+
+    return F.when(F.size(at) >= need, F.flatten(F.transform(F.sequence(F.lit(0), F.size(at) - need), of))).otherwise(F.array().cast("array<int>"))
+
+
 def leaks(docs: DataFrame, benchmark: DataFrame, least: float = SIMILARITY, radius: int = RADIUS, key: str = "doc_id", text: str = "text") -> DataFrame:
     """doc_id, item_id, start, n_words, distance, similarity: the best window of each contaminated pair.
 
@@ -84,16 +101,17 @@ def leaks(docs: DataFrame, benchmark: DataFrame, least: float = SIMILARITY, radi
     items = benchmark.where("item_id is not null and text is not null").select(F.col("item_id").cast("long").alias("item_id"), words(F.col("text")).alias("item_words"))
     items = items.where(F.size("item_words") >= K).withColumn("n", F.size("item_words"))
     items = written(items, "items")
-    seeds = items.select("n", F.posexplode(shingle_hashes(F.col("item_words"))).alias("offset", "h")).distinct()
+    seeds = items.select("n", F.explode(shingle_hashes(F.col("item_words"))).alias("h")).distinct()
     facts = seeds.agg(F.count(F.lit(1)).alias("rows"), F.max("n").alias("longest")).first()
     lane = 16 if (facts["longest"] or 0) < 1 << 15 else 32
     source = docs.where(F.col(key).isNotNull() & F.col(text).isNotNull()).select(F.col(key).cast("long").alias("doc_id"), words(F.col(text)).alias("w"))
-    runs = source.where(F.size("w") >= K).select("doc_id", F.posexplode(shingle_hashes(F.col("w"))).alias("pos", "h"))
+    source = source.withColumn("size", F.size("w"))
+    runs = source.where(F.col("size") >= K).select("doc_id", "size", F.posexplode(shingle_hashes(F.col("w"))).alias("pos", "h"))
     hits = runs.join(F.broadcast(seeds) if facts["rows"] <= BROADCAST_ROWS else seeds, "h")
-    windows = written(hits.select("doc_id", (F.col("pos") - F.col("offset")).alias("start"), "n").distinct(), "windows")
-    start = F.greatest(F.lit(0), F.least("start", F.size("w") - F.col("n")))
+    found = hits.groupBy("doc_id", "size", "n").agg(F.sort_array(F.collect_set("pos")).alias("at"))
+    windows = written(found.select("doc_id", "size", "n", F.explode(starts(F.col("at"), F.col("n"), F.col("size"), least)).alias("start")), "windows")
     near = semi_join(source, "doc_id", windows.select("doc_id").distinct())
-    drawn = near.join(windows, "doc_id").select("doc_id", start.alias("start"), "n", F.slice("w", start + 1, F.col("n")).alias("w"))
+    drawn = near.join(windows, ["doc_id", "size"]).select("doc_id", "start", "n", F.slice("w", F.col("start") + 1, F.col("n")).alias("w"))
     drawn = written(drawn.withColumn("fp", fingerprint(F.col("w"), lane)), "drawn")
     met = drawn.select("doc_id", "start", "n", "fp", "w", F.explode(blocks(F.col("fp"), radius)).alias("x"))
     marked = items.withColumn("item_fp", fingerprint(F.col("item_words"), lane)).select("item_id", "n", "item_words", "item_fp", F.explode(blocks(F.col("item_fp"), radius)).alias("x"))

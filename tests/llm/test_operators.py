@@ -142,6 +142,21 @@ def test_leaks_equal_brute_force(spark):
     assert expected and found.keys() == expected.keys() and all(abs(found[k] - expected[k]) < 1e-5 for k in found)
 
 
+def test_leaks_between_displacements_equal_brute_force(spark):
+    items, docs = [], []
+    for n, (words, ends, middle) in enumerate([(58, 1, 2), (59, 1, 2), (76, 2, 4), (120, 0, 0)]):
+        ws = [f"i{n}w{k}" for k in range(words)]
+        items.append((n, " ".join(ws)))
+        leak = ["a"] * ends + ws[ends : words // 2] + ["b"] * middle + ws[words // 2 : words - ends] + ["c"] * ends
+        if not middle:  # halves change places
+            leak = ws[words // 2 :] + ws[: words // 2]
+        docs.append((n, " ".join([f"x{k}" for k in range(30)] + leak + [f"y{k}" for k in range(30)])))
+    got = decontaminate.leaks(documents(spark, docs), spark.createDataFrame(items, "item_id long, text string"), radius=24)
+    found = {(r["doc_id"], r["item_id"]): r["similarity"] for r in got.collect()}
+    expected = brute_leaks(docs, items)
+    assert len(expected) == 4 and found.keys() == expected.keys() and all(abs(found[k] - expected[k]) < 1e-5 for k in found)
+
+
 def test_leaks_with_empty_sides(spark):
     none = spark.createDataFrame([], "item_id long, text string")
     some = spark.createDataFrame([(1, "a b c d e f g h")], "item_id long, text string")
