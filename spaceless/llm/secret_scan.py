@@ -26,7 +26,7 @@ LEAST_ASSIGNED = 6
 #: Weak parts.
 IDENTIFIER = re.compile(r"""(?:user(?:name)?|login|account(?:_id)?|client_?id)["']?\x20*[:=]\x20*["']?[A-Za-z0-9@._-]{3,}""", re.IGNORECASE | re.ASCII)
 ENDPOINT = re.compile(r"""[a-z][a-z0-9+.-]{1,15}://[^\s"'<>]+|\b(?:host|endpoint|server)["']?\x20*[:=]\x20*["']?[A-Za-z0-9.-]{4,}(?::\d+)?""", re.ASCII)
-MATERIAL = re.compile(r"(?<![A-Za-z0-9/+_=-])[A-Za-z0-9/+_-]{20,64}={0,2}(?![A-Za-z0-9/+_=-])")
+MATERIAL = re.compile(r"(?<![A-Za-z0-9/+_-])[A-Za-z0-9/+_-]{20,}={0,2}(?![A-Za-z0-9/+_=-])")
 SCOPE = 240
 
 Span = tuple[int, int, str]

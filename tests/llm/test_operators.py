@@ -352,6 +352,16 @@ def test_base_spans_and_linking(spark):
         assert got[i]["base_sha256"] == hashlib.sha256(secret_scan.joined(base).encode()).hexdigest()
 
 
+@pytest.mark.parametrize("beside", ["username=deploy", "https://db.example.org/x", "AWS_ACCESS_KEY_ID=AKIA" + "Q7" * 8])
+@pytest.mark.parametrize("size", [40, 64, 86])
+@pytest.mark.parametrize("sign", ["=", " = ", ":"])
+def test_key_material_after_an_equals_sign_and_of_any_length(beside, size, sign):
+    key = ("aB3dE5gH7jK9mN1pQ3sT5vW7yZ9b+/1f" * 3)[:size] + "=="
+    text = f"{beside}\nAWS_SECRET_ACCESS_KEY{sign}{key}\n"
+    found = secret_scan.linked_spans(text, secret_scan.base_spans(text))
+    assert [text[s:e] for s, e, k in found if k == "weak"] == [key]
+
+
 def test_redaction_keeps_columns_and_clean_texts(spark):
     docs = documents(spark, [(1, "my password = secret99 ok"), (2, "clean"), (3, None)])
     got = {r["doc_id"]: r for r in secret_scan.redact(docs).collect()}
