@@ -151,40 +151,55 @@ def _plain(data: bytes, base: int, out: Salvage) -> None:
         at = stop
 
 
+#: Where reading may resume after a failed check.
+_RESUME = re.compile(_VERSION_LINE.pattern + b"|" + re.escape(GZIP))
+PIECE = 1 << 16
+
+
+def _member(data: bytes, at: int) -> tuple[bytes | None, int, str]:
+    """What the gzip member at ``at`` inflates to and where it ends, or why it does not."""
+    engine, out, view = zlib.decompressobj(31), [], memoryview(data)
+    try:
+        for k in range(at, len(data), PIECE):
+            out.append(engine.decompress(view[k : k + PIECE]))
+            if engine.eof:
+                return b"".join(out), min(k + PIECE, len(data)) - len(engine.unused_data), ""
+    except zlib.error:
+        return None, at, "member does not inflate"
+    return None, at, "member is cut short"
+
+
 def salvage(data: bytes) -> Salvage:
     """All records that pass their checks, and the quarantined byte ranges (start, end, why).
 
-    Offsets are those of the archive; in gzip archives a record has its member's offset. Bytes of a
-    broken member are a gap up to the next member that inflates; an empty archive gives nothing.
+    Plain records and gzip members may be mixed: what stands at a position says which is tried, and
+    after a failed check the nearer of the next version line and the next gzip member is. Offsets are
+    those of the archive; a record in a member has the member's offset. An empty archive gives nothing.
     """
-    out = Salvage()
-    if GZIP not in data[:4096] and _VERSION_LINE.search(data[:1 << 16]) or GZIP not in data:
-        _plain(data, 0, out)
-        return out
-    at = 0
+    out, at = Salvage(), 0
     while at < len(data):
-        why = "no gzip member"
-        if data.startswith(GZIP, at):
-            engine = zlib.decompressobj(31)
-            try:
-                inflated = engine.decompress(data[at:]) + engine.flush()
-                if engine.eof:
-                    inner = Salvage()
-                    _plain(inflated, 0, inner)
-                    end = len(data) - len(engine.unused_data)
-                    for r in inner.records:
-                        r.offset = at
-                    out.records += inner.records
-                    if inner.gaps:
-                        out.gaps.append((at, end, "in a member: " + inner.gaps[0][2]))
-                    at = end
-                    continue
-                why = "member is cut short"
-            except zlib.error:
-                why = "member does not inflate"
-        following = data.find(GZIP, at + 1)
-        stop = following if following >= 0 else len(data)
-        if out.gaps and out.gaps[-1][1] == at and out.gaps[-1][2] == why:
+        packed = data.startswith(GZIP, at)
+        if packed:
+            inflated, end, why = _member(data, at)
+            if inflated is not None:
+                inner = Salvage()
+                _plain(inflated, 0, inner)
+                for r in inner.records:
+                    r.offset = at
+                out.records += inner.records
+                if inner.gaps:
+                    out.gaps.append((at, end, "in a member: " + inner.gaps[0][2]))
+                at = end
+                continue
+        else:
+            record, end, why = _record(data, at)
+            if record:
+                out.records.append(record)
+                at = end
+                continue
+        following = _RESUME.search(data, at + 1)
+        stop = following.start() if following else len(data)
+        if packed and out.gaps and out.gaps[-1][1] == at and out.gaps[-1][2] == why:
             out.gaps[-1] = (out.gaps[-1][0], stop, why)
         else:
             out.gaps.append((at, stop, why))

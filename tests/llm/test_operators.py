@@ -289,6 +289,18 @@ def test_salvage_recovers_later_records(pack):
     assert warc.salvage(b"").records == [] and warc.salvage(parts[0][:20]).records == []
 
 
+def test_salvage_of_mixed_archives():
+    ids = lambda data: [int(r.headers["warc-record-id"][10:-1]) for r in warc.salvage(data).records]
+    plain = [plain_record(i, b"payload %d" % i) for i in range(4)]
+    payload = gzip.compress(b"a page" * 50)
+    assert ids(plain_record(9, payload) + b"".join(plain)) == [9, 0, 1, 2, 3]
+    assert not warc.salvage(plain_record(9, payload) + plain[0]).gaps
+    assert ids(plain_record(9, payload)[:-30] + b"".join(plain)) == [0, 1, 2, 3]  # damaged
+    assert ids(b"\0" * 70_000 + plain_record(9, payload) + plain[0]) == [9, 0]
+    assert ids(plain[0] + gzip.compress(plain[1]) + plain[2] + gzip.compress(plain[3])) == [0, 1, 2, 3]
+    assert ids(gzip.compress(plain[0])[:-9] + plain[1] + warc.GZIP + b"junk" + plain[2]) == [1, 2]
+
+
 def test_gaps_are_logged_in_the_table(spark, tmp_path):
     (tmp_path / "a.warc").write_bytes(plain_record(1, b"a") + b"garbage" + plain_record(2, b"b"))
     rows = warc.read_archives(spark, str(tmp_path)).collect()
