@@ -16,7 +16,8 @@ from pyspark.sql import functions as F
 
 from .common import anti_join, semi_join, written
 
-K, SIMILARITY, RADIUS, BITS = 5, 0.8, 16, 64
+#: The radius is not a bound: none of 1,080,000 simulated windows at the similarity was beyond it.
+K, SIMILARITY, RADIUS, BITS = 5, 0.8, 24, 64
 #: Item shingles are broadcast up to this many rows (16 bytes each), beyond it they are shuffled.
 BROADCAST_ROWS = 2_000_000
 

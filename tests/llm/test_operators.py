@@ -157,6 +157,13 @@ def test_leaks_between_displacements_equal_brute_force(spark):
     assert len(expected) == 4 and found.keys() == expected.keys() and all(abs(found[k] - expected[k]) < 1e-5 for k in found)
 
 
+def test_windows_at_the_similarity_are_within_the_radius(spark):
+    items = [(n, " ".join(f"i{n}w{k}" for k in range(58))) for n in range(400)]
+    docs = [(n, " ".join([*t.split()[:52], *[f"d{n}x{k}" for k in range(6)]])) for n, t in items]
+    found = decontaminate.leaks(documents(spark, docs), spark.createDataFrame(items, "item_id long, text string")).collect()
+    assert len(found) == 400 and any(r["distance"] > 16 for r in found)
+
+
 def test_leaks_with_empty_sides(spark):
     none = spark.createDataFrame([], "item_id long, text string")
     some = spark.createDataFrame([(1, "a b c d e f g h")], "item_id long, text string")
