@@ -36,6 +36,6 @@ def connected_components(links: DataFrame, a: str = "a", b: str = "b", rounds: i
         if now == before or not now[0]:
             return edges.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(edges.select(F.col("v").alias("node"), F.col("v").alias("component"))).distinct()
         following = written(_small_star(_large_star(edges)), "edges")
-        remove(spark, edges)
+        remove(edges)
         edges, before = following, now
     raise RuntimeError(f"components did not settle in {rounds} rounds")

@@ -1,17 +1,18 @@
 """Quality filter: interpolated modified Kneser-Ney perplexity against trusted text.
 
-The model is one of character n-grams inside white-space tokens, one for each language, trained on
-labelled trusted documents. A pass over the corpus cuts it into chunks of bounded size and keeps, for
-each chunk, its distinct tokens, their distinct n-grams, the trusted counts of these, and each document
-as packed token numbers. Counts, discounts and back-off weights are tables sharded by n-gram; a chunk
-asks for the probabilities of its own n-grams by joins, and its documents are scored from the answers.
-A document is rejected if its smoothed perplexity is above a quantile of its language's trusted documents:
-an order statistic, so that never more than the quantile's rest of the trusted documents is rejected.
+The model is one of character n-grams, one for each language, trained on labelled trusted documents. A text
+is its tokens, each followed by one space; n-grams run over token borders. Letters are UTF-16 units, so an
+n-gram of up to four is a 64-bit number. A pass over the corpus cuts it into chunks of bounded size and keeps,
+for each chunk, its distinct tokens and borders, their distinct n-grams with trusted counts, and each document
+as packed numbers of tokens and borders. Counts, discounts and back-off weights are tables sharded by n-gram; a
+chunk asks for the probabilities of its own n-grams by joins, and its documents are scored from the answers.
+A fifth of the trusted documents is held out of the fit; a document is rejected if its smoothed perplexity is
+above a quantile of its language's held-out ones.
 """
 
 from __future__ import annotations
 
-import uuid
+import random
 from collections.abc import Iterator
 
 import numpy as np
@@ -19,97 +20,152 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import anti_join, written
+from .common import SMALL_ROWS, anti_join, bucketed, order_statistic, remove, written
 
-ORDER = 4
-START, STOP = "\x02", "\x03"
+#: Units of an n-gram, at most four; the unit that fills the context before a text's first token, and the space.
+ORDER, START, SPACE = 4, 2, 32
 #: Flags of trusted documents, 64 to a row, are broadcast up to this many rows (16 bytes each), beyond it they are shuffled.
 BROADCAST_ROWS = 1_000_000
-CHUNK_CHARS = 3_000_000
-#: Quantile of trusted documents, and predictions at the language's mean that smooth a document's.
-QUANTILE, PRIOR = 0.99, 50.0
-T_SCHEMA = "chunk string, lang string, tokens string, grams array<string>, counts array<long>, doc_ids array<long>, trusted array<boolean>, packed array<binary>"
-
-
-def grams(token: str, order: int = ORDER) -> list[str]:
-    """The n-grams that predict each letter of a token and its end."""
-    s = START * (order - 1) + token + STOP
-    return [s[i : i + order] for i in range(len(token) + 1)]
-
-
-def pack(numbers: np.ndarray) -> bytes:
-    """Non-negative numbers, sorted, as variable-length differences."""
-    d = np.diff(np.sort(numbers), prepend=0).astype(np.uint64)
+#: Letters of a chunk; a task gathers at most twice as many over all languages.
+CHUNK_CHARS = 6_000_000
+#: Quantile of held-out trusted documents, predictions at the language's mean that smooth a document's, one in so many is held out.
+QUANTILE, PRIOR, HOLD_OUT = 0.99, 50.0, 5
+C_SCHEMA = "chunk long, lang string, tokens string, borders binary, grams array<long>, counts array<long>, doc_ids array<long>, held array<boolean>, sizes array<int>, packed binary, packed_borders binary"
+C_NAMES = [f.split()[0] for f in C_SCHEMA.split(", ")]
+C_TYPES = [pa.int64(), pa.string(), pa.string(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.bool_()), pa.list_(pa.int32()), pa.binary(), pa.binary()]
+
+
+def pack(numbers: np.ndarray, sizes: np.ndarray) -> bytes:
+    """Groups of non-negative numbers, sorted in their group, as variable-length differences."""
+    group = np.repeat(np.arange(len(sizes), dtype=np.int64), sizes)
+    x = np.sort((group << 32) | numbers.astype(np.int64)) & 0xFFFFFFFF
+    d = np.diff(x, prepend=0)
+    first = np.cumsum(sizes) - sizes
+    first = first[sizes > 0]
+    d[first] = x[first]
     size = 1 + (d >= 1 << 7).astype(np.int64) + (d >= 1 << 14) + (d >= 1 << 21) + (d >= 1 << 28)
     ends = np.cumsum(size)
     out = np.zeros(int(ends[-1]) if len(ends) else 0, dtype=np.uint8)
     for k in range(5):
         at = size > k
-        out[(ends - size)[at] + k] = ((d[at] >> np.uint64(7 * k)) & np.uint64(127)).astype(np.uint8) | np.where(size[at] > k + 1, 128, 0).astype(np.uint8)
+        out[(ends - size)[at] + k] = ((d[at] >> (7 * k)) & 127).astype(np.uint8) | np.where(size[at] > k + 1, 128, 0).astype(np.uint8)
     return out.tobytes()
 
 
-def unpack(data: bytes) -> np.ndarray:
+def unpack(data: bytes, sizes: np.ndarray) -> np.ndarray:
     raw = np.frombuffer(data, dtype=np.uint8)
     last = np.flatnonzero(raw < 128)
-    first = np.concatenate([[0], last[:-1] + 1]) if len(last) else last
-    place = np.arange(len(raw)) - np.repeat(first, last - first + 1)
-    parts = (raw & 127).astype(np.int64) << (7 * place)
-    return np.cumsum(np.add.reduceat(parts, first)) if len(last) else np.empty(0, dtype=np.int64)
+    if not len(last):
+        return np.empty(0, dtype=np.int64)
+    begin = np.concatenate([[0], last[:-1] + 1])
+    d = (raw[begin] & 127).astype(np.int64)
+    width = last - begin
+    for k in range(1, int(width.max()) + 1):
+        at = width >= k
+        d[at] |= (raw[begin[at] + k] & 127).astype(np.int64) << (7 * k)
+    upto = np.cumsum(d)
+    first = np.cumsum(sizes) - sizes
+    before = np.where(first > 0, upto[np.maximum(first, 1) - 1], 0)
+    return upto - np.repeat(before, sizes)
+
+
+def _units(text: str) -> np.ndarray:
+    return np.frombuffer(text.encode("utf-16-le", "surrogatepass"), dtype="<u2")
+
+
+class _Vocabulary:
+    """The n-grams of distinct tokens (joined by spaces) and of borders between them."""
+
+    def __init__(self, joined: str, order: int):
+        self.order, self.mask = order, np.uint64((1 << (16 * order)) - 1)
+        self.units = np.concatenate([np.array([SPACE], dtype=np.uint64), _units(joined + " ").astype(np.uint64) if joined else np.empty(0, dtype=np.uint64)])
+        space = np.flatnonzero(self.units == SPACE)
+        self.starts, self.ends = space[:-1] + 1, space[1:]
+
+    def border(self, before: np.ndarray, token: np.ndarray) -> np.ndarray:
+        """Last two units of the token before (-1: none) and first two of the token, packed."""
+        u, s, e = self.units, self.starts, self.ends
+        none = before < 0
+        x2, x1 = (np.where(none, np.uint64(START), u[e[before] - k]) for k in (2, 1))
+        return (x2 << np.uint64(48)) | (x1 << np.uint64(32)) | (u[s[token]] << np.uint64(16)) | u[s[token] + 1]
+
+    def token_grams(self) -> tuple[np.ndarray, np.ndarray]:
+        """n-grams that predict each token's units from the third on and its space, and how many each token has."""
+        u, count = self.units, self.ends - self.starts - 1
+        grams = np.zeros(max(0, len(u) - 3), dtype=np.uint64)
+        for k in range(4):
+            grams = (grams << np.uint64(16)) | u[k : k + len(grams)]
+        at = np.repeat(self.starts + 2 - 3 - (np.cumsum(count) - count), count) + np.arange(int(count.sum()))
+        return (grams[at] & self.mask).view(np.int64), count
+
+    def border_grams(self, borders: np.ndarray) -> np.ndarray:
+        """The two n-grams of each border, one after the other: those that predict a token's first two units."""
+        space, low = np.uint64(SPACE), np.uint64(0xFFFF)
+        first = (borders >> np.uint64(32) << np.uint64(32)) | (space << np.uint64(16)) | ((borders >> np.uint64(16)) & low)
+        second = (((borders >> np.uint64(32)) & low) << np.uint64(48)) | (space << np.uint64(32)) | (borders & np.uint64(0xFFFFFFFF))
+        return (np.stack([first, second], axis=1).ravel() & self.mask).view(np.int64)
+
+
+class _Numbers(dict):
+    """Token to number, in order of first sight."""
+
+    def __missing__(self, token: str) -> int:
+        self[token] = n = len(self)
+        return n
 
 
 class _Chunk:
     """Documents of one language, gathered until they are large enough."""
 
     def __init__(self):
-        self.number: dict[str, int] = {}
-        self.docs: list[tuple[int, bool, np.ndarray]] = []
+        self.number = _Numbers()
+        self.docs: list[tuple[int | None, bool, bool, np.ndarray]] = []
         self.size = 0
 
-    def add(self, doc_id: int, trusted: bool, text: str) -> None:
-        number, n = self.number, self.number.setdefault
-        self.docs.append((doc_id, trusted, np.array([n(t, len(number)) for t in text.split()], dtype=np.int32)))
+    def add(self, doc_id: int | None, fit: bool, held: bool, text: str) -> None:
+        tokens = text.split()
+        self.docs.append((doc_id, fit, held, np.fromiter(map(self.number.__getitem__, tokens), dtype=np.int32, count=len(tokens))))
         self.size += len(text) + 64
 
     def row(self, lang: str, order: int) -> tuple:
-        total, good = np.zeros(len(self.number), dtype=np.int64), np.zeros(len(self.number), dtype=np.int64)
-        for _, trusted, codes in self.docs:
-            np.add.at(total, codes, 1)
-            if trusted:
-                np.add.at(good, codes, 1)
+        sizes = np.array([len(c) for *_, c in self.docs], dtype=np.int64)
+        codes = np.concatenate([c for *_, c in self.docs]) if self.docs else np.empty(0, dtype=np.int32)
+        fit = np.repeat(np.array([f for _, f, _, _ in self.docs], dtype=bool), sizes)
         names = list(self.number)
-        by_name = np.array(sorted(range(len(names)), key=names.__getitem__), dtype=np.int64)
-        by_count = by_name[np.argsort(-total[by_name], kind="stable")]  # frequent tokens get small numbers, equals stand by name
-        rank = np.empty(len(total), dtype=np.int64)
-        rank[by_count] = np.arange(len(total))
-        counts: dict[str, int] = {}
-        get = counts.get
-        for i in by_count.tolist():
-            c = int(good[i])
-            for g in grams(names[i], order):
-                counts[g] = get(g, 0) + c
+        self.number.clear()
+        by_count = np.argsort(-np.bincount(codes, minlength=len(names)), kind="stable")  # frequent tokens get small numbers
+        rank = np.empty(len(names), dtype=np.int64)
+        rank[by_count] = np.arange(len(names))
+        tokens, codes = " ".join([names[i] for i in by_count.tolist()]), rank[codes]
+        del names
+        words = _Vocabulary(tokens, order)
+        before = np.concatenate([[-1], codes[:-1]]) if len(codes) else codes
+        first = np.cumsum(sizes) - sizes
+        before[first[sizes > 0]] = -1
+        borders, bcodes = np.unique(words.border(before, codes), return_inverse=True)
+        (tgrams, tcount), bgrams = words.token_grams(), words.border_grams(borders)
+        grams, at = np.unique(np.concatenate([tgrams, bgrams]), return_inverse=True)
+        weight = np.concatenate([np.repeat(np.bincount(codes[fit], minlength=len(tcount)), tcount), np.repeat(np.bincount(bcodes[fit], minlength=len(borders)), 2)])
+        counts = np.bincount(at, weights=weight, minlength=len(grams)).astype(np.int64)
         return (
-            uuid.uuid4().hex, lang, " ".join(names[i] for i in by_count.tolist()), list(counts), list(counts.values()),
-            [d for d, _, _ in self.docs], [t for _, t, _ in self.docs], [pack(rank[codes]) for _, _, codes in self.docs],
+            random.getrandbits(63), lang, tokens, borders.tobytes(), grams, counts, [d for d, *_ in self.docs], [h for _, _, h, _ in self.docs],
+            sizes.astype(np.int32), pack(codes, sizes), pack(bcodes, sizes),
         )
 
 
 def chunked(docs: DataFrame, order: int = ORDER, chars: int = CHUNK_CHARS) -> DataFrame:
-    """T_SCHEMA rows from doc_id, lang, text, trusted; random chunk names, so write it before use."""
-    types = [pa.string(), pa.string(), pa.string(), pa.list_(pa.string()), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.bool_()), pa.list_(pa.binary())]
-    names = [f.split()[0] for f in T_SCHEMA.split(", ")]
+    """C_SCHEMA rows from doc_id, lang, text, fit, held; random chunk numbers, so write it before use."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         chunks: dict[str, _Chunk] = {}
 
         def out(lang: str) -> pa.RecordBatch:
-            row = chunks.pop(lang).row(lang, order)
-            return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(row, types, strict=True)], names=names)
+            return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(chunks.pop(lang).row(lang, order), C_TYPES, strict=True)], names=C_NAMES)
 
         for batch in batches:
             for i in range(batch.num_rows):
-                doc_id, lang, text, trusted = (batch.column(k)[i].as_py() for k in range(4))
-                chunks.setdefault(lang, _Chunk()).add(doc_id, trusted, text)
+                doc_id, lang, text, fit, held = (batch.column(k)[i].as_py() for k in range(5))
+                chunks.setdefault(lang, _Chunk()).add(doc_id, fit, held, text)
                 if chunks[lang].size >= chars:
                     yield out(lang)
                 elif len(chunks) > 1 and sum(c.size for c in chunks.values()) >= 2 * chars:
@@ -117,7 +173,7 @@ def chunked(docs: DataFrame, order: int = ORDER, chars: int = CHUNK_CHARS) -> Da
         for lang in list(chunks):
             yield out(lang)
 
-    return docs.select("doc_id", "lang", "text", "trusted").mapInArrow(run, T_SCHEMA)
+    return docs.select("doc_id", "lang", "text", "fit", "held").mapInArrow(run, C_SCHEMA)
 
 
 def _discounts(counts: DataFrame) -> DataFrame:
@@ -128,37 +184,54 @@ def _discounts(counts: DataFrame) -> DataFrame:
     return counts.groupBy("lang").agg(*n).select("lang", *d)
 
 
-def _order_tables(counts: DataFrame) -> tuple[DataFrame, DataFrame]:
+def _by_lang(df: DataFrame, few: bool) -> DataFrame:
+    """A table with one row for each language, broadcast if the languages have been counted and are ``few``."""
+    return F.broadcast(df) if few else df
+
+
+def _context(gram: str) -> Column:
+    return F.shiftrightunsigned(gram, 16)
+
+
+def _suffix(gram: str, k: int) -> Column:
+    return F.col(gram).bitwiseAND(F.lit((1 << (16 * k)) - 1).cast("long")) if k < 4 else F.col(gram)
+
+
+def _order_tables(counts: DataFrame, few: bool) -> tuple[DataFrame, DataFrame]:
     """(lang, gram, alpha) and (lang, context, gamma) of an order from its (lang, gram, n)."""
     cut = F.when(F.col("n") == 1, F.col("d1")).when(F.col("n") == 2, F.col("d2")).otherwise(F.col("d3"))
-    rows = counts.join(_discounts(counts), "lang").withColumn("context", F.expr("substring(gram, 1, length(gram) - 1)")).withColumn("cut", cut)
+    rows = counts.join(_by_lang(_discounts(counts), few), "lang").withColumn("context", _context("gram")).withColumn("cut", cut)
     contexts = rows.groupBy("lang", "context").agg(F.sum("n").alias("total"), F.sum("cut").alias("cuts"))
     alpha = rows.join(contexts, ["lang", "context"]).select("lang", "gram", ((F.col("n") - F.col("cut")) / F.col("total")).alias("alpha"))
     return alpha, contexts.select("lang", "context", (F.col("cuts") / F.col("total")).alias("gamma"))
 
 
-def _suffix(gram: str, k: int) -> Column:
-    return F.expr(f"right({gram}, {k})")
+def lower_counts(counts: DataFrame, k: int) -> DataFrame:
+    """lang, gram, n of order ``k`` from those of order ``k`` + 1: distinct left extensions, and where the n-gram begins a text, how often."""
+    short = counts.select("lang", _suffix("gram", k).alias("gram"), "n")
+    n = F.when(F.shiftrightunsigned("gram", 16 * (k - 1)) == START, F.sum("n")).otherwise(F.count(F.lit(1)))
+    return short.groupBy("lang", "gram").agg(n.alias("n"))
 
 
-def probabilities(counts: DataFrame, asked: DataFrame, order: int = ORDER) -> DataFrame:
-    """lang, gram, logp of every asked n-gram under the model of ``counts`` (lang, gram, n).
+def probabilities(counts: DataFrame, asked: DataFrame, order: int = ORDER, few: bool = False) -> DataFrame:
+    """lang, gram, logp of every asked n-gram under the model of ``counts`` (lang, gram, n), a written table.
 
-    Lower orders count distinct left extensions. An unseen context hands all its mass down; a letter
-    that the language's model has not seen gets the order-one mass of unseen letters.
+    Lower orders count distinct left extensions, or occurrences where only the start of a text can
+    stand before. An unseen context hands all its mass down; a letter that the language's model has not
+    seen gets the order-one mass of unseen letters.
     """
     by_order = {order: counts}
     for k in range(order - 1, 0, -1):
-        by_order[k] = written(by_order[k + 1].groupBy("lang", _suffix("gram", k).alias("gram")).agg(F.count(F.lit(1)).alias("n")), f"counts{k}")
+        by_order[k] = written(lower_counts(by_order[k + 1], k), f"counts{k}")
     letters = by_order[1].groupBy("lang").agg((F.count(F.lit(1)) + 1).alias("letters"))
+    alpha, gamma = _order_tables(by_order[1], few)
     level = asked.select("lang", _suffix("gram", 1).alias("gram")).distinct()
-    alpha, gamma = _order_tables(by_order[1])
-    first = level.join(alpha, ["lang", "gram"], "left").join(gamma.select("lang", "gamma"), "lang", "left").join(letters, "lang", "left")
-    known = first.select("lang", "gram", (F.coalesce("alpha", F.lit(0.0)) + F.coalesce("gamma", F.lit(1.0)) / F.coalesce("letters", F.lit(256))).alias("p"))
+    known = level.join(alpha, ["lang", "gram"], "left").join(_by_lang(gamma.select("lang", "gamma").join(letters, "lang"), few), "lang", "left")
+    known = known.select("lang", "gram", (F.coalesce("alpha", F.lit(0.0)) + F.coalesce("gamma", F.lit(1.0)) / F.coalesce("letters", F.lit(256))).alias("p"))
     for k in range(2, order + 1):
-        alpha, gamma = _order_tables(by_order[k])
-        level = asked.select("lang", _suffix("gram", k).alias("gram")).distinct()
-        level = level.withColumn("context", F.expr(f"substring(gram, 1, {k - 1})")).withColumn("lower", _suffix("gram", k - 1))
+        alpha, gamma = _order_tables(by_order[k], few)
+        level = asked.select("lang", _suffix("gram", k).alias("gram")).distinct() if k < order else asked
+        level = level.withColumn("context", _context("gram")).withColumn("lower", _suffix("gram", k - 1))
         step = level.join(known.select("lang", F.col("gram").alias("lower"), F.col("p").alias("below")), ["lang", "lower"])
         step = step.join(alpha, ["lang", "gram"], "left").join(gamma, ["lang", "context"], "left")
         known = written(step.select("lang", "gram", (F.coalesce("alpha", F.lit(0.0)) + F.coalesce("gamma", F.lit(1.0)) * F.col("below")).alias("p")), f"p{k}")
@@ -169,24 +242,25 @@ def _scored(chunks: DataFrame, order: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i in range(batch.num_rows):
-                row = {n: batch.column(n)[i].as_py() for n in ("lang", "tokens", "doc_ids", "trusted", "packed", "logp")}
-                tokens = row["tokens"].split()
-                logp, number = row.pop("logp") or [], {}  # n-grams stand in the order in which the chunk's tokens show them
-                at = number.setdefault
-                of_token = np.array([sum(logp[at(g, len(number))] for g in grams(t, order)) for t in tokens])
-                number.clear()
-                length = np.array([len(t) + 1 for t in tokens], dtype=np.int64)
-                nll, n = [], []
-                for p in row["packed"]:
-                    codes = unpack(p)
-                    nll.append(-float(of_token[codes].sum()) if len(codes) else 0.0)
-                    n.append(int(length[codes].sum()) if len(codes) else 0)
-                size = len(nll)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(row["doc_ids"], pa.int64()), pa.array([row["lang"]] * size, pa.string()), pa.array(row["trusted"], pa.bool_()), pa.array(nll, pa.float64()), pa.array(n, pa.int64())], names=["doc_id", "lang", "trusted", "nll", "n"]
-                )
-
-    return chunks.select("lang", "tokens", "doc_ids", "trusted", "packed", "logp").mapInArrow(run, "doc_id long, lang string, trusted boolean, nll double, n long")
+                one = lambda name, i=i, batch=batch: batch.column(name)[i]
+                sizes = one("sizes").values.to_numpy().astype(np.int64)
+                grams, logp = one("grams").values.to_numpy(), (one("logp").values.to_numpy() if one("logp").is_valid else np.empty(0))
+                cost = lambda g, grams=grams, logp=logp: -logp[np.searchsorted(grams, g)].astype(np.float64)
+                words = _Vocabulary(one("tokens").as_py(), order)
+                borders = np.frombuffer(one("borders").as_py(), dtype=np.uint64)
+                tgrams, tcount = words.token_grams()
+                own = np.repeat(np.arange(len(tcount)), tcount)
+                token = np.bincount(own, weights=cost(tgrams), minlength=len(tcount))
+                border = cost(words.border_grams(borders)).reshape(-1, 2).sum(axis=1)
+                doc = np.repeat(np.arange(len(sizes)), sizes)
+                at = unpack(one("packed").as_py(), sizes)
+                nll = np.bincount(doc, weights=token[at], minlength=len(sizes)) + np.bincount(doc, weights=border[unpack(one("packed_borders").as_py(), sizes)], minlength=len(sizes))
+                n = np.bincount(doc, weights=tcount[at] + 2, minlength=len(sizes)).astype(np.int64)
+                lang = pa.array([one("lang").as_py()] * len(sizes), pa.string())
+                yield pa.RecordBatch.from_arrays([one("doc_ids").values, lang, one("held").values, pa.array(nll, pa.float64()), pa.array(n, pa.int64())], names=["doc_id", "lang", "held", "nll", "n"])
+
+    columns = ["lang", "tokens", "borders", "grams", "doc_ids", "held", "sizes", "packed", "packed_borders", "logp"]
+    return chunks.select(*columns).mapInArrow(run, "doc_id long, lang string, held boolean, nll double, n long")
 
 
 def trusted_ids(labels: DataFrame) -> DataFrame:
@@ -195,36 +269,46 @@ def trusted_ids(labels: DataFrame) -> DataFrame:
     return ids.where("q = 1 and t = 0").select("doc_id")
 
 
-def flagged(rows: DataFrame, labels: DataFrame) -> DataFrame:
-    """``rows`` with boolean trusted. Ids meet exactly, as bits of 64-id words, so that the texts need no shuffle."""
+def flagged(rows: DataFrame, labels: DataFrame, hold_out: int = HOLD_OUT) -> DataFrame:
+    """``rows`` with booleans fit and held: trusted documents that the model is fitted on, and the one in ``hold_out`` that it is not.
+
+    Ids meet exactly, as bits of 64-id words, so that the texts need no shuffle.
+    """
     word = F.shiftright("doc_id", 6)
     bits = trusted_ids(labels).groupBy(word.alias("__word")).agg(F.expr("bit_or(shiftleft(1L, cast(doc_id & 63 as int)))").alias("__bits"))
     bits = written(bits, "trusted")
     out = rows.withColumn("__word", word).join(F.broadcast(bits) if bits.count() <= BROADCAST_ROWS else bits, "__word", "left")
-    return out.withColumn("trusted", F.expr("coalesce(shiftrightunsigned(__bits, cast(doc_id & 63 as int)) & 1, 0) = 1")).drop("__word", "__bits")
+    trusted = F.expr("coalesce(shiftrightunsigned(__bits, cast(doc_id & 63 as int)) & 1, 0) = 1")
+    held = F.pmod(F.xxhash64(F.lit("held out"), "doc_id"), F.lit(hold_out)) == 0
+    return out.withColumn("fit", trusted & ~held).withColumn("held", trusted & held).drop("__word", "__bits")
 
 
 def score(docs: DataFrame, labels: DataFrame, order: int = ORDER, quantile: float = QUANTILE, prior: float = PRIOR) -> DataFrame:
-    """doc_id, lang, n_predictions, perplexity, limit, kept: one row per row of ``docs``.
+    """doc_id, lang, n_predictions, perplexity, smoothed_perplexity, limit, kept: one row per row of ``docs``.
 
     Null texts count as empty, null languages as the language ''. A text without tokens predicts
-    nothing: null perplexity, kept. A language without trusted documents has no limit: kept. Repeated
-    rows are scored each; an empty table gives an empty result.
+    nothing: null perplexity, kept. A language without held-out trusted documents has no limit: kept. A
+    null doc_id is never trusted. Repeated rows are scored each; an empty table gives an empty result;
+    further columns are ignored.
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("lang", F.lit("")).alias("lang"), F.coalesce("text", F.lit("")).alias("text"))
-    chunks = written(chunked(flagged(rows, labels), order), "chunks")
+    chunks = bucketed(chunked(flagged(rows, labels), order), "chunks", "chunk")
     counts = chunks.select("lang", F.explode(F.arrays_zip("grams", "counts")).alias("x")).where("x.counts > 0")
     counts = written(counts.groupBy("lang", F.col("x.grams").alias("gram")).agg(F.sum("x.counts").alias("n")), "counts")
-    requests = chunks.select("chunk", "lang", F.posexplode("grams").alias("pos", "gram"))
+    requests = chunks.select("chunk", "lang", F.explode("grams").alias("gram"))
     asked = written(requests.select("lang", "gram").distinct(), "asked")
-    answers = requests.join(probabilities(counts, asked, order), ["lang", "gram"])
-    answers = answers.groupBy("chunk").agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", F.col("logp").cast("float").alias("logp")))), lambda x: x["logp"]).alias("logp"))
-    scored = written(_scored(chunks.join(answers, "chunk", "left"), order), "scored")
-    mean = scored.where("trusted").groupBy("lang").agg((F.sum("nll") / F.sum("n")).alias("mean"))
+    few = asked.select("lang").distinct().count() <= SMALL_ROWS
+    known = probabilities(counts, asked, order, few)
+    answers = requests.join(known, ["lang", "gram"]).select("chunk", F.struct("gram", F.col("logp").cast("float").alias("logp")).alias("x"))
+    answers = answers.groupBy("chunk").agg(F.transform(F.sort_array(F.collect_list("x")), lambda x: x["logp"]).alias("logp"))
+    scored = written(_scored(chunks.join(answers.hint("shuffle_hash"), "chunk", "left"), order), "scored")
+    remove(chunks, counts, asked)
+    mean = scored.where("held and n > 0").groupBy("lang").agg((F.sum("nll") / F.sum("n")).alias("mean"))
     smooth = F.exp((F.col("nll") + prior * F.col("mean")) / (F.col("n") + prior))
-    limits = scored.where("trusted and n > 0").join(mean, "lang").withColumn("smooth", smooth).groupBy("lang").agg(F.first("mean").alias("mean"), F.expr(f"percentile_disc({quantile}) within group (order by smooth)").alias("limit"))
-    out = scored.join(limits, "lang", "left").withColumn("smooth", smooth)
-    kept = F.coalesce((F.col("n") == 0) | (F.col("smooth") <= F.col("limit")), F.lit(True))
+    at = order_statistic(scored.where("held and n > 0").join(_by_lang(mean, few), "lang").withColumn("smooth", smooth), "lang", "smooth", quantile)
+    limits = written(mean.join(at.withColumnRenamed("at", "limit"), "lang"), "limits")
+    out = scored.join(_by_lang(limits, few), "lang", "left").withColumn("smooth", smooth)
+    kept = F.coalesce((F.col("n") == 0) | (F.col("smooth") <= F.col("limit") * (1 + 1e-9)), F.lit(True))
     return out.select("doc_id", "lang", F.col("n").alias("n_predictions"), F.when(F.col("n") > 0, F.exp(F.col("nll") / F.col("n"))).alias("perplexity"), F.col("smooth").alias("smoothed_perplexity"), "limit", kept.alias("kept"))
 
 

@@ -12,7 +12,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from spaceless.llm import bpe, chat, components, decontaminate, embeddings, html, minhash, quality, queries, secret_scan, sharding, warc
+from spaceless.llm import bpe, chat, common, components, decontaminate, embeddings, html, minhash, quality, queries, secret_scan, sharding, warc
 from spaceless.llm.common import anti_join, semi_join
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -425,11 +425,22 @@ def test_embedding_links_equal_brute_force(spark, monkeypatch):
 # --- quality -------------------------------------------------------------------------------------------------------
 
 
-def kneser_ney(counts, order):
-    """Direct evaluation of the interpolated model from n-gram counts of one language."""
-    by = {order: dict(counts)}
-    for k in range(order - 1, 0, -1):
-        by[k] = dict(collections.Counter(g[1:] for g in by[k + 1]))
+def textbook_model(texts, order):
+    """Interpolated modified Kneser-Ney of raw texts, from its definition: counts and left contexts found in the texts."""
+    padded = ["\x02" * (order - 1) + " " + "".join(t + " " for t in text.split()) for text in texts]
+    places = [s[: i + 1] for s in padded for i in range(order, len(s))]  # everything up to each predicted letter
+    top = collections.Counter(s[-order:] for s in places)
+
+    def table(k):
+        if k == order:
+            return top
+        left = collections.defaultdict(set)
+        for s in places:
+            left[s[-k:]].add(s[-k - 1])
+        raw = collections.Counter(s[-k:] for s in places)
+        return {g: raw[g] if g[0] == "\x02" else len(left[g]) for g in raw}
+
+    by = {k: table(k) for k in range(1, order + 1)}
     letters = len(by[1]) + 1
 
     def discount(k, n):
@@ -448,29 +459,65 @@ def kneser_ney(counts, order):
         alpha = (same[g] - discount(k, same[g])) / total if g in same else 0.0
         return alpha + sum(discount(k, n) for n in same.values()) / total * below
 
-    return p
+    def cost(text):
+        s = "\x02" * (order - 1) + " " + "".join(t + " " for t in text.split())
+        seen = [s[i - order + 1 : i + 1] for i in range(order, len(s))]
+        return -sum(np.log(p(g)) for g in seen), len(seen)
 
+    return p, cost
 
-def test_probabilities_equal_direct_evaluation(spark):
+
+def test_scores_and_limits_equal_the_textbook_model(spark):
     rng = random.Random(8)
-    counts = collections.Counter(g for _ in range(60) for g in quality.grams("".join(rng.choices("abc", k=rng.randint(1, 6)))))
-    asked = sorted(set(list(counts)[:30]) | set(quality.grams("abzcab")))
-    table = spark.createDataFrame([("en", g, n) for g, n in counts.items()], "lang string, gram string, n long")
-    got = quality.probabilities(table, spark.createDataFrame([("en", g) for g in asked] + [("xx", "abcd")], "lang string, gram string")).collect()
-    p = kneser_ney(counts, quality.ORDER)
-    for r in got:
-        if r["lang"] == "en":
-            assert np.exp(r["logp"]) == pytest.approx(p(r["gram"]), rel=1e-9)
-    context = quality.START * 3
-    assert sum(p(context + c) for c in "abc" + quality.STOP) < 1 + 1e-9
+    draw = lambda: " ".join("".join(rng.choices("abcdé", k=rng.randint(1, 5))) for _ in range(rng.randint(1, 25)))
+    texts = {i: draw() for i in range(120)} | {200: "x", 201: "  a\n\tzz 𝒳 ", 202: "", 203: None}
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(90)], "doc_id long, quality int, toxic int")
+    docs = documents(spark, texts.items())
+    side = {r["doc_id"]: (r["fit"], r["held"]) for r in quality.flagged(docs, labels).collect()}
+    held = [i for i in range(90) if side[i][1]]
+    assert 5 <= len(held) <= 35 and all(side[i][0] != side[i][1] for i in range(90)) and not any(any(side[i]) for i in range(90, 120))
+    p, cost = textbook_model([texts[i] for i in range(90) if side[i][0]], quality.ORDER)
+    assert sum(p("abc"[:3] + c) for c in "abcdé ") < 1 + 1e-9
+    got = {r["doc_id"]: r for r in quality.score(docs, labels, quantile=0.9).collect()}
+    own = {i: cost(texts[i] or "") for i in texts if i != 201}  # 𝒳 is two units
+    mean = sum(own[i][0] for i in held) / sum(own[i][1] for i in held)
+    smooth = {i: np.exp((c + quality.PRIOR * mean) / (n + quality.PRIOR)) for i, (c, n) in own.items()}
+    limit = sorted(smooth[i] for i in held)[int(np.ceil(0.9 * len(held))) - 1]
+    for i, (c, n) in own.items():
+        assert got[i]["n_predictions"] == n and got[i]["limit"] == pytest.approx(limit, rel=1e-6)
+        assert got[i]["smoothed_perplexity"] == pytest.approx(smooth[i], rel=1e-6)
+        assert got[i]["kept"] == (n == 0 or smooth[i] <= limit * (1 + 1e-6))
+    assert got[201]["n_predictions"] == len("a zz 𝒳 ") + 1 and not all(r["kept"] for r in got.values())
+
+
+def test_chunks_of_any_size_and_number_give_the_same_scores(spark, sf, monkeypatch):
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    one = {r["doc_id"]: r["perplexity"] for r in quality.score(docs, labels).collect()}
+    monkeypatch.setattr(quality.chunked, "__defaults__", (quality.ORDER, 5_000))
+    many = {r["doc_id"]: r["perplexity"] for r in quality.score(docs.repartition(7), labels).collect()}
+    assert one.keys() == many.keys() and all(many[i] == pytest.approx(x, rel=1e-6) for i, x in one.items())
 
 
 def test_packing():
     rng = np.random.default_rng(9)
     for n in (0, 1, 1000):
-        x = rng.integers(0, 1 << 33, n)
+        x = rng.integers(0, 1 << 31, n)
         x[: n // 2] %= 50
-        assert (quality.unpack(quality.pack(x)) == np.sort(x)).all()
+        sizes = np.array([0, n // 3, 0, n - n // 3, 0])
+        back = quality.unpack(quality.pack(x, sizes), sizes)
+        assert back.tolist() == sorted(x[: n // 3].tolist()) + sorted(x[n // 3 :].tolist())
+
+
+def test_order_statistic_by_slices(spark, monkeypatch):
+    rng = random.Random(13)
+    values = {"a": [rng.gauss(0, 1) for _ in range(3000)], "b": [5.0] * 700, "c": [1.0, 2.0], "d": [rng.choice([1.0, 1.0 + 1e-15, 9e200, -3.0]) for _ in range(900)]}
+    df = spark.createDataFrame([(k, v) for k, vs in values.items() for v in vs] + [("a", None)], "k string, v double")
+    for rows, slices in ((100_000, 1024), (50, 4)):
+        monkeypatch.setattr(common, "SORTED_ROWS", rows)
+        monkeypatch.setattr(common, "SLICES", slices)
+        for q in (0.5, 0.99, 1.0):
+            got = {r["k"]: r["at"] for r in common.order_statistic(df, "k", "v", q).collect()}
+            assert got == {k: sorted(vs)[max(1, int(np.ceil(round(len(vs) * q, 9)))) - 1] for k, vs in values.items()}
 
 
 def test_quality_keeps_clean_and_rejects_junk(spark, sf):
@@ -480,25 +527,15 @@ def test_quality_keeps_clean_and_rejects_junk(spark, sf):
     assert kept[1] >= 0.98 and kept[0] <= 0.35
 
 
-def test_quality_limit_is_a_quantile_of_trusted_documents(spark):
-    rng = random.Random(12)
-    vocab, odd = vocabulary(rng, 80), ["".join(rng.choices("abcdefghijklmnop", k=5)) for _ in range(80)]
-    rows = [(i, " ".join(rng.choice(odd) if rng.random() < i % 10 / 100 else rng.choice(vocab) for _ in range(60))) for i in range(300)]
-    labels = spark.createDataFrame([(i, 1, int(i >= 250)) for i in range(300)], "doc_id long, quality int, toxic int")
-    got = quality.score(documents(spark, rows), labels).collect()
-    trusted = sorted(r["smoothed_perplexity"] for r in got if r["doc_id"] < 250)
-    assert {r["limit"] for r in got} == {trusted[247]} and sum(not r["kept"] for r in got if r["doc_id"] < 250) == 2
-
-
 def test_all_trusted_documents_are_used(spark, monkeypatch):
     n = 60_000  # more than any sample that was once drawn
     ids = [*range(-n // 2, n // 2), 1 << 40, -(1 << 63), (1 << 63) - 1]
     rows = spark.createDataFrame([(i,) for i in ids] + [(None,), (5,)], "doc_id long")
     labels = spark.createDataFrame([(i, int(i % 3 > 0), 0) for i in ids] + [(4, 1, 1)], "doc_id long, quality int, toxic int")
     expected = sum(i % 3 > 0 for i in ids) - 1 + 1  # 4 is toxic, 5 is there twice
-    assert quality.flagged(rows, labels).where("trusted").count() == expected
+    assert quality.flagged(rows, labels).where("fit or held").count() == expected
     monkeypatch.setattr(quality, "BROADCAST_ROWS", 0)
-    got = [r["doc_id"] for r in quality.flagged(rows, labels).where("trusted").collect()]
+    got = [r["doc_id"] for r in quality.flagged(rows, labels).where("fit or held").collect()]
     assert len(got) == expected and all(i % 3 > 0 and i != 4 for i in got)
     assert quality.flagged(rows, labels).count() == len(ids) + 2
 
