@@ -3,8 +3,9 @@
 Windows of a document that are as long as a benchmark item get a SimHash of their words; fingerprints are
 cut into one block more than the radius, so that two within the radius agree in some block, and
 windows meet items of their size on equal blocks. Pairs within the radius are verified by the exact
-similarity of their weighted five-word shingles. Only windows are drawn up in which so many shingles
-occur in items of their size as the similarity asks for at least: any other window is below it.
+similarity of their weighted five-word shingles. All windows are looked at, but fingerprints are made only
+of those in which so many shingles occur in items of their size as the similarity asks for at least: any
+other window is below it by arithmetic and would fail the verification, so nothing is lost by that.
 """
 
 from __future__ import annotations
@@ -59,10 +60,20 @@ def fingerprint(ws: Column, lane: int = 16) -> Column:
     return out
 
 
+def _block_values(fp: Column, radius: int) -> list[Column]:
+    cuts = [BITS * i // (radius + 1) for i in range(radius + 2)]
+    return [F.shiftrightunsigned(fp, a).bitwiseAND(F.lit((1 << (b - a)) - 1).cast("long")) for a, b in zip(cuts, cuts[1:], strict=False)]
+
+
 def blocks(fp: Column, radius: int = RADIUS) -> Column:
     """array<struct<block, value>>: ``radius`` + 1 disjoint runs of the fingerprint's bits."""
-    cuts = [BITS * i // (radius + 1) for i in range(radius + 2)]
-    return F.array(*[F.struct(F.lit(i).alias("block"), F.shiftrightunsigned(fp, a).bitwiseAND(F.lit((1 << (b - a)) - 1).cast("long")).alias("value")) for i, (a, b) in enumerate(zip(cuts, cuts[1:], strict=False))])
+    return F.array(*[F.struct(F.lit(i).alias("block"), value.alias("value")) for i, value in enumerate(_block_values(fp, radius))])
+
+
+def first_block(apart: Column, radius: int = RADIUS) -> Column:
+    """The first block without a set bit in the exclusive or of two fingerprints."""
+    values = _block_values(apart, radius)
+    return reduce(lambda rest, i: F.when(values[i] == 0, F.lit(i)).otherwise(rest), range(len(values) - 2, -1, -1), F.lit(len(values) - 1))
 
 
 def similarity(a: Column, b: Column) -> Column:
@@ -106,21 +117,19 @@ def leaks(docs: DataFrame, benchmark: DataFrame, least: float = SIMILARITY, radi
     facts = seeds.agg(F.count(F.lit(1)).alias("rows"), F.max("n").alias("longest")).first()
     lane = 16 if (facts["longest"] or 0) < 1 << 15 else 32
     source = docs.where(F.col(key).isNotNull() & F.col(text).isNotNull()).select(F.col(key).cast("long").alias("doc_id"), words(F.col(text)).alias("w"))
-    source = source.withColumn("size", F.size("w"))
-    runs = source.where(F.col("size") >= K).select("doc_id", "size", F.posexplode(shingle_hashes(F.col("w"))).alias("pos", "h"))
+    runs = source.withColumn("size", F.size("w")).select("doc_id", "size", F.posexplode(shingle_hashes(F.col("w"))).alias("pos", "h"))  # sized before, or each run would carry all words
     hits = runs.join(F.broadcast(seeds) if facts["rows"] <= BROADCAST_ROWS else seeds, "h")
     found = hits.groupBy("doc_id", "size", "n").agg(F.sort_array(F.collect_set("pos")).alias("at"))
     windows = written(found.select("doc_id", "size", "n", F.explode(starts(F.col("at"), F.col("n"), F.col("size"), least)).alias("start")), "windows")
-    near = semi_join(source, "doc_id", windows.select("doc_id").distinct())
+    near = semi_join(source, "doc_id", windows.select("doc_id").distinct()).withColumn("size", F.size("w"))
     drawn = near.join(windows, ["doc_id", "size"]).select("doc_id", "start", "n", F.slice("w", F.col("start") + 1, F.col("n")).alias("w"))
-    drawn = written(drawn.withColumn("fp", fingerprint(F.col("w"), lane)), "drawn")
-    met = drawn.select("doc_id", "start", "n", "fp", "w", F.explode(blocks(F.col("fp"), radius)).alias("x"))
-    marked = items.withColumn("item_fp", fingerprint(F.col("item_words"), lane)).select("item_id", "n", "item_words", "item_fp", F.explode(blocks(F.col("item_fp"), radius)).alias("x"))
-    distance = F.bit_count(F.col("fp").bitwiseXOR(F.col("item_fp")))
-    agree = F.array_position(F.zip_with(blocks(F.col("fp"), radius), blocks(F.col("item_fp"), radius), lambda p, q: p["value"] == q["value"]), True) - 1
-    pairs = met.join(marked, ["n", "x"]).withColumn("distance", distance).where((F.col("distance") <= radius) & (F.col("x.block") == agree))
-    value = similarity(shingles(F.col("w")), shingles(F.col("item_words")))
-    good = pairs.withColumn("similarity", value).where(F.col("similarity") >= least)
+    drawn = written(drawn.select("doc_id", "start", "n", fingerprint(F.col("w"), lane).alias("fp"), shingles(F.col("w")).alias("held")), "drawn")
+    met = drawn.withColumn("x", F.explode(blocks(F.col("fp"), radius)))
+    marked = items.select("item_id", "n", fingerprint(F.col("item_words"), lane).alias("item_fp"), shingles(F.col("item_words")).alias("asked"))
+    marked = marked.withColumn("x", F.explode(blocks(F.col("item_fp"), radius)))
+    apart = F.col("fp").bitwiseXOR(F.col("item_fp"))
+    pairs = met.join(marked, ["n", "x"]).withColumn("distance", F.bit_count(apart)).where((F.col("distance") <= radius) & (F.col("x.block") == first_block(apart, radius)))
+    good = pairs.withColumn("similarity", similarity(F.col("held"), F.col("asked"))).where(F.col("similarity") >= least)
     best = good.groupBy("doc_id", "item_id").agg(F.max(F.struct("similarity", (-F.col("start")).alias("back"), F.col("n").alias("n"), F.col("distance").alias("distance"))).alias("b"))
     return best.select("doc_id", "item_id", (-F.col("b.back")).alias("start"), F.col("b.n").alias("n_words"), F.col("b.distance").alias("distance"), F.round("b.similarity", 6).alias("similarity"))
 

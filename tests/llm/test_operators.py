@@ -157,6 +157,22 @@ def test_leaks_between_displacements_equal_brute_force(spark):
     assert len(expected) == 4 and found.keys() == expected.keys() and all(abs(found[k] - expected[k]) < 1e-5 for k in found)
 
 
+def test_rotated_moved_and_inserted_items_equal_brute_force(spark):
+    rng = random.Random(14)
+    item = [f"w{k}" for k in range(100)]
+    items, docs = [(0, " ".join(item))], []
+    changed = [item[k:] + item[:k] for k in (0, 10, 20, 40)]  # rotated
+    changed += [item[:30] + item[50:70] + item[30:50] + item[70:], item[:5] + item[20:] + item[5:20]]  # a block moved
+    changed += [item[:50] + [f"new{k}" for k in range(n)] + item[50:] for n in (2, 5, 9)]  # a run inserted
+    for n, leak in enumerate(changed):
+        filler = [f"f{rng.random()}".replace(".", "") for _ in range(300)]
+        docs.append((n, " ".join(filler[:150] + leak + filler[150:])))
+    got = decontaminate.leaks(documents(spark, docs), spark.createDataFrame(items, "item_id long, text string"))
+    found = {(r["doc_id"], r["item_id"]): r["similarity"] for r in got.collect()}
+    expected = brute_leaks(docs, items)
+    assert len(expected) >= 7 and found.keys() == expected.keys() and all(abs(found[k] - expected[k]) < 1e-5 for k in found)
+
+
 def test_windows_at_the_similarity_are_within_the_radius(spark):
     items = [(n, " ".join(f"i{n}w{k}" for k in range(58))) for n in range(400)]
     docs = [(n, " ".join([*t.split()[:52], *[f"d{n}x{k}" for k in range(6)]])) for n, t in items]
