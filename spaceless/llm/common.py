@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -112,23 +113,29 @@ def order_statistic(df: DataFrame, key: str, value: str, quantile: float) -> Dat
 BITMAP_BITS = 25
 
 
-def marked(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
-    """``df`` with boolean ``__maybe``: false only where ``key`` is certainly not among ``ids`` (one column)."""
-    place = lambda c: F.pmod(F.xxhash64(c.cast("long")), F.lit(1 << BITMAP_BITS))
-    bits = ids.select(place(ids[ids.columns[0]]).alias("h")).groupBy(F.shiftright("h", 6).alias("__word")).agg(F.expr("bit_or(shiftleft(1L, cast(h & 63 as int)))").alias("__bits"))
-    out = df.withColumn("__h", place(F.col(key))).withColumn("__word", F.shiftright("__h", 6)).join(F.broadcast(bits), "__word", "left")
+def marked(df: DataFrame, key: str | list[str], ids: DataFrame) -> DataFrame:
+    """``df`` with boolean ``__maybe``: false only where ``key`` (columns of whole numbers) is certainly not among the rows of ``ids``."""
+    place = lambda names: F.pmod(F.xxhash64(*[F.col(c).cast("long") for c in names]), F.lit(1 << BITMAP_BITS))
+    bits = ids.select(place(ids.columns).alias("h")).groupBy(F.shiftright("h", 6).alias("__word")).agg(F.expr("bit_or(shiftleft(1L, cast(h & 63 as int)))").alias("__bits"))
+    out = df.withColumn("__h", place([key] if isinstance(key, str) else key)).withColumn("__word", F.shiftright("__h", 6)).join(F.broadcast(bits), "__word", "left")
     return out.withColumn("__maybe", F.expr("coalesce(shiftrightunsigned(__bits, cast(__h & 63 as int)) & 1, 0) = 1")).drop("__h", "__word", "__bits")
 
 
-def semi_join(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
-    """Rows of ``df`` whose ``key`` is among ``ids`` (one column); other rows are dropped before the shuffle."""
-    ids = ids.toDF("__id")
-    return marked(df, key, ids).where("__maybe").drop("__maybe").join(ids, F.col(key) == F.col("__id"), "left_semi")
+def _looked_up(df: DataFrame, key: str | list[str], ids: DataFrame, how: str) -> tuple[DataFrame, DataFrame]:
+    """``df`` with ``__maybe``, and of the rows that may be among ``ids`` those that the join keeps."""
+    names = [key] if isinstance(key, str) else key
+    ids = ids.toDF(*[f"__id{i}" for i in range(len(names))])
+    flagged = marked(df, names, ids)
+    same = reduce(lambda a, b: a & b, [F.col(n) == F.col(f"__id{i}") for i, n in enumerate(names)])
+    return flagged, flagged.where("__maybe").drop("__maybe").join(ids, same, how)
 
 
-def anti_join(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
-    """Rows of ``df`` whose ``key`` is null or not among ``ids`` (one column); only rows that may be among them are shuffled."""
-    ids = ids.toDF("__id")
-    flagged = marked(df, key, ids)
-    doubtful = flagged.where("__maybe").drop("__maybe").join(ids, F.col(key) == F.col("__id"), "left_anti")
+def semi_join(df: DataFrame, key: str | list[str], ids: DataFrame) -> DataFrame:
+    """Rows of ``df`` whose ``key`` is among the rows of ``ids``; other rows are dropped before the shuffle."""
+    return _looked_up(df, key, ids, "left_semi")[1]
+
+
+def anti_join(df: DataFrame, key: str | list[str], ids: DataFrame) -> DataFrame:
+    """Rows of ``df`` whose ``key`` holds a null or is not among the rows of ``ids``; only rows that may be among them are shuffled."""
+    flagged, doubtful = _looked_up(df, key, ids, "left_anti")
     return flagged.where("not __maybe").drop("__maybe").unionByName(doubtful)

@@ -18,13 +18,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import semi_join, written
+from .common import anti_join, remove, semi_join, written
 from .components import connected_components
 
 K, SIMILARITY, BANDS, ROWS = 5, 0.8, 20, 3
 SEED, WORD_CACHE, CELLS = 20_240_117, 150_000, 1 << 20
-#: Nodes of a block, and columns of a matrix product.
-BLOCK, COLUMNS = 512, 4096
+#: Nodes and k-mers that a block holds on average at most, and columns of a matrix product.
+BLOCK, BLOCK_KMERS, COLUMNS = 512, 1 << 19, 4096
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -129,24 +129,29 @@ def aligned(a: np.ndarray, b: np.ndarray, least: float = SIMILARITY) -> float:
     return best / (total - best) if best >= need - 1e-9 else 0.0
 
 
-def sketches(docs: DataFrame, key: str = "doc_id", text: str = "text", bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """doc_id, k1, k2 (128-bit hash of the words; null for a null text), bands (null without a full k-mer)."""
+def _keyed(docs: DataFrame, key: str, text: str) -> DataFrame:
+    """doc_id, th, text: an id and the hash of its text tell rows apart that share the id."""
+    return docs.select(F.col(key).cast("long").alias("doc_id"), F.xxhash64(text).alias("th"), F.col(text).cast("string").alias("text"))
+
+
+def sketches(keyed: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
+    """doc_id, th, k1, k2 (128-bit hash of the words; null for a null text), size (words), bands (null without a full k-mer)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for start in range(0, batch.num_rows, 500):
-                part, ks, out = batch.slice(start, 500), [], []
-                for value in part.column(1):
+                part, ks, sizes, out = batch.slice(start, 500), [], [], []
+                for value in part.column(2):
                     t = value.as_py()
                     ws = words(t)
                     ks.append(None if t is None else xxhash.xxh3_128_digest("\x1f".join(ws)))
+                    sizes.append(len(ws))
                     out.append(sketch(kmers(ws), bands, rows).view(np.int64) if len(ws) >= K else None)
                 two = [(None, None) if x is None else np.frombuffer(x, dtype=np.int64).tolist() for x in ks]
-                yield pa.RecordBatch.from_arrays(
-                    [part.column(0), pa.array([x for x, _ in two], pa.int64()), pa.array([x for _, x in two], pa.int64()), pa.array(out, pa.list_(pa.int64()))], names=["doc_id", "k1", "k2", "bands"]
-                )
+                columns = [pa.array([x for x, _ in two], pa.int64()), pa.array([x for _, x in two], pa.int64()), pa.array(sizes, pa.int64()), pa.array(out, pa.list_(pa.int64()))]
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), *columns], names=["doc_id", "th", "k1", "k2", "size", "bands"])
 
-    return docs.select(F.col(key).cast("long").alias("doc_id"), text).mapInArrow(run, "doc_id long, k1 long, k2 long, bands array<long>")
+    return keyed.mapInArrow(run, "doc_id long, th long, k1 long, k2 long, size long, bands array<long>")
 
 
 def verified(pairs: DataFrame, texts: DataFrame, least: float = SIMILARITY) -> DataFrame:
@@ -169,19 +174,26 @@ def verified(pairs: DataFrame, texts: DataFrame, least: float = SIMILARITY) -> D
 
 
 def _remaining(member: DataFrame, texts: DataFrame, least: float) -> DataFrame:
-    """Links (a, b) that join the components still apart in a bucket; ``member``: bucket, node, component.
+    """Links (a, b) that join the components still apart in a bucket; ``member``: bucket, node, size, component.
 
-    Of buckets with equal members one is taken. A bucket's nodes are dealt into blocks; each pair of
-    blocks is a group of bounded size whose shared k-mers are counted by matrix products, and only
+    Of buckets with equal members one is taken. Nodes outside a bucket's largest component are dealt
+    into blocks, and so are those inside, by numbers of nodes and of k-mers; a pair of blocks that are not
+    both inside is a group of bounded size whose shared k-mers are counted by matrix products, and only
     pairs of different components that share enough are aligned.
     """
     h = F.xxhash64("node")
-    facts = member.groupBy("bucket").agg(
-        F.min("component").alias("x"), F.max("component").alias("y"), F.count(F.lit(1)).alias("n"), F.bit_xor(h).alias("s1"), F.sum(h.bitwiseAND(F.lit((1 << 40) - 1))).alias("s2")
-    )
-    open_buckets = facts.where("x < y").groupBy("n", "s1", "s2").agg(F.min("bucket").alias("bucket")).select("bucket", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
-    own = F.pmod(F.xxhash64(F.lit("block"), "node"), F.col("blocks")).cast("int")
-    rows = member.join(open_buckets, "bucket").withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    parts = member.groupBy("bucket", "component").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("kmers"), F.bit_xor(h).alias("s1"), F.sum(h.bitwiseAND(F.lit((1 << 40) - 1))).alias("s2"))
+    facts = parts.groupBy("bucket").agg(
+        F.count(F.lit(1)).alias("components"), F.sum("n").alias("n"), F.sum("kmers").alias("kmers"), F.bit_xor("s1").alias("s1"), F.sum("s2").alias("s2"),
+        F.max(F.struct("n", (-F.col("component")).alias("back"), "kmers")).alias("most"),
+    )
+    number = lambda n, kmers: F.greatest(F.ceil(n / BLOCK), F.ceil(kmers / BLOCK_KMERS)).cast("int")
+    outside, inside = number(F.col("n") - F.col("most.n"), F.col("kmers") - F.col("most.kmers")), number(F.col("most.n"), F.col("most.kmers"))
+    chosen = facts.where("components > 1").groupBy("n", "s1", "s2").agg(F.min(F.struct("bucket", outside.alias("outside"), inside.alias("inside"), (-F.col("most.back")).alias("largest"))).alias("x")).select("x.*")
+    within = F.col("component") == F.col("largest")
+    own = F.when(within, F.col("outside")).otherwise(F.lit(0)) + F.pmod(F.xxhash64(F.lit("block"), "node"), F.when(within, F.col("inside")).otherwise(F.col("outside"))).cast("int")
+    others = F.col("outside") + F.when(within, F.lit(0)).otherwise(F.col("inside"))
+    rows = member.join(chosen, "bucket").withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), others - 1)))
     rows = rows.select("bucket", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), "own", "node", "component")
     rows = rows.join(texts, "node").select("bucket", "lo", "hi", "own", "node", "component", "text")
 
@@ -230,31 +242,60 @@ def _cross_links(own: list[int], node: list[int], component: list[int], text: li
     return out
 
 
+def _classes(docs: DataFrame, key: str, text: str, least: float) -> DataFrame:
+    """doc_id, th, class_id, first_th of every row: its class's least doc_id, and the least text hash among that id's texts there."""
+    keyed = _keyed(docs, key, text)
+    drawn = written(sketches(keyed), "sketches")
+    copies = drawn.where("k1 is not null and doc_id is not null").groupBy("k1", "k2")
+    nodes = copies.agg(F.min(F.struct("doc_id", "th")).alias("first"), F.any_value("size").alias("size"), F.any_value("bands").alias("bands"))
+    nodes = written(nodes.select(F.monotonically_increasing_id().alias("node"), "k1", "k2", "first.doc_id", "first.th", "size", "bands"), "nodes")
+    entries = nodes.where("bands is not null").select(F.explode("bands").alias("bucket"), "node", "size")
+    leaders = entries.groupBy("bucket").agg(F.min("node").alias("a"), F.max("node").alias("most")).where("a < most").select("bucket", "a")
+    shared = written(entries.join(leaders, "bucket").select("bucket", "a", F.col("node").alias("b"), "size"), "buckets")
+    stars = written(shared.where("a < b").select("a", "b").distinct(), "stars")
+    involved = stars.select(F.col("a").alias("node")).unionByName(stars.select(F.col("b").alias("node"))).distinct()
+    wanted = written(nodes.select("node", "doc_id", "th").join(involved, "node", "left_semi"), "involved")
+    texts = semi_join(keyed, "doc_id", wanted.select("doc_id").distinct()).join(wanted, ["doc_id", "th"])
+    texts = written(texts.select("node", "text").dropDuplicates(["node"]), "texts")
+    links = written(verified(stars, texts, least), "links")
+    first = connected_components(links)
+    member = shared.select("bucket", F.col("b").alias("node"), "size").join(first, "node", "left").select("bucket", "node", "size", F.coalesce("component", "node").alias("component"))
+    member = written(member, "members")
+    links = links.unionByName(written(_remaining(member, texts, least), "links"))
+    components = connected_components(links)
+    remove(shared, stars, wanted, texts, member)
+    placed = nodes.select("node", "k1", "k2", "doc_id", "th").join(components, "node", "left").select("k1", "k2", "doc_id", "th", F.coalesce("component", "node").alias("component"))
+    of = placed.groupBy("component").agg(F.min(F.struct("doc_id", "th")).alias("first"))
+    rep = placed.join(of, "component").select("k1", "k2", F.col("first.doc_id").alias("class_id"), F.col("first.th").alias("first_th"))
+    rows = drawn.select("doc_id", "th", "k1", "k2").join(rep, ["k1", "k2"], "left")
+    own = F.col("class_id").isNull() | F.col("doc_id").isNull()
+    return rows.select("doc_id", "th", F.when(own, F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), F.when(own, F.col("th")).otherwise(F.col("first_th")).alias("first_th"))
+
+
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", least: float = SIMILARITY) -> DataFrame:
     """doc_id, class_id, kept: one row per row of ``docs``; the least doc_id of a class is kept.
 
     Texts of equal words are one node, so copies are never paired. In each bucket every node is first
     verified against the least one; then the nodes of a bucket that are still in different
-    components are compared block by block, so that no candidate pair's link is lost. Null texts are alone (class: their
-    doc_id), texts without words are copies of each other, rows that share a doc_id are one node, and
-    a text of fewer than five words has only copies. Rows with a null doc_id are alone and kept.
+    components are compared block by block, so that no candidate pair's link is lost. Null texts are alone
+    (class: their doc_id), texts without words are copies of each other, and a text of fewer than five
+    words has only copies. Rows that share a doc_id are told apart by their texts: each is in the class of
+    its own text, and classes with the same least doc_id share their id. Rows with a null doc_id are alone, have
+    no class_id and are kept. An empty table gives an empty result; further columns are ignored.
     """
-    spark = docs.sparkSession
-    drawn = written(sketches(docs, key, text), "sketches")
-    nodes = drawn.where("k1 is not null and doc_id is not null").groupBy("k1", "k2").agg(F.min("doc_id").alias("node"), F.any_value("bands").alias("bands"))
-    nodes = written(nodes, "nodes")
-    entries = nodes.where("bands is not null").select(F.explode("bands").alias("bucket"), "node")
-    leaders = entries.groupBy("bucket").agg(F.min("node").alias("a"), F.max("node").alias("most")).where("a < most").select("bucket", "a")
-    shared = written(entries.join(leaders, "bucket").select("bucket", "a", F.col("node").alias("b")), "buckets")
-    stars = written(shared.where("a < b").select("a", "b").distinct(), "stars")
-    involved = stars.select(F.col("a").alias("node")).unionByName(stars.select(F.col("b").alias("node"))).distinct()
-    source = docs.select(F.col(key).cast("long").alias("node"), F.col(text).alias("text"))
-    texts = written(semi_join(source, "node", written(involved, "involved")).dropDuplicates(["node"]), "texts")
-    links = written(verified(stars, texts, least), "links")
-    first = connected_components(links)
-    member = shared.select("bucket", F.col("b").alias("node")).join(first, "node", "left").select("bucket", "node", F.coalesce("component", "node").alias("component"))
-    links = links.unionByName(written(_remaining(written(member, "members"), texts, least), "links"))
-    classes = connected_components(links)
-    rep = nodes.select("k1", "k2", "node").join(classes, "node", "left").select("k1", "k2", F.coalesce("component", "node").alias("class_id"))
-    out = drawn.select("doc_id", "k1", "k2").join(rep, ["k1", "k2"], "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"))
-    return out.withColumn("kept", F.coalesce(F.col("class_id") == F.col("doc_id"), F.lit(True)))
+    out = _classes(docs, key, text, least)
+    return out.select("doc_id", "class_id", F.coalesce(F.col("class_id") == F.col("doc_id"), F.lit(True)).alias("kept"))
+
+
+def deduplicated(docs: DataFrame, key: str = "doc_id", text: str = "text", least: float = SIMILARITY) -> DataFrame:
+    """The rows of ``docs`` that stand for their class: one row of each, with all its columns.
+
+    It is a row of the least doc_id, of that id's texts in the class the one of least hash, and of rows alike
+    in both one. Rows with a null doc_id stay.
+    """
+    dropped = _classes(docs, key, text, least).where("doc_id <> class_id or th <> first_th").select("doc_id", "th").distinct()
+    rows = docs.withColumn("__th", F.xxhash64(text))
+    kept = anti_join(rows, [key, "__th"], written(dropped, "copies"))
+    repeated = written(rows.where(F.col(key).isNotNull()).groupBy(key, "__th").count().where("count > 1").select(key, "__th"), "repeated")
+    once = semi_join(kept, [key, "__th"], repeated).dropDuplicates([key, "__th"])
+    return anti_join(kept, [key, "__th"], repeated).unionByName(once).drop("__th")

@@ -97,6 +97,33 @@ def test_near_duplicates_of_nothing_and_with_clashing_columns(spark):
     assert [tuple(r) for r in minhash.near_duplicates(rows).collect()] == [(1, 1, True)] * 3
 
 
+def test_rows_that_share_an_id_have_classes_of_their_own(spark):
+    rng = random.Random(15)
+    v, u, w = (" ".join(rng.choice(vocabulary(rng)) for _ in range(60)) for _ in range(3))
+    rows = [(1, v), (1, u), (2, u + " more"), (3, v), (None, v), (None, v), (4, w), (4, w), (4, w.upper() + " "), (5, None), (6, w + " end")]
+    docs = documents(spark, rows)
+    got = sorted((tuple(r) for r in minhash.near_duplicates(docs).collect()), key=str)
+    expected = [(1, 1, True), (1, 1, True), (2, 1, False), (3, 1, False), (None, None, True), (None, None, True), (4, 4, True), (4, 4, True), (4, 4, True), (5, 5, True), (6, 4, False)]
+    assert got == sorted(expected, key=str)
+    left = sorted(((r["doc_id"], (r["text"] or "").lower().strip()) for r in minhash.deduplicated(docs).collect()), key=str)
+    assert left == sorted([(1, v), (1, u), (None, v), (None, v), (4, w), (5, "")], key=str)
+    assert minhash.deduplicated(docs).columns == docs.columns and minhash.deduplicated(docs.limit(0)).count() == 0
+
+
+def test_blocks_are_bounded_by_kmers_too(spark, monkeypatch):
+    monkeypatch.setattr(minhash, "BLOCK_KMERS", 300)
+    monkeypatch.setattr(minhash, "BANDS", 20)
+    rng = random.Random(16)
+    vocab = vocabulary(rng)
+    one, two = ([rng.choice(vocab) for _ in range(100)] for _ in range(2))
+    rows = [" ".join(edited(rng, b, vocab, 0.02)) for b in (one, two) for _ in range(20)]
+    mers = [minhash.kmers(minhash.words(t)) for t in rows]
+    keys = [set(minhash.sketch(m).tolist()) for m in mers]
+    linked = [(i, j) for i in range(40) for j in range(i) if keys[i] & keys[j] and minhash.aligned(mers[i], mers[j]) >= 0.8]
+    got = {r["doc_id"]: r["class_id"] for r in minhash.near_duplicates(documents(spark, enumerate(rows))).collect()}
+    assert linked and all(got[i] == got[j] for i, j in linked)
+
+
 def test_components_of_a_chain(spark):
     chain = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 100), (60, 50), (50, 60)], "a long, b long")
     got = {r["node"]: r["component"] for r in components.connected_components(chain).collect()}
