@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from spaceless.llm import bpe, decontaminate, minhash, quality, secret_scan
-from spaceless.llm.common import anti_join, semi_join, table, written
+from spaceless.llm.common import table, written
 from spaceless.llm.queries import tokenizer
 from spaceless.session import ship
 
@@ -16,12 +16,9 @@ def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each class of near duplicates stays: that of least doc_id, once."""
+    """One row of each class of near duplicates stays, of the least doc_id; rows with a null doc_id stay."""
     ship(spark)
-    dropped = minhash.near_duplicates(docs).where("not kept").select("doc_id").distinct()
-    kept = anti_join(docs, "doc_id", written(dropped, "copies"))
-    repeated = written(docs.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id"), "repeated")
-    return anti_join(kept, "doc_id", repeated).unionByName(semi_join(kept, "doc_id", repeated).dropDuplicates(["doc_id"]))
+    return minhash.deduplicated(docs)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
