@@ -2,15 +2,14 @@
 
 The distinct pieces of a batch are padded into matrices of similar lengths. In each round every row
 merges its leftmost pair of minimum rank; pairs are found in an open-addressing hash table, rows
-without a pair leave the matrix, and the matrix is compacted to its longest row. Pieces beyond the
-widest bucket use the same pair table with a heap, so that their cost stays n log n.
+without a pair leave the matrix, and the matrix is compacted to its longest row. A piece beyond the
+widest bucket is a matrix of one row in which all places of the minimum pair are merged in a round.
 """
 
 from __future__ import annotations
 
 import base64
 import hashlib
-import heapq
 import os
 from collections.abc import Iterator
 from functools import cache
@@ -35,7 +34,6 @@ class PairTable:
         self.bits = max(4, int(np.ceil(np.log2(max(1, len(pairs)) * 3))))
         self.keys = np.full(1 << self.bits, -1, dtype=np.int64)
         self.ranks = np.full(1 << self.bits, NONE, dtype=np.int64)
-        self.pairs = pairs
         keys = np.array([(a << 32) | b for a, b in pairs], dtype=np.int64)
         ranks = np.fromiter(pairs.values(), dtype=np.int64, count=len(pairs))
         at = self._slot(keys)
@@ -115,25 +113,38 @@ class Codec:
                 ranks[every[ok], at[ok]] = self.table.find(ids[every[ok], at[ok]], ids[every[ok], at[ok] + 1])
         return out
 
-    def _long(self, piece: bytes) -> np.ndarray:
-        ids = self.byte_ids[np.frombuffer(piece, dtype=np.uint8)].tolist()
-        n = len(ids)
-        after, before, alive, rank = list(range(1, n + 1)), list(range(-1, n - 1)), [True] * n, self.table.pairs.get
-        heap = [(r, i, ids[i], ids[i + 1]) for i in range(n - 1) if (r := rank((ids[i], ids[i + 1]))) is not None]
-        heapq.heapify(heap)
-        while heap:
-            r, i, a, b = heapq.heappop(heap)
-            j = after[i]
-            if not alive[i] or j >= n or ids[i] != a or ids[j] != b:
-                continue
-            ids[i], alive[j], after[i] = r, False, after[j]
-            if after[i] < n:
-                before[after[i]] = i
-                if (s := rank((r, ids[after[i]]))) is not None:
-                    heapq.heappush(heap, (s, i, r, ids[after[i]]))
-            if (h := before[i]) >= 0 and (s := rank((ids[h], r))) is not None:
-                heapq.heappush(heap, (s, h, ids[h], r))
-        return np.array([t for t, a in zip(ids, alive, strict=True) if a], dtype=np.int64)
+    def _wide(self, piece: bytes) -> np.ndarray:
+        """A matrix of one row, where all places of the pair of minimum rank are merged in a round, from the left.
+
+        Merging them one by one gives the same as long as no pair that a merge makes has a lower rank; in a
+        round where one has, only the leftmost place is merged. So rounds follow the distinct ranks, not the length.
+        """
+        ids = self.byte_ids[np.frombuffer(piece, dtype=np.uint8)]
+        ranks = self.table.find(ids[:-1], ids[1:])
+        while len(ranks) and (rank := ranks.min()) != NONE:
+            at = np.flatnonzero(ranks == rank)
+            first = np.concatenate([[True], np.diff(at) > 1])
+            run = np.arange(len(at)) - np.maximum.accumulate(np.where(first, np.arange(len(at)), 0))
+            at = at[run % 2 == 0]  # places next to each other overlap
+            merged = self._merged(ids, ranks, at, rank)
+            if len(at) > 1 and merged[2] < rank:
+                merged = self._merged(ids, ranks, at[:1], rank)
+            ids, ranks, _ = merged
+        return ids
+
+    def _merged(self, ids: np.ndarray, ranks: np.ndarray, at: np.ndarray, rank: int) -> tuple[np.ndarray, np.ndarray, int]:
+        """Ids and pair ranks after the merges at ``at``, and the least rank of the pairs they made."""
+        keep = np.ones(len(ids), dtype=bool)
+        keep[at + 1] = False
+        old = np.flatnonzero(keep)
+        new = ids[old]
+        place = np.searchsorted(old, at)
+        new[place] = rank
+        out = ranks[old[:-1]] if len(old) > 1 else ranks[:0]
+        near = np.unique(np.concatenate([place - 1, place]))
+        near = near[(near >= 0) & (near < len(out))]
+        out[near] = self.table.find(new[near], new[near + 1])
+        return new, out, int(out[near].min(initial=int(NONE)))
 
     def encode_pieces(self, pieces: list[bytes]) -> list[np.ndarray]:
         """Ids of each non-empty piece, as merging alone gives them."""
@@ -148,7 +159,7 @@ class Codec:
             least = width
         for i, p in enumerate(pieces):
             if len(p) > least:
-                out[i] = self._long(p)
+                out[i] = self._wide(p)
         return out
 
     def _learn(self, new: set[str]) -> None:
