@@ -88,12 +88,10 @@ def parse(formatted: Column) -> Column:
 
 
 def digest(rendered: DataFrame) -> DataFrame:
-    """Counts and digests per conversation, all read back from ``formatted`` and its mask."""
+    """Counts and digests per conversation, all read back: turns from ``formatted``, the loss from what its mask covers there."""
+    under = lambda s: F.substr("formatted", (s["start"] + 1).cast("int"), (s["end"] - s["start"]).cast("int"))
     rows = rendered.withColumn("turns", parse(F.col("formatted")))
-    masked = F.filter(F.arrays_zip("turns", "loss_spans"), lambda x: x["loss_spans"].isNotNull())
-    whole = F.array_join(F.transform(masked, lambda x: x["turns"]["text"]), "")
-    fits = F.forall(masked, lambda x: x["loss_spans"]["end"] - x["loss_spans"]["start"] == F.length(x["turns"]["body"]))
-    rows = rows.withColumn("loss", F.when(fits, whole))
+    rows = rows.withColumn("loss", F.array_join(F.transform(F.filter("loss_spans", lambda s: s.isNotNull()), lambda s: unescape(under(s))), ""))
     record = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
     return rows.select(
         "conv_id",
