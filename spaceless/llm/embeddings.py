@@ -52,7 +52,7 @@ def _hashed(nodes: DataFrame, bits: int, tables: int) -> DataFrame:
                     codes[i] = c
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(codes, pa.list_(pa.int64()))], names=["node", "label", "vector", "copies", "codes"])
 
-    return nodes.select("node", "label", "vector", "copies").mapInArrow(run, "node long, label int, vector array<double>, copies long, codes array<long>")
+    return nodes.select("node", "label", "vector", "copies").mapInArrow(run, "node long, label string, vector array<double>, copies long, codes array<long>")
 
 
 def _compare(group: pa.Table, least: float) -> list[tuple[int, int, int]]:
@@ -90,16 +90,16 @@ def near_duplicates(vectors: DataFrame, key: str = "vec_id", vector: str = "embe
     Rows are linked when their labels are equal and not null and their cosine is at least ``least``.
     Vectors that are null, empty, zero or hold null or non-finite components, and vectors of another
     length, link with nothing (n_links 0, their own component, kept). Equal vectors are linked with each other.
-    Rows that repeat a vec_id count as vectors of their own but share a component. An empty table
-    gives an empty result; further columns are ignored.
+    Different vectors that repeat a vec_id are vectors of their own, with links and components of their own. A
+    null vec_id links with nothing. An empty table gives an empty result; further columns are ignored.
     """
-    rows = vectors.select(F.col(key).cast("long").alias("vec_id"), F.col(vector).cast("array<double>").alias("vector"), F.col(label).cast("int").alias("label"))
+    rows = vectors.select(F.col(key).cast("long").alias("vec_id"), F.col(vector).cast("array<double>").alias("vector"), F.col(label).cast("string").alias("label"))
     finite = F.forall("vector", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf"))))
     usable = F.col("label").isNotNull() & F.col("vec_id").isNotNull() & F.coalesce(finite & F.exists("vector", lambda x: x != 0), F.lit(False))
     exact = F.transform("vector", lambda x: x + F.lit(0.0))  # -0.0 and 0.0 are one value
     rows = rows.withColumn("k1", F.when(usable, F.xxhash64(exact))).withColumn("k2", F.when(usable, F.xxhash64(F.lit("second"), exact)))
-    copies = rows.where("k1 is not null").groupBy("label", "k1", "k2").agg(F.min("vec_id").alias("node"), F.count(F.lit(1)).alias("copies"), F.any_value("vector").alias("vector"))
-    copies = written(copies, "vectors")
+    copies = rows.where("k1 is not null").groupBy("label", "k1", "k2").agg(F.min("vec_id").alias("first"), F.count(F.lit(1)).alias("copies"), F.any_value("vector").alias("vector"))
+    copies = written(copies.withColumn("node", F.monotonically_increasing_id()), "vectors")
     most = copies.groupBy("label").count().agg(F.max("count")).first()[0] or 0
     bits, tables = plan(most, least)
     hashed = written(_hashed(copies, bits, tables), "hashed")
@@ -119,8 +119,9 @@ def near_duplicates(vectors: DataFrame, key: str = "vec_id", vector: str = "embe
     found = written(found, "found")
     links = found.groupBy("node").agg(F.sum("links").alias("links"))
     classes = connected_components(found.select(F.col("node").alias("a"), F.col("root").alias("b")))
-    near = copies.select("label", "k1", "k2", "node", "copies").join(links, "node", "left").join(classes, "node", "left")
-    near = near.select("label", "k1", "k2", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "node").alias("component"))
-    out = rows.drop("vector").join(near, ["label", "k1", "k2"], "left")
+    near = copies.select("label", "k1", "k2", "node", "first", "copies").join(links, "node", "left").join(classes, "node", "left")
+    near = near.select("label", "k1", "k2", "first", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "node").alias("root"))
+    least_id = near.groupBy("root").agg(F.min("first").alias("component"))
+    out = rows.drop("vector").join(near.drop("first").join(least_id, "root"), ["label", "k1", "k2"], "left")
     component = F.coalesce("component", "vec_id")
     return out.select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), F.coalesce(component == F.col("vec_id"), F.lit(True)).alias("kept"))
