@@ -27,23 +27,45 @@ CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td
 PARAGRAPH_ENDS = frozenset("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
 SECTIONS = frozenset("article aside body details div fieldset figure footer form header li main nav ol section table td th ul".split())
 
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<![^>]*>|<\?[^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^'\">])*)>", re.DOTALL)
+#: Markup ends with the page at the latest. A quote counts only where a value begins; possessive, so each letter is read once.
+_TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<![^>]*+(?:>|\Z)|<\?[^>]*+(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*+)((?:=\s*+"[^"]*+"|=\s*+'[^']*+'|[^>])*+)(?:>|\Z)""", re.DOTALL)
 _ATTRIBUTE = re.compile(r"""\b(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.IGNORECASE)
 _PART = re.compile(r"[a-z]+")
 _SPACE = re.compile(r"\s+")
-#: A tag that the end of the page cuts off.
-_CUT = re.compile(r"<[/!?a-zA-Z][^>]*\Z")
+#: Elements nested deeper count as content of the element at this depth, as in browsers; their text stays. Searches for an open tag go as far.
+DEPTH = 512
 
-Block = tuple[tuple[str, ...], str, float]
-"""Ancestor marks (tags and attribute words), text, share of the text inside links."""
+
+class Place:
+    """Where an element stands: its tag, the marks (tags and attribute words) of it and its ancestors, and whether a link is open."""
+
+    __slots__ = ("inner", "marks", "tag")
+
+    def __init__(self, tag: str, marks: frozenset[str]):
+        self.tag, self.marks = tag, marks
+        self.inner: dict[tuple[str, tuple[str, ...]], Place] = {}
+
+    def child(self, tag: str, words: tuple[str, ...]) -> Place:
+        """Equal paths are one place, and a place without new marks shares its parent's set."""
+        found = self.inner.get((tag, words))
+        if found is None:
+            new = {tag, *words} - self.marks
+            found = self.inner[tag, words] = Place(tag, self.marks | new if new else self.marks)
+        return found
+
+
+Block = tuple[Place, str, float]
+"""Place, text, share of the text inside links."""
 
 
 def leaf_blocks(page: str) -> list[Block]:
     """The non-empty leaf blocks in page order; unclosed tags end with their block's parent."""
-    stack: list[tuple[str, tuple[str, ...]]] = []
+    stack: list[tuple[str, Place]] = []
+    open_tags: dict[str, int] = {}
+    root = Place("", frozenset())
     out: list[Block] = []
     text: list[str] = []
-    linked = links = 0
+    linked = 0
     at, n = 0, len(page)
 
     def flush() -> None:
@@ -51,21 +73,32 @@ def leaf_blocks(page: str) -> list[Block]:
         if text:
             whole = _SPACE.sub(" ", entities.unescape("".join(text))).strip()
             if whole:
-                out.append((tuple(m for _, marks in stack for m in marks), whole, min(1.0, linked / len(whole))))
+                out.append((stack[-1][1] if stack else root, whole, min(1.0, linked / len(whole))))
             text.clear()
             linked = 0
 
     def pop_to(i: int) -> None:
-        nonlocal links
-        links -= sum(tag == "a" for tag, _ in stack[i:])
+        for tag, _ in stack[i:]:
+            open_tags[tag] -= 1
         del stack[i:]
 
+    def close(tags: frozenset[str] | set[str], bound: frozenset[str]) -> None:
+        """Close the nearest open element of these tags above any of ``bound``."""
+        if not any(open_tags.get(t) for t in tags):
+            return
+        for i in range(len(stack) - 1, max(-1, len(stack) - 1 - DEPTH), -1):
+            if stack[i][0] in tags:
+                pop_to(i)
+                return
+            if stack[i][0] in bound:
+                return
+
     while at < n:
         m = _TOKEN.search(page, at)
-        piece = page[at : m.start()] if m else _CUT.sub("", page[at:])
+        piece = page[at : m.start()] if m else page[at:]
         if piece:
             text.append(piece)
-            if links:
+            if open_tags.get("a"):
                 linked += len(piece.strip())
         if not m:
             break
@@ -76,12 +109,7 @@ def leaf_blocks(page: str) -> list[Block]:
         if m[1]:  # an end tag closes the nearest open tag of its name
             if tag not in INLINE:
                 flush()
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] == tag:
-                    pop_to(i)
-                    break
-                if tag in INLINE and stack[i][0] in SECTIONS:
-                    break
+            close({tag}, SECTIONS if tag in INLINE else frozenset())
             continue
         if tag in RAW:
             if not m[3].endswith("/"):
@@ -91,18 +119,15 @@ def leaf_blocks(page: str) -> list[Block]:
         if tag not in INLINE:
             flush()
             if tag in PARAGRAPH_ENDS or tag in CLOSES:
-                shut = CLOSES.get(tag, set()) | {"p"}
-                for i in range(len(stack) - 1, -1, -1):
-                    if stack[i][0] in shut:
-                        pop_to(i)
-                        break
-                    if stack[i][0] in SECTIONS:
-                        break
+                close(CLOSES.get(tag, set()) | {"p"}, SECTIONS)
         if tag in VOID or m[3].endswith("/"):
             continue
-        words = tuple(f"@{w}" for a in _ATTRIBUTE.finditer(m[3]) for w in _PART.findall((a[2] or a[3] or a[4] or "").lower())) if m[3] else ()
-        stack.append((tag, (tag, *words)))
-        links += tag == "a"
+        parent = stack[-1][1] if stack else root
+        if len(stack) < DEPTH:
+            words = tuple(f"@{w}" for a in _ATTRIBUTE.finditer(m[3]) for w in _PART.findall((a[2] or a[3] or a[4] or "").lower())) if m[3] else ()
+            parent = parent.child(tag, words)
+        stack.append((tag, parent))
+        open_tags[tag] = open_tags.get(tag, 0) + 1
     flush()
     return out
 
@@ -111,15 +136,15 @@ _BUCKETS = (4, 12, 30, 80, 200)
 
 
 def features(block: Block, before: Block | None) -> list[str]:
-    marks, text, linked = block
+    place, text, linked = block
     size = sum(len(text.split(" ", b)) > b for b in _BUCKETS)
-    out = ["bias", f"size{size}", f"linked{int(linked * 4)}", f"parent:{next((m for m in reversed(marks) if m[0] != '@'), '')}"]
-    out += {f"in:{m}" for m in marks}
+    out = ["bias", f"size{size}", f"linked{int(linked * 4)}", f"parent:{place.tag}"]
+    out += [f"in:{m}" for m in place.marks]
     if text[-1] in ".!?…:;\"”»)":
         out.append("ends")
     if "©" in text or "copyright" in text.lower():
         out.append("copyright")
-    if before is not None and before[0] == marks:
+    if before is not None and before[0] is place:
         out.append("same")
     return out
 
@@ -308,7 +333,8 @@ def extract(pages: DataFrame, model: Crf | None = None, key: str = "page_id", ur
     """page_id, url, text, n_chars of every row: the blocks labelled content, joined by line breaks.
 
     A null or empty page has the empty text. Each row stands alone, so ties, repeated rows, empty tables
-    and further columns need no rule; pages of any length are read whole.
+    and further columns need no rule; pages of any length are read whole, once. A tag that the page's end
+    cuts off is markup.
     """
     model = model or trained()
     fields = [T.StructField("page_id", pages.schema[key].dataType), T.StructField("url", T.StringType()), T.StructField("text", T.StringType()), T.StructField("n_chars", T.LongType())]
