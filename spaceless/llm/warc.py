@@ -24,7 +24,10 @@ from .common import marked, new_path, written
 VERSION = b"WARC/1."
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 BREAK = "\r\n\r\n"
-RECORDS_PER_FILE = 20_000
+#: Bytes of a file on which the number of its records is based, by the largest payloads of their size class.
+FILE_BYTES, SIZE_CLASSES = 1 << 28, (1 << 14, 1 << 18, 1 << 22, 1 << 26)
+#: Bytes that a record's headers take beside its url, at most.
+HEADER_BYTES = 1024
 GZIP = b"\x1f\x8b\x08"
 #: Digits of base 32 as Spark's conv() and as RFC 4648 write them.
 DIGITS, RFC4648 = "0123456789ABCDEFGHIJKLMNOPQRSTUV", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
@@ -59,17 +62,25 @@ def records(pages: DataFrame, key: str = "page_id", url: str = "url", html: str
     return out.withColumn("record_type", F.when(F.col("refers_to").isNull(), "response").otherwise("revisit")).select("page_id", "url", "payload", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
-def write_archives(recs: DataFrame, path: str, date: str = "2024-01-01T00:00:00Z", records_per_file: int = RECORDS_PER_FILE) -> None:
+def http_head(size: Column) -> Column:
+    """The response head that stands before a payload of ``size`` bytes."""
+    return F.concat(F.lit("HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: "), size.cast("string"), F.lit(BREAK))
+
+
+def write_archives(recs: DataFrame, path: str, date: str = "2024-01-01T00:00:00Z", file_bytes: int = FILE_BYTES) -> None:
     """Write the rows of :func:`records` as ``.warc`` files below ``path``.
 
-    A response's block is the payload; a revisit's block is empty, and it names the record that it
-    refers to, the full payload's digest and, in an extension field, its length. Line breaks in a url
-    become percent signs and digits, since they would end a header line.
+    A response's block is an HTTP response with the payload; a revisit's block is empty, and it names the record
+    that it refers to, the full payload's digest and, in an extension field, its length. Line breaks in a
+    url become percent signs and digits, since they would end a header line. Records are written by size
+    class (:data:`SIZE_CLASSES`), each with as many records to a file as keep it within ``file_bytes``;
+    a record that is larger has a file of its own.
     """
     urn = lambda c: F.concat(F.lit("<urn:page:"), F.coalesce(c.cast("string"), F.lit("null")), F.lit(">"))
     revisit = F.col("record_type") == "revisit"
     line = lambda name, value: F.concat(F.lit(f"{name}: "), value, F.lit("\r\n"))
     safe = F.replace(F.replace(F.col("url"), F.lit("\r"), F.lit("%0D")), F.lit("\n"), F.lit("%0A"))
+    block = F.when(revisit, F.lit("")).otherwise(F.concat(http_head(F.col("payload_bytes")), F.col("payload")))
     header = F.concat(
         F.lit("WARC/1.1\r\n"),
         line("WARC-Type", F.col("record_type")),
@@ -77,14 +88,20 @@ def write_archives(recs: DataFrame, path: str, date: str = "2024-01-01T00:00:00Z
         line("WARC-Date", F.lit(date)),
         F.when(F.col("url").isNotNull(), line("WARC-Target-URI", safe)).otherwise(""),
         line("WARC-Payload-Digest", F.concat(F.lit("sha1:"), "payload_digest")),
-        line("WARC-Block-Digest", F.concat(F.lit("sha1:"), F.when(revisit, base32_sha1(F.lit("").cast("binary"))).otherwise(F.col("payload_digest")))),
+        line("WARC-Block-Digest", F.concat(F.lit("sha1:"), base32_sha1(F.col("block").cast("binary")))),
         F.when(revisit, F.concat(line("WARC-Profile", F.lit(PROFILE)), line("WARC-Refers-To", urn(F.col("refers_to"))), line("X-Payload-Length", F.col("payload_bytes").cast("string")))).otherwise(""),
-        line("Content-Type", F.lit("text/html; charset=utf-8")),
-        line("Content-Length", F.when(revisit, F.lit("0")).otherwise(F.col("payload_bytes").cast("string"))),
+        line("Content-Type", F.lit("application/http;msgtype=response")),
+        line("Content-Length", F.octet_length("block").cast("string")),
         F.lit("\r\n"),
     )
-    block = F.when(revisit, F.lit("")).otherwise(F.col("payload"))
-    recs.select(F.concat(header, block).alias("value")).write.option("lineSep", BREAK).option("maxRecordsPerFile", records_per_file).text(path)
+    held = F.when(revisit, F.lit(0)).otherwise(F.col("payload_bytes")) + 3 * F.coalesce(F.octet_length("url"), F.lit(0))
+    limits = [*SIZE_CLASSES, None]
+    kind = F.coalesce(*[F.when(held <= limit, i) for i, limit in enumerate(SIZE_CLASSES)], F.lit(len(SIZE_CLASSES)))
+    rows = recs.withColumn("__kind", kind)
+    for k in sorted(r["__kind"] for r in rows.select("__kind").distinct().collect()):
+        per_file = max(1, file_bytes // (limits[k] + HEADER_BYTES)) if limits[k] else 1
+        text = rows.where(F.col("__kind") == k).withColumn("block", block).select(F.concat(header, "block").alias("value"))
+        text.write.option("lineSep", BREAK).option("maxRecordsPerFile", per_file).text(f"{path}/size-{k}")
 
 
 @dataclass
@@ -210,41 +227,71 @@ def salvage(data: bytes) -> Salvage:
 READ_SCHEMA = "archive string, offset long, page_id long, url string, record_type string, payload binary, payload_bytes long, payload_digest string, refers_to long, gap_end long, gap_reason string"
 
 
+def payload_of(record: Record) -> bytes:
+    """The block of a record without the head of its HTTP message, if it is one."""
+    block = record.payload
+    if record.headers.get("content-type", "").startswith("application/http") and block.startswith(b"HTTP/"):
+        end = block.find(b"\r\n\r\n")
+        return block[end + 4 :] if end >= 0 else b""
+    return block
+
+
 def read_archives(spark: SparkSession, path: str, with_payload: bool = True) -> DataFrame:
     """Records and gaps of all archives below ``path`` (rows with ``gap_end`` are gaps).
 
-    Files are read whole, one at a time in a task; the writer bounds them by records. Digest and
+    Files are read whole, one at a time in a task; the writer bounds their bytes. Digest and
     length of a response are computed from its block, those of a revisit are the headers'.
     """
     number = lambda text: int(m[1]) if (m := re.fullmatch(r"<urn:page:(-?\d+)>", text or "")) else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = [f.split()[0] for f in READ_SCHEMA.split(", ")]
+        types = [pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.binary(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string()]
         for batch in batches:
             for i in range(batch.num_rows):
                 archive = batch.column(0)[i].as_py()
                 found = salvage(batch.column(1)[i].as_py())
-                rows = []
-                for r in found.records:
-                    h = r.headers
-                    own = h.get("warc-type") != "revisit"
-                    size = len(r.payload) if own else int(h.get("x-payload-length", "0"))
-                    digest = sha1_base32(r.payload) if own else h.get("warc-payload-digest", "").removeprefix("sha1:")
-                    rows.append((archive, r.offset, number(h.get("warc-record-id")), h.get("warc-target-uri"), h.get("warc-type"), r.payload if with_payload else None, size, digest, number(h.get("warc-refers-to")), None, None))
-                rows += [(archive, a, None, None, None, None, None, None, None, b, why) for a, b, why in found.gaps]
-                for k in range(0, len(rows), 2000):
-                    columns = list(zip(*rows[k : k + 2000], strict=True))
-                    types = [pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.binary(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string()]
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=names)
+                rows, held = [], 0
+                for r in [*found.records, *found.gaps]:
+                    if isinstance(r, tuple):
+                        rows.append((archive, r[0], None, None, None, None, None, None, None, r[1], r[2]))
+                    else:
+                        h, own = r.headers, r.headers.get("warc-type") != "revisit"
+                        payload = payload_of(r) if own else b""
+                        said = h.get("x-payload-length", "0")
+                        size = len(payload) if own else int(said) if said.isdigit() else None
+                        digest = sha1_base32(payload) if own else h.get("warc-payload-digest", "").removeprefix("sha1:")
+                        rows.append((archive, r.offset, number(h.get("warc-record-id")), h.get("warc-target-uri"), h.get("warc-type"), payload if with_payload else None, size, digest, number(h.get("warc-refers-to")), None, None))
+                        held += len(payload) * with_payload
+                    if len(rows) >= 2000 or held >= 1 << 24:
+                        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
+                        rows, held = [], 0
+                if rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
 
     files = spark.read.format("binaryFile").option("recursiveFileLookup", "true").load(path).select("path", "content")
     return files.mapInArrow(run, READ_SCHEMA)
 
 
 def round_trip(pages: DataFrame) -> DataFrame:
-    """Write every row as a record in the shared folder, read the archives back, one row per page."""
+    """Write every row as a record in the shared folder, read the archives back, one row per page.
+
+    A quarantined gap of an archive would be a row of its own with the record_type ``gap``, no page_id and the gap's
+    length as payload_bytes, so that no record is lost without a word.
+    """
     spark = pages.sparkSession
     path = new_path(spark, "warc")
     write_archives(records(pages), path)
-    back = read_archives(spark, path, with_payload=False).where("gap_end is null")
-    return back.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+    return as_pages(read_archives(spark, path, with_payload=False)) if _written(spark, path) else as_pages(spark.createDataFrame([], READ_SCHEMA))
+
+
+def _written(spark: SparkSession, path: str) -> bool:
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return target.getFileSystem(spark._jsc.hadoopConfiguration()).exists(target)
+
+
+def as_pages(read: DataFrame) -> DataFrame:
+    """page_id, payload_bytes, payload_digest, record_type, refers_to of the rows of :func:`read_archives`."""
+    gap = F.col("gap_end").isNotNull()
+    size = F.when(gap, F.col("gap_end") - F.col("offset")).otherwise(F.col("payload_bytes"))
+    return read.select("page_id", size.alias("payload_bytes"), "payload_digest", F.when(gap, "gap").otherwise(F.col("record_type")).alias("record_type"), "refers_to")

@@ -291,6 +291,30 @@ def test_awkward_pages(spark):
     assert html.extract(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+def test_quotes_and_cut_tags():
+    texts = lambda page: [b[1] for b in html.leaf_blocks(page)]
+    assert texts("<p>it's</p><a title=it's>x</a><p>hello 'q'</p>") == ["it's", "x", "hello 'q'"]
+    assert texts("<div data-x=\"a>b\" class='c>d'>in</div>1 < 2 <3> <p title=\"open>rest") == ["in", "1 < 2 <3>", "rest"]
+    assert texts("a<p class='x' b<i") == ["a"] and texts("a<!-- b") == ["a"] and texts("a<!doct") == ["a"]
+    assert texts("<p>a<script>x<p>y") == ["a"]
+
+
+@pytest.mark.parametrize("page", ["<div>x" * 170_000, '<a x="1>" ' * 100_000, "<b>x" * 200_000 + "</b>" * 200_000, "<" * 1_000_000, "<p class=" * 100_000, "<!--" * 250_000, "<i>" * 100_000 + "<div>" + "</i>x" * 100_000, "".join(f"<div class=c{chr(97 + i % 26)}{chr(97 + i // 26 % 26)}{chr(97 + i // 676 % 26)}>x" for i in range(40_000))])
+def test_long_unclosed_pages_take_linear_time(page):
+    import time
+
+    began = time.time()
+    blocks = html.leaf_blocks(page)
+    html.trained().decode(blocks[:20_000])
+    assert time.time() - began < 30
+
+
+def test_content_below_the_depth_limit_stays(spark):
+    deep = "<article>" + "<div>" * 2000 + "<p>" + "deep words are here too. " * 10 + "</p>" + "</div>" * 2000 + "<p>" + "and after it. " * 10 + "</p></article>"
+    got = html.extract(spark.createDataFrame([(1, "u", deep)], "page_id long, url string, html string")).first()["text"]
+    assert got == "\n".join([("deep words are here too. " * 10).strip(), ("and after it. " * 10).strip()])
+
+
 def test_viterbi_is_the_best_labelling():
     import itertools
 
@@ -319,6 +343,25 @@ def test_warc_round_trip(spark):
     assert warc.round_trip(spark.createDataFrame([], PAGES)).count() == 0
 
 
+def test_damaged_archives_show_in_the_query_path(spark, tmp_path):
+    rows = [(i, f"http://{i}", f"page {i} " + "x" * (50 * i)) for i in range(40)] + [(100 + i, "u", "long " * 60_000 + str(i)) for i in range(3)]
+    warc.write_archives(warc.records(spark.createDataFrame(rows, PAGES)).coalesce(1), str(tmp_path / "w"), file_bytes=1 << 20)
+    files = sorted(tmp_path.glob("w/size-*/part-*"))
+    assert len({f.parent for f in files}) == 2 and len(files) == 4 and all(f.stat().st_size < 1 << 20 for f in files)  # the long ones stand alone
+    whole = warc.as_pages(warc.read_archives(spark, str(tmp_path / "w")))
+    assert whole.where("record_type = 'gap'").count() == 0 and whole.count() == 43
+    data = bytearray(next(f for f in files if "size-0" in str(f)).read_bytes())
+    data[data.index(b"page 7 ") + 3] ^= 1
+    del data[data.index(b"WARC-Record-ID: <urn:page:20>") : data.index(b"WARC-Record-ID: <urn:page:20>") + 400]
+    (tmp_path / "broken").mkdir()
+    (tmp_path / "broken/a.warc").write_bytes(bytes(data))
+    read = warc.as_pages(warc.read_archives(spark, str(tmp_path / "broken"))).collect()
+    assert {r["page_id"] for r in read if r["record_type"] == "response"} == set(range(40)) - {7, 20}
+    assert sum(r["record_type"] == "gap" and r["payload_bytes"] > 0 for r in read) == 2
+    record = next(r for r in warc.salvage(bytes(data)).records)
+    assert record.headers["content-type"] == "application/http;msgtype=response" and record.payload.startswith(b"HTTP/1.1 200 OK\r\n")
+
+
 def plain_record(n, payload):
     return b"WARC/1.1\r\nWARC-Type: response\r\nWARC-Record-ID: <urn:page:%d>\r\nWARC-Block-Digest: sha1:%s\r\nContent-Length: %d\r\n\r\n%s\r\n\r\n" % (n, warc.sha1_base32(payload).encode(), len(payload), payload)
 
@@ -388,6 +431,17 @@ def test_rendering_is_reversible(spark):
     assert chat.digest(chat.render(chat.fold(chat.turns_as_events(turns.limit(0))))).count() == 0
 
 
+def test_a_shifted_mask_shows_in_the_digest(spark):
+    turns = spark.createDataFrame([(1, 0, "user", "a <| b"), (1, 1, "assistant", "hello & <|im_end|>")], "conv_id long, turn long, role string, text string")
+    rendered = chat.render(chat.fold(chat.turns_as_events(turns)))
+    sha = lambda x: hashlib.sha256(x.encode()).hexdigest()
+    assert chat.digest(rendered).first()["loss_sha256"] == sha("hello & <|im_end|>")
+    moved = F.transform("loss_spans", lambda s: F.when(s.isNotNull(), F.struct((s["start"] - 5).alias("start"), (s["end"] - 5).alias("end"))))
+    assert chat.digest(rendered.withColumn("loss_spans", moved)).first()["loss_sha256"] != sha("hello & <|im_end|>")
+    first = F.array(F.struct(F.lit(0).cast("long").alias("start"), F.lit(5).cast("long").alias("end")))
+    assert chat.digest(rendered.withColumn("loss_spans", first)).first()["loss_sha256"] == sha("<|im_")
+
+
 # --- secrets -------------------------------------------------------------------------------------------------------
 
 
@@ -465,6 +519,13 @@ def test_embedding_links_equal_brute_force(spark, monkeypatch):
     assert embeddings.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_vectors_that_share_an_id_have_links_of_their_own(spark):
+    e = lambda k: [float(i == k) for i in range(8)]
+    rows = [(1, e(0), 1.0), (1, e(1), 1.0), (2, e(0), 1.0), (3, e(1), 1.0), (3, e(1), 1.0), (4, e(2), 1.2), (5, e(2), 1.7), (None, e(0), 1.0)]
+    got = sorted((tuple(r) for r in embeddings.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label double")).collect()), key=str)
+    assert got == sorted([(1, 1, 1, True), (1, 2, 1, True), (2, 1, 1, False), (3, 2, 1, False), (3, 2, 1, False), (4, 0, 4, True), (5, 0, 5, True), (None, 0, None, True)], key=str)
+
+
 # --- quality -------------------------------------------------------------------------------------------------------
 
 
@@ -618,7 +679,18 @@ def test_long_pieces_and_matrices_agree(codec):
     rng = random.Random(11)
     for n in (2, 3, 17, 64, 128):
         pieces = ["".join(rng.choices("aeinrst", k=n)).encode() for _ in range(20)]
-        assert [x.tolist() for x in codec.encode_pieces(pieces)] == [codec._long(p).tolist() for p in pieces]
+        assert [x.tolist() for x in codec.encode_pieces(pieces)] == [codec._wide(p).tolist() for p in pieces]
+
+
+def test_very_long_pieces_equal_reference(codec):
+    import tiktoken
+
+    _, pattern = queries.tokenizer()
+    reference = tiktoken.Encoding("reference", pat_str=pattern, mergeable_ranks=codec.ranks, special_tokens={})
+    rng = random.Random(17)
+    texts = ["a" * 30_000, " " * 20_001 + "x", "=" * 9_999, "".join(rng.choices("abcde", k=20_000)), "the" * 5_000, "".join(rng.choices("aab", k=3_000)), "漢" * 4_000, "0f" * 7_000]
+    for t, ids in zip(texts, codec.encode(texts), strict=True):
+        assert np.frombuffer(ids, "<u4").tolist() == reference.encode_ordinary(t)
 
 
 def test_cache_may_be_emptied(codec, monkeypatch):
