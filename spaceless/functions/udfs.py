@@ -16,20 +16,17 @@ def register(spark: SparkSession, fitted: model.Model) -> None:
         raise ValueError("the lexicon is too large to freeze")
     held = spark.sparkContext.broadcast(ice)
 
-    def cut(text: str | None) -> list[str] | None:
-        if text is None:
-            return None
-        starts = decode.best_cut(held.value.edges(text), len(text))[0][1] if text else []
-        return [text[a:b] for a, b in zip(starts, [*starts[1:], len(text)], strict=True)] if text else []
+    def cuts(texts: list[str]) -> dict[str, list[str]]:
+        return {t: [t[a:b] for a, b in zip(starts, [*starts[1:], len(t)], strict=True)] for t, (_, starts) in zip(texts, held.value.cut(texts), strict=True)}
 
     @F.pandas_udf("array<string>")
     def segment(texts: pd.Series) -> pd.Series:
-        return texts.map(cut)
+        return texts.map(cuts(texts.dropna().unique().tolist()) | {None: None})
 
     class SegmentRows:
         def eval(self, text: str):
             b = 0
-            for k, w in enumerate(cut(text) or []):
+            for k, w in enumerate(cuts([text])[text] if text else []):
                 yield k, b, b + len(w), w
                 b += len(w)
 

@@ -7,7 +7,11 @@ from pyspark.sql import functions as F
 
 from spaceless.functions import scripts
 
-CAP, TEST_SENTENCES, FUNCTION_WORDS = 400, 100, 30
+TEST_SENTENCES, FUNCTION_WORDS = 100, 30
+#: Tokens of a sentence; a longer one is wrapped at token borders into pieces that are sentences of their own.
+WRAP = 100
+#: Distance between the numbers of a sentence's pieces.
+PIECE = 1 << 32
 THRESHOLDS = (1, 2, 5, 10, 50, 100, 200)
 
 
@@ -32,15 +36,26 @@ def function_words(tokens: DataFrame, count: int = FUNCTION_WORDS) -> DataFrame:
     return top.agg(F.collect_list("w").alias("function_words"))
 
 
-def corpus(docs: DataFrame, lang: str = "en", projected: bool = True, cap: int | None = CAP) -> DataFrame:
-    """doc_id, sent_id, split, words (gold), text (no spaces); sentences of more than ``cap`` letters are left out."""
+def wrapped(rows: DataFrame, wrap: int | None = WRAP) -> DataFrame:
+    """Rows with arrays of at most ``wrap`` tokens: the first piece keeps the sentence's number, the k-th is PIECE * k further on. No token is lost."""
+    rows = rows.withColumn("sent_id", F.col("sent_id").cast("long"))
+    if not wrap:
+        return rows
+    pieces = F.transform(F.sequence(F.lit(0), F.floor((F.size("tokens") - 1) / wrap).cast("int")), lambda i: F.slice("tokens", i * wrap + 1, wrap))
+    others = [c for c in rows.columns if c not in ("sent_id", "tokens")]
+    return rows.select(*others, "sent_id", F.posexplode(pieces).alias("piece", "tokens")).withColumn("sent_id", F.col("sent_id") + F.col("piece") * F.lit(PIECE)).drop("piece")
+
+
+def corpus(docs: DataFrame, lang: str = "en", projected: bool = True, wrap: int | None = WRAP) -> DataFrame:
+    """doc_id, sent_id, split, words (gold), text (no spaces) of all sentences; long ones are :func:`wrapped`."""
     rows = token_sentences(docs, lang)
+    functions = function_words(rows) if projected else None
+    rows = wrapped(rows.drop("raw", "lang"), wrap)
     words = F.col("tokens")
     if projected:
-        rows = rows.crossJoin(F.broadcast(function_words(rows)))
+        rows = rows.crossJoin(F.broadcast(functions))
         words = F.transform("tokens", lambda w: scripts.project(w, F.col("function_words")))
-    rows = rows.select("doc_id", "sent_id", "split", words.alias("words")).withColumn("text", F.concat_ws("", "words"))
-    return rows.where(F.length("text") <= cap) if cap else rows
+    return rows.select("doc_id", "sent_id", "split", words.alias("words")).withColumn("text", F.concat_ws("", "words"))
 
 
 def test_sentences(sents: DataFrame, count: int = TEST_SENTENCES) -> DataFrame:

@@ -7,6 +7,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -87,19 +88,98 @@ def _words(text: str, starts: list[int]) -> list[str]:
     return [text[a:b] for a, b in zip(starts, [*starts[1:], len(text)], strict=True)]
 
 
+#: Listed words up to so many letters are looked up at every position; longer ones only where their first so many letters stand.
+DENSE = 16
+#: Cells (position, length, text) of a block, the multiplier of the rolling hash, bits of the filter before a lookup, and a cost beyond all.
+CELLS, TURN, FILTER_BITS, BEYOND = 1 << 22, 0x9E3779B97F4A7C15, 22, 1 << 60
+
+
+def _codes(text: str) -> np.ndarray:
+    return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), dtype="<u4")
+
+
+def _mix(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+    return x ^ (x >> np.uint64(29))
+
+
+def _rolling(codes: np.ndarray) -> np.ndarray:
+    """Hashes of all prefixes along the first axis, the empty one first."""
+    values = _mix(codes.astype(np.uint64) + np.uint64(1))
+    out = np.zeros((len(codes) + 1, *codes.shape[1:]), dtype=np.uint64)
+    for i in range(len(codes)):
+        out[i + 1] = out[i] * np.uint64(TURN) + values[i]
+    return out
+
+
+def _power(k: int) -> np.uint64:
+    return np.uint64(pow(TURN, k, 1 << 64))
+
+
+class _Table:
+    """64-bit hashes of words, sorted, with a filter that most other hashes fail."""
+
+    def __init__(self, hashes: np.ndarray, values: np.ndarray):
+        order = np.argsort(hashes, kind="stable")
+        self.hashes, self.values = hashes[order], values[order]
+        self.filter = np.zeros(1 << FILTER_BITS, dtype=bool)
+        self.filter[self.hashes >> np.uint64(64 - FILTER_BITS)] = True
+
+    def find(self, asked: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Where (flat) an asked hash is listed, and its value."""
+        flat = asked.ravel()
+        maybe = np.flatnonzero(self.filter[flat >> np.uint64(64 - FILTER_BITS)])
+        if not len(maybe) or not len(self.hashes):
+            return maybe[:0], self.values[:0]
+        at = np.minimum(np.searchsorted(self.hashes, flat[maybe]), len(self.hashes) - 1)
+        hit = self.hashes[at] == flat[maybe]
+        return maybe[hit], self.values[at[hit]]
+
+
 class _Frozen:
-    def __init__(self, words: dict[str, int], letters: dict[str, int], lengths: list[int], unlisted: int, unseen: int):
-        self.words, self.letters, self.lengths, self.unlisted, self.unseen = words, letters, lengths, unlisted, unseen
-        self.known = sorted({len(w) for w in words} | set(range(1, len(lengths) + 1)))
+    """A model as arrays: words by 64-bit rolling hashes, letters by code point.
+
+    Texts of similar length are cut together: a block is a matrix with a column for each text, and one
+    step over its end positions serves all of them.
+    """
+
+    def __init__(self, words: list[str], costs: list[int], letters: dict[str, int], lengths: list[int], unlisted: int, unseen: int):
+        self.word_list, self.word_costs = words, np.array(costs, dtype=np.int64)
+        self.letters, self.lengths, self.unlisted, self.unseen = letters, lengths, unlisted, unseen
+        self._words: dict[str, int] | None = None
+        size = np.array([len(w) for w in words], dtype=np.int64)
+        hashes, prefixes = np.zeros(len(words), dtype=np.uint64), np.zeros(len(words), dtype=np.uint64)
+        for k in np.unique(size).tolist():
+            at = np.flatnonzero(size == k)
+            rolled = _rolling(_codes("".join(words[i] for i in at.tolist())).reshape(len(at), k).T)
+            hashes[at], prefixes[at] = rolled[k], rolled[min(k, DENSE)]
+        self.table = _Table(hashes, self.word_costs)
+        self.dense = sorted({*range(1, len(lengths) + 1), *np.unique(size[size <= DENSE]).tolist()}, reverse=True)
+        long = size > DENSE
+        pairs = sorted(set(zip(prefixes[long].tolist(), size[long].tolist(), strict=True)))
+        found, first, count = np.unique(np.array([p for p, _ in pairs], dtype=np.uint64), return_index=True, return_counts=True)
+        self.long_sizes = np.array([k for _, k in pairs], dtype=np.int64)
+        self.prefixes = _Table(found, np.arange(len(found)))
+        self.long_first, self.long_count = first, count
+        codes = np.array(sorted(map(ord, letters)), dtype=np.uint32)
+        self.letter_codes, self.letter_costs = codes, np.array([letters[chr(c)] for c in codes.tolist()], dtype=np.int64)
+
+    @property
+    def words(self) -> dict[str, int]:
+        if self._words is None:
+            self._words = dict(zip(self.word_list, self.word_costs.tolist(), strict=True))
+        return self._words
 
     def edges(self, text: str) -> list[list[tuple[int, int]]]:
+        """The lattice of one text by plain lookups: ``edges[e]``: (cost, b) of the words that end at e."""
         m, get, letters, unseen, longest = len(text), self.words.get, self.letters, self.unseen, len(self.lengths)
+        known = sorted({*self.dense, *self.long_sizes.tolist()})
         sums = [0]
         for ch in text:
             sums.append(sums[-1] + letters.get(ch, unseen))
         out: list[list[tuple[int, int]]] = [[] for _ in range(m + 1)]
         for b in range(m):
-            for k in self.known:
+            for k in known:
                 e = b + k
                 if e > m:
                     break
@@ -111,13 +191,86 @@ class _Frozen:
                 out[e].append((cost, b))
         return out
 
+    def cut(self, texts: list[str]) -> list[tuple[int, list[int]]]:
+        """(cost, starts) of the best cut of each text, as :func:`best_cut` gives them."""
+        out: list[tuple[int, list[int]]] = [(0, [])] * len(texts)
+        order = sorted((i for i, t in enumerate(texts) if t), key=lambda i: len(texts[i]))
+        while order:
+            longest = len(texts[order[-1]])
+            take = max(1, CELLS // ((longest + 1) * max(1, len(self.dense))))
+            block = [i for i in order[-take:] if 2 * len(texts[i]) > longest]
+            del order[len(order) - len(block) :]
+            for i, found in zip(block, self._block([texts[i] for i in block]), strict=True):
+                out[i] = found
+        return out
+
+    def _block(self, texts: list[str]) -> list[tuple[int, list[int]]]:
+        sizes = np.array([len(t) for t in texts])
+        m, n = int(sizes.max()), len(texts)
+        codes = np.zeros((m, n), dtype=np.uint32)
+        for i, t in enumerate(texts):
+            codes[: len(t), i] = _codes(t)
+        price = np.full(codes.shape, self.unseen, dtype=np.int64)
+        if len(self.letter_codes):
+            at = np.minimum(np.searchsorted(self.letter_codes, codes), len(self.letter_codes) - 1)
+            price = np.where(self.letter_codes[at] == codes, self.letter_costs[at], price)
+        sums = np.concatenate([np.zeros((1, n), dtype=np.int64), np.cumsum(price, axis=0)])
+        rolled = _rolling(codes)
+        ks = [k for k in self.dense if k <= m]
+        costs = np.full((m + 1, len(ks), n), BEYOND, dtype=np.int64)
+        for j, k in enumerate(ks):
+            if k <= len(self.lengths):
+                costs[k:, j] = sums[k:] - sums[:-k] + (self.unlisted + self.lengths[k - 1])
+            where, cost = self.table.find(rolled[k:] - rolled[:-k] * _power(k))
+            e, i = np.divmod(where, n)
+            costs[e + k, j, i] = cost
+        far = self._long(rolled, sizes)
+        best, back = np.full((m + 1, n), BEYOND, dtype=np.int64), np.zeros((m + 1, n), dtype=np.int64)
+        best[0] = 0
+        steps, every = np.array(ks), np.arange(n)
+        for e in range(1, m + 1):
+            ok = np.searchsorted(-steps, -e)  # lengths stand from the longest down
+            total = best[e - steps[ok:]] + costs[e, ok:]
+            pick = total.argmin(axis=0)  # the first minimum has the longest last word
+            best[e], back[e] = total[pick, every], e - steps[ok:][pick]
+            for i, b, c in far.get(e, ()):
+                if (best[b, i] + c, b) < (best[e, i], back[e, i]):
+                    best[e, i], back[e, i] = best[b, i] + c, b
+        out = []
+        for i, e in enumerate(sizes.tolist()):
+            cost, column, starts = int(best[e, i]), back[:, i], []
+            while e > 0:
+                e = int(column[e])
+                starts.append(e)
+            out.append((cost, starts[::-1]))
+        return out
+
+    def _long(self, rolled: np.ndarray, sizes: np.ndarray) -> dict[int, list[tuple[int, int, int]]]:
+        """Words of more than DENSE letters by end: (text, start, cost)."""
+        n, out = rolled.shape[1], {}
+        if len(rolled) <= DENSE or not len(self.long_sizes):
+            return out
+        where, which = self.prefixes.find(rolled[DENSE:] - rolled[:-DENSE] * _power(DENSE))
+        b, i = np.divmod(where, n)
+        for x in range(int(self.long_count.max())):
+            some = np.flatnonzero(self.long_count[which] > x)
+            k = self.long_sizes[self.long_first[which[some]] + x]
+            fits = b[some] + k <= sizes[i[some]]
+            some, k = some[fits], k[fits]
+            powers = {s: _power(s) for s in set(k.tolist())}
+            turn = np.array([powers[s] for s in k.tolist()], dtype=np.uint64)
+            hit, cost = self.table.find(rolled[b[some] + k, i[some]] - rolled[b[some], i[some]] * turn)
+            for h, c in zip(hit.tolist(), cost.tolist(), strict=True):
+                out.setdefault(int(b[some[h]] + k[h]), []).append((int(i[some[h]]), int(b[some[h]]), c))
+        return out
+
 
 def frozen(model: Model) -> _Frozen | None:
     """The model as plain tables, or None where its lexicon is too large for every worker to hold."""
-    rows = model.words.limit(FROZEN_WORDS + 1).collect()
-    if len(rows) > FROZEN_WORDS:
+    rows = model.words.select("w", "cost").limit(FROZEN_WORDS + 1).toArrow()
+    if rows.num_rows > FROZEN_WORDS:
         return None
-    return _Frozen({r["w"]: r["cost"] for r in rows}, {r["ch"]: r["cost"] for r in model.letters.collect()}, model.lengths, model.unlisted, model.unseen)
+    return _Frozen(rows.column("w").to_pylist(), rows.column("cost").to_pylist(), {r["ch"]: r["cost"] for r in model.letters.collect()}, model.lengths, model.unlisted, model.unseen)
 
 
 def segment(texts: DataFrame, model: Model, engine: str = "arrow", k: int = 1) -> DataFrame:
@@ -136,13 +289,21 @@ def segment(texts: DataFrame, model: Model, engine: str = "arrow", k: int = 1) -
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield _batch([(t, held.value.edges(t)) for t in batch.column(0).to_pylist()], k)
+            for start in range(0, batch.num_rows, 2000):
+                texts = batch.column(0).slice(start, 2000).to_pylist()
+                if k == 1:
+                    yield _as_batch([(t, 1, cost, _words(t, starts)) for t, (cost, starts) in zip(texts, held.value.cut(texts), strict=True)])
+                else:
+                    yield _batch([(t, held.value.edges(t)) for t in texts], k)
 
     return rows.mapInArrow(run, "text string, rank int, cost long, words array<string>")
 
 
 def _batch(rows: list[tuple[str, list[list[tuple[int, int]]]]], k: int) -> pa.RecordBatch:
-    out = [(t, r + 1, cost, _words(t, starts)) for t, edges in rows for r, (cost, starts) in enumerate(best_cut(edges, len(t), k))]
+    return _as_batch([(t, r + 1, cost, _words(t, starts)) for t, edges in rows for r, (cost, starts) in enumerate(best_cut(edges, len(t), k))])
+
+
+def _as_batch(out: list[tuple[str, int, int, list[str]]]) -> pa.RecordBatch:
     types = [pa.string(), pa.int32(), pa.int64(), pa.list_(pa.string())]
     return pa.RecordBatch.from_arrays([pa.array([x[i] for x in out], t) for i, t in enumerate(types)], names=["text", "rank", "cost", "words"])
 

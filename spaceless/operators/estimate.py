@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from spaceless.functions import scripts
 from spaceless.operators.corpus import collapse, word_counts
+from spaceless.session import spread, written
 
 
 def dictionary_matches(texts: DataFrame, lexicon: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
@@ -138,4 +139,8 @@ def augment(base: DataFrame, found: DataFrame, merge: str = "sum") -> DataFrame:
 
 
 def texts_of(sents: DataFrame, split: str = "train1") -> DataFrame:
-    return collapse(sents.where(F.col("split") == split))
+    """Distinct texts of a split with multiplicities; written once for each corpus, since probes, harvest, letters and decoders all read them."""
+    known = sents.__dict__.setdefault("_spaceless_texts", {})
+    if split not in known:
+        known[split] = written(collapse(sents.where(F.col("split") == split)), "texts")
+    return spread(known[split])

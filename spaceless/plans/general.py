@@ -190,7 +190,7 @@ def op_sample(spark, d):
 # --- streams -------------------------------------------------------------------------------------------------------
 
 N_DOCS = "(SELECT count(*) FROM documents)"
-TEXTS = f"texts AS (SELECT event_id, ts, user_id, text FROM (SELECT *, event_id % {N_DOCS} AS k FROM events) e JOIN (SELECT doc_id, regexp_extract_all(text, '[^\\n.!?]+[.!?]*')[1] AS text FROM documents) d ON d.doc_id = e.k)"
+TEXTS = f"texts AS (SELECT event_id, ts, user_id, d.text FROM (SELECT *, event_id % {N_DOCS} AS k FROM events) e JOIN documents d ON d.doc_id = e.k)"
 TOKENS = "words AS (SELECT ts, user_id, unnest(regexp_extract_all(text, '[\\p{L}\\p{N}]+|[^\\s\\p{L}\\p{N}]')) AS w FROM texts)"
 
 
@@ -235,7 +235,7 @@ def stream_segmented(spark, d):
     from spaceless.plans import register
 
     _, _, fitted = register.parts(spark, d)
-    return stream.run_available(stream.segmented(texts(spark, d), fitted), name="segmented").select("event_id", "words")
+    return stream.run_available(stream.segmented(texts(spark, d), fitted), name="segmented").select("event_id", "sent_id", "words")
 
 
 @query("stream_incremental_counts", f"WITH {TEXTS}, {TOKENS} SELECT w, CAST(count(*) AS BIGINT) AS n FROM words GROUP BY w")

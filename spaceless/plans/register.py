@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from spaceless.functions import scripts
 from spaceless.operators import corpus, decode, estimate, evaluate, extensions, model, reestimate
 from spaceless.plans import experiments, sql
+from spaceless.session import spread, written
 from spaceless.sources.tables import load_table, page_text
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -37,7 +38,9 @@ def flat(df: DataFrame) -> DataFrame:
 
 
 def sents(spark: SparkSession, sf_dir: str, lang: str = "en", projected: bool = True) -> DataFrame:
-    return corpus.corpus(load_table(spark, sf_dir, "documents"), lang, projected)
+    """The corpus, cut into tokens once and written by split, since most queries read it several times."""
+    docs = load_table(spark, sf_dir, "documents").select("doc_id", "text", "lang").where(F.col("lang") == lang)
+    return written(corpus.corpus(spread(docs), lang, projected), "corpus", "split")
 
 
 def listed(s: DataFrame, least: int = LIST) -> DataFrame:
@@ -601,8 +604,8 @@ def _domain_sql(table: str, text: str) -> str:
         WHEN substr(w, 1, 1) <> lower(substr(w, 1, 1)) THEN translate(lower(w), '{scripts.LETTERS}', '{scripts.SCRIPT["katakana"]}') ELSE translate(lower(w), '{scripts.LETTERS}', '{scripts.SCRIPT["kanji"]}') END"""
     other = f"""
 d_raw AS MATERIALIZED (SELECT row_number() OVER () AS doc_id, raw FROM (SELECT unnest(regexp_extract_all({text}, '{scripts.SENTENCE}')) AS raw FROM {table})),
-d_tok AS (SELECT doc_id, {word} AS w, k FROM (SELECT doc_id, unnest(ws) AS w, unnest(range(len(ws))) AS k FROM (SELECT doc_id, regexp_extract_all(raw, '{scripts.TOKEN}') AS ws FROM d_raw))),
-d_test AS MATERIALIZED (SELECT * FROM (SELECT doc_id, 0 AS sent_id, list(w ORDER BY k) AS words, string_agg(w, '' ORDER BY k) AS text FROM d_tok GROUP BY doc_id) WHERE length(text) <= {corpus.CAP})"""
+d_tok AS (SELECT doc_id, {word} AS w, k // {corpus.WRAP} AS sent_id, k % {corpus.WRAP} AS k FROM (SELECT doc_id, unnest(ws) AS w, unnest(range(len(ws))) AS k FROM (SELECT doc_id, regexp_extract_all(raw, '{scripts.TOKEN}') AS ws FROM d_raw))),
+d_test AS MATERIALIZED (SELECT doc_id, sent_id, list(w ORDER BY k) AS words, string_agg(w, '' ORDER BY k) AS text FROM d_tok GROUP BY doc_id, sent_id)"""
     spans, acc = sql.GOLD_SPANS.replace("FROM test)", "FROM d_test)"), sql.ACCURACY.replace("FROM test t", "FROM d_test t")
     return full(*FITTED, other, sql.viterbi("d_test"), spans, acc, select=f"SELECT {sql.RATES} FROM acc")
 
@@ -618,8 +621,9 @@ def _domain(name: str, table: str, text: Callable[[], object], column: str = "te
         s = corpus.corpus(docs)
         words = corpus.function_words(corpus.token_sentences(docs))
         rows = load_table(spark, d, table).select(text().alias("text")).select(F.explode(scripts.sentences(F.col("text"))).alias("raw"))
-        rows = rows.withColumn("tokens", scripts.gold_tokens(F.col("raw"))).where(F.size("tokens") > 0).crossJoin(F.broadcast(words))
-        rows = rows.select(F.transform("tokens", lambda w: scripts.project(w, F.col("function_words"))).alias("words")).withColumn("text", F.concat_ws("", "words")).where(F.length("text") <= corpus.CAP)
+        rows = rows.select(F.lit(0).alias("sent_id"), scripts.gold_tokens(F.col("raw")).alias("tokens")).where(F.size("tokens") > 0)
+        rows = corpus.wrapped(rows).crossJoin(F.broadcast(words))
+        rows = rows.select(F.transform("tokens", lambda w: scripts.project(w, F.col("function_words"))).alias("words")).withColumn("text", F.concat_ws("", "words"))
         fit = model.build(fitted(s), model.char_counts(estimate.texts_of(s)))
         cuts = decode.segment(rows, fit).select("text", F.col("words").alias("output"))
         return evaluate.accuracy(evaluate.match_counts(rows.join(cuts, "text")))

@@ -7,7 +7,7 @@ matches, recursive queries for the greedy and the best cut.
 from __future__ import annotations
 
 from spaceless.functions.scripts import LETTERS, SCRIPT, SENTENCE, TOKEN
-from spaceless.operators.corpus import CAP, FUNCTION_WORDS, TEST_SENTENCES, THRESHOLDS
+from spaceless.operators.corpus import FUNCTION_WORDS, PIECE, TEST_SENTENCES, THRESHOLDS, WRAP
 
 HIRAGANA, KATAKANA, KANJI = (rf"\x{{{a}}}-\x{{{b}}}" for a, b in (("3041", "309F"), ("30A0", "30FF"), ("4E00", "9FFF")))
 RUNS = rf"[{KANJI}\x{{3005}}]+|[{HIRAGANA}]+|[{KATAKANA}\x{{FF66}}-\x{{FF9F}}]+|[A-Za-z]+|[0-9]+|(?s:.)"
@@ -21,14 +21,13 @@ def base(lang: str = "en", projected: bool = True) -> str:
     return f"""
 raw_sentences AS (SELECT doc_id, unnest(l) AS raw, unnest(range(len(l))) AS sent_id FROM (
     SELECT doc_id, regexp_extract_all(text, '{SENTENCE}') AS l FROM documents WHERE text IS NOT NULL AND lang = '{lang}')),
-toks AS MATERIALIZED (SELECT doc_id, sent_id, unnest(ws) AS w, unnest(range(len(ws))) AS k,
+toks AS MATERIALIZED (SELECT doc_id, CAST(sent_id + k // {WRAP} * {PIECE} AS BIGINT) AS sent_id, w, k % {WRAP} AS k, split FROM (SELECT doc_id, sent_id, unnest(ws) AS w, unnest(range(len(ws))) AS k,
     CASE WHEN doc_id % 20 < 9 THEN 'train0' WHEN doc_id % 20 < 18 THEN 'train1' ELSE 'pool' END AS split FROM (
-    SELECT doc_id, sent_id, regexp_extract_all(raw, '{TOKEN}') AS ws FROM raw_sentences)),
+    SELECT doc_id, sent_id, regexp_extract_all(raw, '{TOKEN}') AS ws FROM raw_sentences))),
 func AS MATERIALIZED (SELECT lower(w) AS w FROM toks WHERE split = 'train0' AND regexp_matches(w, '^\\p{{L}}+$')
     GROUP BY lower(w) ORDER BY count(*) DESC, lower(w) LIMIT {FUNCTION_WORDS}),
-whole AS MATERIALIZED (SELECT doc_id, sent_id, split, list(w ORDER BY k) AS words, string_agg(w, '' ORDER BY k) AS text FROM (
+corpus AS MATERIALIZED (SELECT doc_id, sent_id, split, list(w ORDER BY k) AS words, string_agg(w, '' ORDER BY k) AS text FROM (
     SELECT doc_id, sent_id, split, k, {word if projected else "t.w"} AS w FROM toks t) GROUP BY ALL),
-corpus AS MATERIALIZED (SELECT * FROM whole WHERE length(text) <= {CAP}),
 gold AS (SELECT doc_id, sent_id, split, unnest(words) AS w, unnest(range(len(words))) AS k FROM corpus),
 test AS MATERIALIZED (SELECT * FROM corpus WHERE split = 'pool' ORDER BY md5(doc_id || '-' || sent_id), doc_id, sent_id LIMIT {TEST_SENTENCES}),
 base_list AS MATERIALIZED (SELECT w, count(*) AS n0 FROM gold WHERE split = 'train0' GROUP BY w),
@@ -98,16 +97,17 @@ v_texts AS MATERIALIZED (SELECT DISTINCT text FROM {texts}),
 v_sums AS MATERIALIZED (SELECT text, pos, sum(c) OVER (PARTITION BY text ORDER BY pos) AS s FROM (
     SELECT text, pos, coalesce(l.cost, (SELECT cost FROM unseen)) AS c FROM (SELECT text, unnest(range(1, length(text) + 1)) AS pos FROM v_texts) x
     LEFT JOIN letter_costs l ON l.ch = substr(x.text, CAST(x.pos AS BIGINT), 1)) UNION ALL SELECT text, 0, 0 FROM v_texts),
+v_far AS MATERIALIZED (SELECT greatest((SELECT max(k) FROM {name}_lengths), (SELECT coalesce(max(length(w)), 1) FROM {name}_words)) AS far),
 v_spans AS MATERIALIZED (SELECT text, b, e, substr(text, CAST(b + 1 AS BIGINT), CAST(e - b AS BIGINT)) AS w FROM (
-    SELECT text, b, unnest(range(b + 1, length(text) + 1)) AS e FROM (SELECT text, unnest(range(length(text))) AS b FROM v_texts))),
+    SELECT text, b, unnest(range(b + 1, least(length(text), b + (SELECT far FROM v_far)) + 1)) AS e FROM (SELECT text, unnest(range(length(text))) AS b FROM v_texts))),
 v_listed AS MATERIALIZED (SELECT config, text, b, e, cost AS c FROM v_spans JOIN {name}_words USING (w)),
 v_other AS (SELECT k.config, s.text, s.b, s.e, k.unlisted + k.cost + hi.s - lo.s AS c FROM v_spans s JOIN {name}_lengths k ON k.k = s.e - s.b
     JOIN v_sums hi ON hi.text = s.text AND hi.pos = s.e JOIN v_sums lo ON lo.text = s.text AND lo.pos = s.b
     ANTI JOIN v_listed l ON l.config = k.config AND l.text = s.text AND l.b = s.b AND l.e = s.e),
 v_edges AS MATERIALIZED (SELECT config, text, e, list({{'b': b, 'c': CAST(c AS HUGEINT)}}) AS xs FROM (SELECT * FROM v_listed UNION ALL SELECT * FROM v_other) GROUP BY config, text, e),
 v_walk AS (SELECT config, text, CAST(0 AS BIGINT) AS e, [CAST(0 AS HUGEINT)] AS best, [CAST(0 AS HUGEINT)] AS backs FROM v_texts, (SELECT config FROM {name}_facts)
-    UNION ALL SELECT config, text, e, list_append(best, key // 1000), list_append(backs, key % 1000) FROM (
-    SELECT w.config, w.text, w.e + 1 AS e, w.best, w.backs, list_min(list_transform(x.xs, lambda s: (w.best[s.b + 1] + s.c) * 1000 + s.b)) AS key
+    UNION ALL SELECT config, text, e, list_append(best, key // 1000000), list_append(backs, key % 1000000) FROM (
+    SELECT w.config, w.text, w.e + 1 AS e, w.best, w.backs, list_min(list_transform(x.xs, lambda s: (w.best[s.b + 1] + s.c) * 1000000 + s.b)) AS key
     FROM v_walk w JOIN v_edges x ON x.config = w.config AND x.text = w.text AND x.e = w.e + 1)),
 best AS MATERIALIZED (SELECT config, text, CAST(best[e + 1] AS BIGINT) AS cost, backs FROM v_walk WHERE e = length(text)),
 v_back AS (SELECT config, text, backs, CAST(backs[length(text) + 1] AS BIGINT) AS b, CAST(length(text) AS BIGINT) AS e FROM best

@@ -41,8 +41,8 @@ def ship(spark: SparkSession) -> SparkSession:
     return spark
 
 
-def written(df: DataFrame, what: str) -> DataFrame:
-    """Write to the folder that the cluster names for checkpoints (else, in tests, a new one) and read again.
+def written(df: DataFrame, what: str, partition_by: str | None = None) -> DataFrame:
+    """Write to the folder that the cluster names for checkpoints (on a local master, where none is set, to a new one) and read again.
 
     Cuts lineage, and is there for all that reuse it, whatever executors are lost.
     """
@@ -52,8 +52,16 @@ def written(df: DataFrame, what: str) -> DataFrame:
         option = spark.sparkContext._jsc.sc().getCheckpointDir()
         found = option.get() if option.isDefined() else None
     if not found:
+        if not spark.sparkContext.master.startswith("local["):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         found = tempfile.mkdtemp(prefix="spaceless-")
         spark.sparkContext.setCheckpointDir(found)
     path = f"{found.rstrip('/')}/{what}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    (df.write.partitionBy(partition_by) if partition_by else df.write).parquet(path)
+    return spark.read.schema(df.schema).parquet(path).select(*df.columns)
+
+
+def spread(df: DataFrame) -> DataFrame:
+    """``df``, dealt out if its scan has fewer partitions than there are cores, as that of one small file has."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df._jdf.queryExecution().toRdd().getNumPartitions() < cores else df

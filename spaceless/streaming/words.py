@@ -25,9 +25,9 @@ def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -
 
 
 def text_stream(events: DataFrame, docs: DataFrame, documents: int) -> DataFrame:
-    """event_id, ts, user_id, text: each event carries the first sentence of document ``event_id`` mod ``documents``."""
-    first = docs.select(F.col("doc_id").alias("__doc"), F.get(scripts.sentences(F.col("text")), F.lit(0)).alias("text"))
-    return events.withColumn("__doc", F.col("event_id") % documents).join(first, "__doc").select("event_id", "ts", "user_id", "text")
+    """event_id, ts, user_id, text: each event carries the whole text of document ``event_id`` mod ``documents``."""
+    carried = docs.select(F.col("doc_id").alias("__doc"), "text")
+    return events.withColumn("__doc", F.col("event_id") % documents).join(carried, "__doc").select("event_id", "ts", "user_id", "text")
 
 
 def words_of(texts: DataFrame) -> DataFrame:
@@ -53,7 +53,7 @@ def deduplicated(texts: DataFrame) -> DataFrame:
 
 
 def segmented(texts: DataFrame, fitted: model.Model) -> DataFrame:
-    """event_id, ts, words: each text without its spaces, cut by a frozen model (stateless)."""
+    """event_id, sent_id, ts, words: each sentence without its spaces, cut by a frozen model (stateless)."""
     ice = decode.frozen(fitted)
     if ice is None:
         raise ValueError("the lexicon is too large to freeze; segment the batches of foreachBatch instead")
@@ -61,14 +61,13 @@ def segmented(texts: DataFrame, fitted: model.Model) -> DataFrame:
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for rows in batches:
-            cut = []
-            for t in rows["text"]:
-                starts = decode.best_cut(held.value.edges(t), len(t))[0][1] if t else []
-                cut.append([t[a:b] for a, b in zip(starts, [*starts[1:], len(t)], strict=True)] if t else [])
-            yield pd.DataFrame({"event_id": rows["event_id"], "ts": rows["ts"], "words": cut})
-
-    bare = texts.select("event_id", "ts", F.regexp_replace(F.coalesce("text", F.lit("")), r"\s+", "").alias("text"))
-    return bare.mapInPandas(run, "event_id long, ts timestamp, words array<string>")
+            distinct = rows["text"].unique().tolist()
+            cut = {t: [t[a:b] for a, b in zip(starts, [*starts[1:], len(t)], strict=True)] for t, (_, starts) in zip(distinct, held.value.cut(distinct), strict=True)}
+            yield pd.DataFrame({"event_id": rows["event_id"], "sent_id": rows["sent_id"], "ts": rows["ts"], "words": rows["text"].map(cut)})
+
+    lines = texts.select("event_id", "ts", F.posexplode(scripts.sentences(F.col("text"))).alias("sent_id", "text"))
+    bare = lines.select("event_id", "sent_id", "ts", F.regexp_replace("text", r"\s+", "").alias("text")).where("text <> ''")
+    return bare.mapInPandas(run, "event_id long, sent_id int, ts timestamp, words array<string>")
 
 
 def _detect(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState, least: int) -> Iterator[pd.DataFrame]:

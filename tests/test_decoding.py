@@ -140,3 +140,26 @@ def test_bigram_decoder_equals_enumeration():
 
         got, starts = best_bigram_cut(text, edges, pairs, singles, 0.5)
         assert got == cost(starts) == min(cost([0, *c]) for k in range(m) for c in itertools.combinations(range(1, m), k))
+
+
+def test_blocks_of_texts_equal_one_text_at_a_time(monkeypatch):
+    rng = random.Random(21)
+    draw = lambda a, b: "".join(rng.choices("abcé𝒳", k=rng.randint(a, b)))
+    for trial in range(6):
+        words = sorted({draw(1, 6) for _ in range(150)} | {draw(17, 40) for _ in range(30)} | {"ab" * 9, "ab" * 12, "ab" * 12 + "c"} | {""} - {""})
+        costs = [rng.randint(1, 40) * 100_000 for _ in words]  # ties are frequent
+        ice = decode._Frozen(words, costs, {"a": 900_000, "b": 1_000_000, "c": 1_200_000}, [100_000, 0, 300_000][: 1 + trial % 3], 2_000_000, 5_000_000)
+        texts = [draw(0, 90) for _ in range(200)] + ["", "ab" * 30, "z"] + ["".join(rng.choices(words, k=5)) for _ in range(60)]
+        monkeypatch.setattr(decode, "CELLS", rng.choice([1, 5_000, 1 << 22]))
+        assert ice.cut(texts) == [decode.best_cut(ice.edges(t), len(t))[0] for t in texts]
+    empty = decode._Frozen([], [], {}, [0, 0], 5, 7)
+    assert empty.cut(["abc", ""]) == [decode.best_cut(empty.edges("abc"), 3)[0], (0, [])]
+
+
+def test_long_sentences_are_wrapped_and_nothing_is_lost(spark):
+    from spaceless.operators import corpus
+
+    docs = spark.createDataFrame([(0, " ".join(f"w{i}" for i in range(250)) + ". End here.", "en"), (9, "a b.", "en"), (18, None, "en")], "doc_id long, text string, lang string")
+    rows = corpus.corpus(docs, projected=False).orderBy("doc_id", "sent_id").collect()
+    assert [len(r["words"]) for r in rows if r["doc_id"] == 0] == [100, 3, 100, 51] and rows[0]["sent_id"] == 0 and rows[2]["sent_id"] == corpus.PIECE
+    assert sorted(w for r in rows for w in r["words"]) == sorted([*(f"w{i}" for i in range(250)), ".", "End", "here", ".", "a", "b", "."])
