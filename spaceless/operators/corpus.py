@@ -121,6 +121,19 @@ def length_distribution(sents: DataFrame, hapax: bool = False, longest: int = 15
     return lengths.where(F.col("k") <= longest).crossJoin(F.broadcast(facts)).select("k", "n", F.round(F.col("n") / F.col("total"), 6).alias("actual"), F.round(model, 6).alias("model"))
 
 
+def length_distances(tokens: DataFrame, longest: int = 15) -> DataFrame:
+    """lang, kind (all, hapax), mean, distance: total variation between word lengths and the shifted Poisson of their mean."""
+    counts = tokens.select("lang", F.explode("tokens").alias("w")).groupBy("lang", "w").agg(F.count(F.lit(1)).alias("n"))
+    of = lambda rows, kind: rows.groupBy("lang", F.lit(kind).alias("kind"), F.length("w").alias("k")).agg(F.sum("n").cast("double").alias("n"))
+    lengths = of(counts, "all").unionByName(of(counts.where("n = 1"), "hapax"))
+    facts = lengths.groupBy("lang", "kind").agg(F.sum("n").alias("total"), (F.sum(F.col("n") * F.col("k")) / F.sum("n")).alias("mean"))
+    cells = facts.select("*", F.explode(F.sequence(F.lit(1), F.lit(longest))).alias("k")).join(lengths, ["lang", "kind", "k"], "left")
+    m = F.col("mean") - 1
+    cells = cells.withColumn("share", F.coalesce("n", F.lit(0.0)) / F.col("total")).withColumn("p", F.exp(-m) * F.pow(m, F.col("k") - 1) / F.factorial(F.col("k") - 1))
+    apart = 0.5 * (F.sum(F.abs(F.col("share") - F.col("p"))) + F.abs(F.sum("p") - F.sum("share")))
+    return cells.groupBy("lang", "kind", "mean").agg(apart.alias("distance")).select("lang", "kind", F.round("mean", 6).alias("mean"), F.round("distance", 6).alias("distance"))
+
+
 def split_overlap(sents: DataFrame) -> DataFrame:
     """split_a, split_b, texts: distinct sentences that two splits share."""
     texts = sents.select("split", "text").distinct()

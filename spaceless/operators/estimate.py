@@ -10,16 +10,24 @@ from spaceless.operators.corpus import collapse, word_counts
 from spaceless.session import spread, written
 
 
-def dictionary_matches(texts: DataFrame, lexicon: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
+#: Letters that are looked up first: where no longer word begins with them, none is probed.
+HEAD = 5
+
+
+def dictionary_matches(texts: DataFrame, lexicon: DataFrame, keep: tuple[str, ...] = (), head: int = HEAD) -> DataFrame:
     """text, mult, b, e, w and ``keep`` of the lexicon: every place where a listed word stands.
 
-    Only lengths that the list has are probed; they are joined as a table of one row that holds at most as
-    many numbers as there are lengths. The probes are pipelined into the join with the list, which Spark
-    broadcasts or shuffles by its size.
+    At each place only lengths are probed that the list has: all up to ``head`` letters, and of the longer
+    ones those of words that begin with the ``head`` letters that stand there. The short lengths are one
+    joined row; heads and list are joined as Spark chooses by their sizes, in one pipeline.
     """
-    lengths = lexicon.agg(F.sort_array(F.collect_set(F.length("w"))).alias("ks"))
-    starts = texts.crossJoin(F.broadcast(lengths)).select("text", "mult", "ks", F.explode(F.sequence(F.lit(0), F.greatest(F.length("text") - 1, F.lit(0)))).alias("b"))
-    probes = starts.select("text", "mult", "b", F.explode(F.filter("ks", lambda k: F.col("b") + k <= F.length("text"))).alias("k"))
+    sized = lexicon.select("w", F.length("w").alias("k"))
+    short = sized.where(F.col("k") <= head).agg(F.sort_array(F.collect_set("k")).alias("short"))
+    heads = sized.where(F.col("k") > head).groupBy(F.substring("w", 1, head).alias("head")).agg(F.sort_array(F.collect_set("k")).alias("more"))
+    starts = texts.withColumn("size", F.length("text")).crossJoin(F.broadcast(short)).select("text", "mult", "size", "short", F.explode(F.sequence(F.lit(0), F.greatest(F.col("size") - 1, F.lit(0)))).alias("b"))
+    starts = starts.withColumn("head", F.substr("text", F.col("b") + 1, F.lit(head))).join(heads, "head", "left")
+    lengths = F.when(F.col("more").isNull(), F.col("short")).otherwise(F.concat("short", "more"))
+    probes = starts.select("text", "mult", "size", "b", F.explode(lengths).alias("k")).where("b + k <= size")
     probes = probes.select("text", "mult", "b", (F.col("b") + F.col("k")).alias("e"), F.substr("text", F.col("b") + 1, F.col("k")).alias("w"))
     return probes.join(lexicon.select("w", *keep), "w").select("text", "mult", "b", "e", "w", *keep)
 
@@ -101,11 +109,24 @@ def suffix_index(texts: DataFrame, key_length: int) -> DataFrame:
     return at.select(F.substr("text", F.col("pos") + 1, F.lit(key_length)).alias("key"), "text", "mult", "pos")
 
 
+def stored_suffix_index(texts: DataFrame, key_length: int) -> DataFrame:
+    """The suffix index in the shared folder, range-partitioned and sorted by key, so that row-group statistics prune lookups."""
+    index = suffix_index(texts, key_length)
+    parts = int(texts.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return written(index.repartitionByRange(parts, "key").sortWithinPartitions("key"), "suffixes")
+
+
+def suffix_range(index: DataFrame, word: str) -> DataFrame:
+    """The index's rows whose key begins with one word: a range that is pushed down to the scan."""
+    return index.where((F.col("key") >= word) & (F.col("key") < word + "\U0010ffff"))
+
+
 def suffix_lookup(index: DataFrame, lexicon: DataFrame) -> DataFrame:
-    """w, n: occurrences by ranges of suffix keys that begin with the word; short lists only (a broadcast range join)."""
+    """w, n of many words at once: keys are cut to each length that the list has and joined by equality."""
     words = lexicon.select("w")
-    hits = index.join(F.broadcast(words), (F.col("key") >= F.col("w")) & (F.col("key") < F.concat("w", F.lit("\U0010ffff"))))
-    return _counted(hits, words)
+    lengths = words.agg(F.sort_array(F.collect_set(F.length("w"))).alias("ks"))
+    cut = index.select("mult", "key", F.length("key").alias("size")).crossJoin(F.broadcast(lengths)).select("mult", "key", "size", F.explode("ks").alias("k")).where("k <= size")
+    return _counted(cut.select("mult", F.substr("key", F.lit(1), F.col("k")).alias("w")).join(words, "w"), words)
 
 
 def superstrings(lexicon: DataFrame) -> DataFrame:

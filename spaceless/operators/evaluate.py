@@ -27,7 +27,7 @@ def accuracy(counts: DataFrame, by: tuple[str, ...] = (), beta: float = 1.0) ->
     """std, sys, matched, recall, precision, f over all sentences of each group."""
     total = counts.groupBy(*by).agg(*[F.sum(c).alias(c) for c in ("std", "sys", "matched")])
     r, p = (F.coalesce(F.try_divide(F.col("matched"), F.col(c)), F.lit(0.0)) for c in ("std", "sys"))
-    return total.select(*by, "std", "sys", "matched", F.round(r, 6).alias("recall"), F.round(p, 6).alias("precision"), F.round(f_measure(p, r, beta), 6).alias("f"))
+    return total.where("std is not null").select(*by, "std", "sys", "matched", F.round(r, 6).alias("recall"), F.round(p, 6).alias("precision"), F.round(f_measure(p, r, beta), 6).alias("f"))
 
 
 def boundary_accuracy(both: DataFrame, gold: str = "words", out: str = "output") -> DataFrame:
@@ -77,21 +77,41 @@ def false_longest(both: DataFrame) -> DataFrame:
     return crossed.groupBy(*keys, "b", "e", "w").agg(F.count(F.lit(1)).alias("gold_words")).where("gold_words > 1")
 
 
-def classify_changes(rows: DataFrame, before: str, after: str) -> DataFrame:
-    """change, n: minimal stretches between common cuts whose words differ: moved, subdivided or merged.
+def _regions(rows: DataFrame, before: str, after: str, gold: str | None = None) -> DataFrame:
+    """keys, region, x, y, gain: minimal stretches between common boundaries, words of both cuts in them, gold words gained.
 
-    A stretch ends where both cuts have a boundary; the last common boundary at or before a word is an
+    A stretch begins where both cuts have a boundary; the last common boundary at or before a word is an
     as-of lookup by a running maximum.
     """
     keys = ["doc_id", "sent_id"]
     a, b = exploded_spans(rows, before, *keys).withColumn("side", F.lit(1)), exploded_spans(rows, after, *keys).withColumn("side", F.lit(2))
     every = a.unionByName(b)
+    if gold:
+        every = every.join(exploded_spans(rows, gold, *keys).select(*keys, "b", "e", F.lit(1).alias("hit")), [*keys, "b", "e"], "left")
+    else:
+        every = every.withColumn("hit", F.lit(0))
     common = every.groupBy(*keys, "b").agg(F.count_distinct("side").alias("sides"))
     order = Window.partitionBy(*keys).orderBy("b").rangeBetween(Window.unboundedPreceding, Window.currentRow)
     placed = every.join(common, [*keys, "b"]).withColumn("cut", F.when(F.col("sides") == 2, F.col("b")))
-    regions = placed.withColumn("region", F.max("cut").over(order)).groupBy(*keys, "region").agg(F.sum(F.when(F.col("side") == 1, 1).otherwise(0)).alias("x"), F.sum(F.when(F.col("side") == 2, 1).otherwise(0)).alias("y"))
-    kind = F.when((F.col("x") == 1) & (F.col("y") == 1), "same").when(F.col("x") == F.col("y"), "moved").when(F.col("x") < F.col("y"), "subdivided").otherwise("merged")
-    return regions.groupBy(kind.alias("change")).agg(F.count(F.lit(1)).alias("n"))
+    count = lambda side: F.sum(F.when(F.col("side") == side, 1).otherwise(0))
+    gain = F.sum(F.coalesce("hit", F.lit(0)) * F.when(F.col("side") == 2, 1).otherwise(-1))
+    return placed.withColumn("region", F.max("cut").over(order)).groupBy(*keys, "region").agg(count(1).alias("x"), count(2).alias("y"), gain.alias("gain"))
+
+
+def _change() -> Column:
+    return F.when((F.col("x") == 1) & (F.col("y") == 1), "same").when(F.col("x") == F.col("y"), "moved").when(F.col("x") < F.col("y"), "subdivided").otherwise("merged")
+
+
+def classify_changes(rows: DataFrame, before: str, after: str) -> DataFrame:
+    """change, n: minimal stretches between common cuts whose words differ (moved, subdivided, merged) or don't (same)."""
+    return _regions(rows, before, after).groupBy(_change().alias("change")).agg(F.count(F.lit(1)).alias("n"))
+
+
+def judge_changes(rows: DataFrame, before: str, after: str, gold: str = "words") -> DataFrame:
+    """change, verdict, n of the stretches that differ: good where more of their words are gold words after, bad where fewer."""
+    verdict = F.when(F.col("gain") > 0, "good").when(F.col("gain") < 0, "bad").otherwise("neutral")
+    changed = _regions(rows, before, after, gold).withColumn("change", _change()).where("change <> 'same'")
+    return changed.groupBy("change", verdict.alias("verdict")).agg(F.count(F.lit(1)).alias("n"))
 
 
 def prefers_split(freq: DataFrame) -> DataFrame:

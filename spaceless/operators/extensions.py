@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 import math
+import uuid
 from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.ml import Pipeline, PipelineModel
 from pyspark.ml.classification import LogisticRegression
 from pyspark.ml.feature import HashingTF
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from spaceless.operators import decode
@@ -94,6 +95,7 @@ def segment_bigram(texts: DataFrame, model: Model, bigrams: DataFrame, weight: f
     return texts.select("text").where("text <> ''").distinct().mapInArrow(run, "text string, cost long, words array<string>")
 
 
-def observed(cuts: DataFrame, name: str = "decoded") -> DataFrame:
-    """``cuts`` (text, words) that count texts, letters and words while they run (``DataFrame.observe``)."""
-    return cuts.observe(name, F.count(F.lit(1)).alias("texts"), F.sum(F.length("text")).alias("letters"), F.sum(F.size("words")).alias("words"))
+def observed(cuts: DataFrame, what: str = "decoded") -> tuple[DataFrame, Observation]:
+    """``cuts`` (text, words), and what an action on them counts on its way: texts, letters, words (``DataFrame.observe``)."""
+    seen = Observation(f"{what}-{uuid.uuid4().hex}")
+    return cuts.observe(seen, F.count(F.lit(1)).alias("texts"), F.sum(F.length("text")).alias("letters"), F.sum(F.size("words")).alias("words")), seen

@@ -58,6 +58,13 @@ def word_costs(freq: DataFrame, facts: DataFrame, by: tuple[str, ...] = (), delt
     return rows.select(*by, "w", "n", micro(p).alias("cost"))
 
 
+def heldout_mass(lexicon: DataFrame, held: DataFrame) -> DataFrame:
+    """One row: mass, the share of the held-out tokens (``words``) that the list lacks."""
+    tokens = held.select(F.explode("words").alias("w")).groupBy("w").agg(F.count(F.lit(1)).alias("c"))
+    marked = tokens.join(lexicon.select("w", F.lit(1).alias("known")), "w", "left")
+    return marked.agg((F.sum(F.when(F.col("known").isNull(), F.col("c")).otherwise(0)) / F.sum("c")).alias("mass"))
+
+
 def unseen_cost(letters: int, alphabet: int) -> int:
     """Cost of a letter that raw text of so many letters over such an alphabet did not show."""
     return math.floor(math.log(letters + alphabet + 1) * MICRO + 0.5)

@@ -31,7 +31,7 @@ def reestimate_once(texts: DataFrame, freq: DataFrame, letters: DataFrame, engin
 
 
 def reestimate(texts: DataFrame, freq: DataFrame, letters: DataFrame | None = None, passes: int = 3, tolerance: float = 1e-3, **options) -> list[Stage]:
-    """Stages 0 … of at most ``passes`` passes; ends when tokens and types change by less than ``tolerance``.
+    """Stages 0 … of at most ``passes`` passes; ends when tokens and types change by ``tolerance`` at most (below 0: never earlier).
 
     Each stage is a written table, so lineage does not grow and an interrupted run can go on.
     """
@@ -59,10 +59,10 @@ def turnover(before: DataFrame, after: DataFrame) -> DataFrame:
     return a.join(b, "w", "full_outer").groupBy(kind.alias("change")).agg(F.count(F.lit(1)).alias("words"))
 
 
-def reestimate_halves(texts: DataFrame, freq: DataFrame, letters: DataFrame, rounds: int = 1) -> DataFrame:
+def reestimate_halves(texts: DataFrame, freq: DataFrame, letters: DataFrame, rounds: int = 2) -> DataFrame:
     """Alternate: decode each half of the text with the counts of the other; the halves' counts are added."""
-    half = F.pmod(F.crc32(F.col("text").cast("binary")), F.lit(2))
-    parts = [texts.where(half == i) for i in (0, 1)]
+    first = F.md5(F.col("text").cast("binary")) < "8"
+    parts = [texts.where(first), texts.where(~first)]
     counts = [freq, freq]
     for _ in range(rounds):
         counts = [written(reestimate_once(parts[i], counts[1 - i], letters), f"half{i}") for i in (0, 1)]

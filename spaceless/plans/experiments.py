@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -103,7 +105,14 @@ def stage_report(sents: DataFrame, stages: list[reestimate.Stage]) -> DataFrame:
     for s in stages:
         both = evaluate.accuracy(evaluate.match_counts(decoded_test(sents, s.freq)))
         rows.append(both.select(F.lit(s.number).cast("long").alias("stage"), F.lit(s.tokens).cast("long").alias("tokens"), F.lit(s.types).cast("long").alias("types"), "std", "sys", "matched", "f"))
-    out = rows[0]
-    for r in rows[1:]:
-        out = out.unionByName(r)
-    return out
+    return reduce(DataFrame.unionByName, rows)
+
+
+def stage_changes(sents: DataFrame, stages: list[reestimate.Stage]) -> DataFrame:
+    """stage, change, verdict, n: what a pass changed in the cuts of the test sentences, judged by the gold cut."""
+    cuts = [decoded_test(sents, s.freq) for s in stages]
+    out = []
+    for s, a, b in zip(stages[1:], cuts, cuts[1:], strict=False):
+        both = a.withColumnRenamed("output", "before").join(b.select("doc_id", "sent_id", F.col("output").alias("after")), ["doc_id", "sent_id"])
+        out.append(evaluate.judge_changes(both, "before", "after").select(F.lit(s.number).cast("long").alias("stage"), "change", "verdict", "n"))
+    return reduce(DataFrame.unionByName, out)

@@ -158,9 +158,9 @@ def op_array(spark, d):
     return load_table(spark, d, "embeddings").select("vec_id", F.size(e).alias("n"), F.round(F.array_max(e).cast("double"), 4).alias("hi"), F.round(F.array_min(e).cast("double"), 4).alias("lo"), F.size(F.filter(e, lambda x: x > 0)).alias("positive"))
 
 
-@query("op_json", "SELECT event_type, count(*) AS n, count(json_extract_string(props, '$.page')) AS with_page FROM events GROUP BY event_type")
+@query("op_json", "SELECT event_type, count(*) AS n, count(json_extract_string(props, '$.k')) AS with_k FROM events GROUP BY event_type")
 def op_json(spark, d):
-    return load_table(spark, d, "events").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.count(F.get_json_object("props", "$.page")).alias("with_page"))
+    return load_table(spark, d, "events").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.count(F.get_json_object("props", "$.k")).alias("with_k"))
 
 
 @query("op_date", "SELECT year(o_orderdate) AS y, month(o_orderdate) AS m, count(*) AS n FROM orders GROUP BY ALL")
@@ -176,6 +176,42 @@ def op_percentile(spark, d):
     return half.join(mode, "lang")
 
 
+@query("op_window_values", "SELECT c_custkey, CAST(ntile(4) OVER w AS BIGINT) AS quarter, round(percent_rank() OVER w, 6) AS pr, first_value(c_custkey) OVER w AS first, last_value(c_custkey) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS last FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey)")
+def op_window_values(spark, d):
+    w = Window.partitionBy("c_nationkey").orderBy("c_acctbal", "c_custkey")
+    whole = w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return load_table(spark, d, "customer").select("c_custkey", F.ntile(4).over(w).alias("quarter"), F.round(F.percent_rank().over(w), 6).alias("pr"), F.first("c_custkey").over(w).alias("first"), F.last("c_custkey").over(whole).alias("last"))
+
+
+@query("op_listagg", "SELECT n_regionkey, string_agg(n_name, '|' ORDER BY n_name) AS names FROM nation GROUP BY n_regionkey")
+def op_listagg(spark, d):
+    return load_table(spark, d, "nation").groupBy("n_regionkey").agg(F.expr("listagg(n_name, '|') within group (order by n_name)").alias("names"))
+
+
+@query("op_regression", "SELECT o_orderpriority, round(regr_slope(o_totalprice, o_custkey), 4) AS slope, count(*) AS n FROM orders GROUP BY o_orderpriority")
+def op_regression(spark, d):
+    return load_table(spark, d, "orders").groupBy("o_orderpriority").agg(F.round(F.regr_slope("o_totalprice", "o_custkey"), 4).alias("slope"), F.count(F.lit(1)).alias("n"))
+
+
+@query("op_json_structs", "SELECT event_id, json_extract_string(props, '$.k') AS k, '{\"event_id\":' || event_id || ',\"kind\":\"' || event_type || '\"}' AS record FROM events")
+def op_json_structs(spark, d):
+    rows = load_table(spark, d, "events").withColumn("x", F.from_json("props", "k string"))
+    return rows.select("event_id", F.col("x.k").alias("k"), F.to_json(F.struct("event_id", F.col("event_type").alias("kind"))).alias("record"))
+
+
+@query("op_interval", "SELECT o_orderkey, strftime(o_orderdate + INTERVAL 1 MONTH + INTERVAL 36 HOUR, '%Y-%m-%d %H:%M:%S') AS due, date_diff('day', o_orderdate, o_orderdate + INTERVAL 1 MONTH) AS days FROM orders")
+def op_interval(spark, d):
+    later = F.expr("o_orderdate + INTERVAL 1 MONTH")
+    return load_table(spark, d, "orders").select("o_orderkey", F.date_format(later + F.expr("INTERVAL 36 HOUR"), "yyyy-MM-dd HH:mm:ss").alias("due"), F.datediff(later, "o_orderdate").alias("days"))
+
+
+@query("op_approx_top_k", "SELECT lang AS item, count(*) AS n FROM documents GROUP BY lang")
+def op_approx_top_k(spark, d):
+    """A frequent-items sketch; exact while the items fit into it, as languages do."""
+    top = load_table(spark, d, "documents").agg(F.expr("approx_top_k(lang, 10, 1000)").alias("xs"))
+    return top.select(F.inline("xs")).select("item", F.col("count").alias("n"))
+
+
 @query("op_approx_distinct")
 def op_approx_distinct(spark, d):
     return tokens(spark, d).groupBy("lang").agg(F.approx_count_distinct("w").alias("about"), F.hll_sketch_estimate(F.hll_sketch_agg("w")).alias("sketched"))
@@ -213,6 +249,18 @@ def stream_sliding_words(spark, d):
     return _plain(stream.run_available(stream.tumbling(stream.words_of(texts(spark, d)), "1 day", "6 hours"), "complete", "sliding"), "start")
 
 
+#: Four batches by event_id. A batch drops what the batch before it has closed: windows that end an hour or more before the latest event known to that one.
+LATE = """WITH dealt AS (SELECT ts, event_id % 4 AS k, date_trunc('hour', ts) AS start FROM events),
+    marks AS (SELECT k, (SELECT max(d.ts) FROM dealt d WHERE d.k < b.k - 1) - INTERVAL '1 hour' AS mark FROM (SELECT DISTINCT k FROM dealt) b)
+    SELECT strftime(start, '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM dealt JOIN marks USING (k) WHERE mark IS NULL OR start + INTERVAL '1 hour' > mark GROUP BY ALL"""
+
+
+@query("stream_late_data", LATE)
+def stream_late_data(spark, d):
+    """Rows of windows that the watermark has passed are dropped; the SQL applies the same rule to batches."""
+    return _plain(stream.kept_counts(stream.dealt_events(spark, d)), "start")
+
+
 @query("stream_sessions", """WITH marked AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w <= INTERVAL '30 minutes' THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
     grouped AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM marked)
     SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, strftime(max(ts) + INTERVAL '30 minutes', '%Y-%m-%d %H:%M:%S') AS "end", count(*) AS n FROM grouped GROUP BY user_id, g""")

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -238,7 +238,7 @@ def suffix_index_lookup(spark, d):
     s = sents(spark, d)
     words = listed(s, SMALL)
     longest = words.agg(F.coalesce(F.max(F.length("w")), F.lit(1))).first()[0]
-    return estimate.suffix_lookup(estimate.suffix_index(estimate.texts_of(s), longest), words)
+    return estimate.suffix_lookup(estimate.stored_suffix_index(estimate.texts_of(s), longest), words)
 
 
 @query("superstrings", full(LISTED, select="SELECT a.w, b.w AS w2 FROM listed a JOIN listed b ON a.w <> b.w AND contains(b.w, a.w)"))
@@ -487,12 +487,29 @@ def audit_hypotheses(spark, d):
     return reestimate.audit_hypotheses(estimate.harvest(texts), s.where("split = 'train1'"), after)
 
 
-def _stages(name: str, least: int, estimator: str, augmented: bool):
-    @query(name)
+PASSES = 3
+
+
+def _stage_parts(least: int, estimator: str, augmented: bool) -> list[str]:
+    """CTEs of a list's first frequencies and all re-estimation stages."""
+    short = f"\nlisted AS MATERIALIZED (SELECT w, n0 FROM base_list WHERE n0 >= {least})"
+    counted = f"\nfirst_freq AS ({sql.counted('found' if estimator == 'sf' else 'lsf', 'listed')})"
+    first = "coalesce(b.w, h.w) AS w, CAST(coalesce(b.n, 0) + coalesce(h.n, 0) AS BIGINT) AS n FROM first_freq b FULL JOIN harvest h ON b.w = h.w" if augmented else "w, n FROM first_freq"
+    return [short, FOUND, *([sql.maximal("lsf", "found")] if estimator == "lsf" else []), counted, HARVEST, f"\nf0 AS MATERIALIZED (SELECT '' AS config, {first})", sql.LETTER_COUNTS, sql.GOLD_SPANS, *sql.stages(PASSES)]
+
+
+def _run_stages(spark, d, least: int, estimator: str, augmented: bool):
+    s = sents(spark, d)
+    return s, reestimate.reestimate(estimate.texts_of(s), experiments.initial_model(s, least, estimator, augmented), passes=PASSES, tolerance=-1)
+
+
+def _stages(name: str, *config):
+    rates = sql.RATES.split("precision, ")[1]
+    rows = " UNION ALL ".join(f"SELECT {i} AS stage, (SELECT CAST(sum(n) AS BIGINT) FROM f{i}) AS tokens, (SELECT count(*) FROM f{i}) AS types, (SELECT count(*) FROM test_spans) AS std, count(*) AS sys, CAST(sum(hit) AS BIGINT) AS matched FROM o{i}" for i in range(PASSES + 1))
+
+    @query(name, full(*_stage_parts(*config), select=f"SELECT CAST(stage AS BIGINT) AS stage, tokens, types, std, sys, matched, {rates} FROM ({rows})"))
     def run(spark, d):
-        s = sents(spark, d)
-        stages = reestimate.reestimate(estimate.texts_of(s), experiments.initial_model(s, least, estimator, augmented))
-        return experiments.stage_report(s, stages)
+        return experiments.stage_report(*_run_stages(spark, d, *config))
 
 
 for _k in (1, 2, 100):
@@ -500,7 +517,19 @@ for _k in (1, 2, 100):
     _stages(f"reestimate_stages_d{_k}_lsf_ct", _k, "lsf", True)
 
 
-@query("reestimate_halves")
+@query("stage_changes", full(*_stage_parts(SMALL, "lsf", True), *[sql.changes(i) for i in range(PASSES)], select=" UNION ALL ".join(f"SELECT CAST({i + 1} AS BIGINT) AS stage, change, verdict, n FROM c{i}" for i in range(PASSES))))
+def stage_changes(spark, d):
+    return experiments.stage_changes(*_run_stages(spark, d, SMALL, "lsf", True))
+
+
+_HALVES = [
+    "\nh_a AS MATERIALIZED (SELECT * FROM t1 WHERE md5(text) < '8'),\nh_b AS MATERIALIZED (SELECT * FROM t1 WHERE md5(text) >= '8')",
+    sql.viterbi("h_a", own="a1_"), sql.viterbi("h_b", own="b1_"), sql.recount("a1", "h_a", "a1_"), sql.recount("b1", "h_b", "b1_"), sql.model("a1", "ma"), sql.model("b1", "mb"),
+    sql.viterbi("h_a", "mb", "a2_"), sql.viterbi("h_b", "ma", "b2_"), sql.recount("a2", "h_a", "a2_"), sql.recount("b2", "h_b", "b2_"),
+]
+
+
+@query("reestimate_halves", full(*FITTED, *_HALVES, select="SELECT w, CAST(sum(n) AS BIGINT) AS n FROM (SELECT w, n FROM a2 UNION ALL SELECT w, n FROM b2) GROUP BY w"))
 def reestimate_halves(spark, d):
     s = sents(spark, d)
     texts = estimate.texts_of(s)
@@ -575,27 +604,36 @@ def change_classes(spark, d):
     return evaluate.classify_changes(decoded(spark, d)[1], "output", "words")
 
 
-LSF_FREQ = [LISTED, FOUND, sql.maximal("lsf", "found"), LSF]
+def _nature(least: int):
+    """The unigram model's preferences on the list of threshold ``least``."""
+    tail = "" if least == LIST else f"_d{least}"
+    parts = [f"\nlisted AS MATERIALIZED (SELECT w, n0 FROM base_list WHERE n0 >= {least})", FOUND, sql.maximal("lsf", "found"), LSF]
+    halves = "\nhalves AS MATERIALIZED (SELECT w, n, substr(w, 1, i) AS l, substr(w, CAST(i + 1 AS BIGINT)) AS r FROM (SELECT w, n, unnest(range(1, length(w))) AS i FROM lsf_freq))"
+    counts = lambda spark, d: (lambda s: estimate.maximal_match_frequency(estimate.texts_of(s), listed(s, least)))(sents(spark, d))
 
+    @query(f"prefers_split{tail}", full(*parts, halves, select="SELECT h.w, a.w AS a, b.w AS b, h.n FROM halves h JOIN lsf_freq a ON a.w = h.l JOIN lsf_freq b ON b.w = h.r WHERE CAST(a.n AS HUGEINT) * b.n > (SELECT sum(n) FROM lsf_freq) * h.n"))
+    def split(spark, d):
+        return evaluate.prefers_split(counts(spark, d))
 
-@query("prefers_split", full(*LSF_FREQ, select="SELECT f.w, a.w AS a, b.w AS b, f.n FROM lsf_freq f JOIN lsf_freq a ON starts_with(f.w, a.w) AND a.w <> f.w JOIN lsf_freq b ON f.w = a.w || b.w WHERE CAST(a.n AS HUGEINT) * b.n > (SELECT sum(n) FROM lsf_freq) * f.n"))
-def prefers_split(spark, d):
-    s = sents(spark, d)
-    return evaluate.prefers_split(estimate.maximal_match_frequency(estimate.texts_of(s), listed(s)))
+    @query(f"prefers_boundary{tail}", full(*parts, halves, select="SELECT x.w AS ab, c.w AS c, a.w AS a, y.w AS bc, x.n::HUGEINT * c.n > a.n::HUGEINT * y.n AS first FROM halves x JOIN halves y ON y.l = x.r JOIN lsf_freq a ON a.w = x.l JOIN lsf_freq c ON c.w = y.r"))
+    def boundary(spark, d):
+        return evaluate.prefers_boundary(counts(spark, d))
 
+    unit = "\nu_words AS (SELECT '' AS config, w, 1000000 AS cost FROM freq), u_facts AS (SELECT '' AS config), u_lengths AS (SELECT '' AS config, 1 AS k, 0 AS cost, 1000000 AS unlisted), u_letters AS (SELECT '' AS ch, 0 AS cost)"
+    texts = [*parts, HARVEST, FREQ, sql.LETTER_COUNTS, sql.model("freq"), sql.viterbi("test"), unit, sql.viterbi("test", "u", "u_", "u_letters", "0")]
 
-@query("prefers_boundary", full(*LSF_FREQ, "\nhalves AS MATERIALIZED (SELECT w, n, substr(w, 1, i) AS l, substr(w, CAST(i + 1 AS BIGINT)) AS r FROM (SELECT w, n, unnest(range(1, length(w))) AS i FROM lsf_freq))", select="SELECT x.w AS ab, c.w AS c, a.w AS a, y.w AS bc, x.n::HUGEINT * c.n > a.n::HUGEINT * y.n AS first FROM halves x JOIN halves y ON y.l = x.r JOIN lsf_freq a ON a.w = x.l JOIN lsf_freq c ON c.w = y.r"))
-def prefers_boundary(spark, d):
-    s = sents(spark, d)
-    return evaluate.prefers_boundary(estimate.maximal_match_frequency(estimate.texts_of(s), listed(s)))
+    @query(f"fewest_words_agreement{tail}", full(*texts, select="SELECT count(*) AS sentences, count(*) FILTER (WHERE a.n = b.n) AS equal FROM test JOIN (SELECT text, count(*) AS n FROM cut GROUP BY text) a USING (text) JOIN (SELECT text, count(*) AS n FROM u_cut GROUP BY text) b USING (text)"))
+    def agreement(spark, d):
+        s = sents(spark, d)
+        freq = experiments.initial_model(s, least)
+        both = experiments.decoded_test(s, freq)
+        fewest = decode.segment(both, unit_model(s, freq)).select("text", F.size("words").alias("fewest"))
+        rows = both.join(fewest, "text")
+        return rows.agg(F.count(F.lit(1)).alias("sentences"), F.count(F.when(F.size("output") == F.col("fewest"), 1)).alias("equal"))
 
 
-@query("fewest_words_agreement")
-def fewest_words_agreement(spark, d):
-    s, both = decoded(spark, d)
-    fewest = decode.segment(both, unit_model(s, fitted(s))).select("text", F.size("words").alias("fewest"))
-    rows = both.join(fewest, "text")
-    return rows.agg(F.count(F.lit(1)).alias("sentences"), F.count(F.when(F.size("output") == F.col("fewest"), 1)).alias("equal"))
+for _k in (LIST, 1, SMALL):
+    _nature(_k)
 
 
 def _domain_sql(table: str, text: str) -> str:
@@ -647,6 +685,70 @@ for _lang in ("de", "fr", "es"):
     _language(_lang)
 
 
+#: Runs of the two control profiles in the dialect of DuckDB.
+OTHER_RUNS = {"latin_case": "[a-z]+|[äöüßéèêçñóí]+|[A-ZÄÖÜÉÈÊÇÑÓÍ]+|[0-9]+|(?s:.)", "vowel_consonant": "[aeiouäöüéèêóíAEIOUÄÖÜÉÈÊÓÍ]+|[b-df-hj-np-tv-zßçñB-DF-HJ-NP-TV-ZÇÑ]+|[0-9]+|(?s:.)"}
+
+
+def _other_runs(profile: str):
+    @query(f"script_runs_{profile}", sql.query(sql.base(projected=False), select=f"SELECT doc_id, sent_id, array_to_string(regexp_extract_all(text, '{OTHER_RUNS[profile]}'), '|') AS words FROM test"))
+    def run(spark, d):
+        return estimate.script_run_segments(corpus.test_sentences(sents(spark, d, projected=False)), profile).select("doc_id", "sent_id", "words")
+
+
+for _profile in OTHER_RUNS:
+    _other_runs(_profile)
+
+
+def _raw_language(lang: str):
+    """Text in its own letters; runs of other classes than small letters are harvested."""
+    found = sql.harvest("harvest", "t1", OTHER_RUNS["latin_case"], "^[a-z]")
+    parts = [sql.base(lang, projected=False), LISTED, FOUND, sql.maximal("lsf", "found"), LSF, found, FREQ, sql.LETTER_COUNTS, sql.model("freq"), sql.viterbi("test"), sql.GOLD_SPANS, sql.ACCURACY]
+
+    @query(f"language_{lang}_raw", sql.query(*parts, select=f"SELECT {sql.RATES} FROM acc"))
+    def run(spark, d):
+        s = sents(spark, d, lang, projected=False)
+        texts = estimate.texts_of(s)
+        freq = estimate.augment(estimate.maximal_match_frequency(texts, listed(s)), estimate.harvest(texts, "latin_case", ("lower",))).select("w", "n")
+        return evaluate.accuracy(evaluate.match_counts(experiments.decoded_test(s, written(freq, "initial"))))
+
+
+for _lang in ("en", "de", "fr", "es"):
+    _raw_language(_lang)
+
+
+@query("length_distances", """SELECT lang, kind, round(mean, 6) AS mean, round(0.5 * (sum(abs(share - p)) + abs(1 - sum(share) - (1 - sum(p)))), 6) AS distance FROM (
+    SELECT f.lang, f.kind, f.mean, ks.k, coalesce(l.n, 0) / f.total AS share, exp(-(f.mean - 1)) * pow(f.mean - 1, ks.k - 1) / CAST(factorial(CAST(ks.k - 1 AS INTEGER)) AS DOUBLE) AS p FROM facts f CROSS JOIN (SELECT unnest(range(1, 16)) AS k) ks LEFT JOIN lengths l ON l.lang = f.lang AND l.kind = f.kind AND l.k = ks.k)
+    GROUP BY lang, kind, mean""")
+def length_distances(spark, d):
+    """Mean word length of each language and the total variation distance of its lengths from the shifted Poisson; beyond 15 letters is one class."""
+    return corpus.length_distances(corpus.token_sentences(load_table(spark, d, "documents"), None))
+
+
+ORACLES["length_distances"] = """WITH counts AS MATERIALIZED (SELECT lang, w, count(*) AS n FROM (SELECT lang, unnest(regexp_extract_all(raw, '[\\p{L}\\p{N}]+|[^\\s\\p{L}\\p{N}]')) AS w FROM (SELECT lang, unnest(regexp_extract_all(text, '[^\\n.!?]+[.!?]*')) AS raw FROM documents)) GROUP BY ALL),
+    lengths AS MATERIALIZED (SELECT lang, 'all' AS kind, length(w) AS k, CAST(sum(n) AS DOUBLE) AS n FROM counts GROUP BY ALL UNION ALL SELECT lang, 'hapax', length(w), CAST(count(*) AS DOUBLE) FROM counts WHERE n = 1 GROUP BY ALL),
+    facts AS MATERIALIZED (SELECT lang, kind, sum(n) AS total, sum(n * k) / sum(n) AS mean FROM lengths GROUP BY ALL) """ + ORACLES["length_distances"]
+
+
+#: Unlisted share of the last ninth of train0 under lists of the rest.
+HELD_SQL = f"SELECT k, CAST(sum(CASE WHEN n0 >= k THEN 0 ELSE c END) AS DOUBLE) / CAST(sum(c) AS DOUBLE) AS mass FROM (SELECT w, count(*) AS c FROM gold WHERE doc_id % 20 = 8 GROUP BY w) LEFT JOIN (SELECT w, count(*) AS n0 FROM gold WHERE doc_id % 20 < 8 GROUP BY w) USING (w), (SELECT unnest({list(corpus.THRESHOLDS)}) AS k) GROUP BY k"
+
+
+def early(s: DataFrame) -> DataFrame:
+    return s.where("doc_id % 20 < 8")
+
+
+def held_out(s: DataFrame) -> DataFrame:
+    return s.where("doc_id % 20 = 8")
+
+
+@query("heldout_mass", full(select=f"SELECT CAST(k AS BIGINT) AS k, round(mass, 6) AS mass FROM ({HELD_SQL})"))
+def heldout_mass(spark, d):
+    s = sents(spark, d)
+    rows = [model.heldout_mass(corpus.base_list(early(s), k), held_out(s)).select(F.lit(k).alias("k"), F.round("mass", 6).alias("mass")) for k in corpus.THRESHOLDS]
+    return reduce(DataFrame.unionByName, rows)
+
+
+HELD_SQL = HELD_SQL.replace("GROUP BY k", "").replace("SELECT k, CAST(sum", "SELECT CAST(sum")
 ABLATED = [SHORT, FOUND, sql.maximal("lsf", "found"), LSF, HARVEST]
 
 
@@ -657,9 +759,9 @@ def _ablation(name: str, changed: tuple[str, str], **options):
     @query(f"ablation_{name}", text.replace(*changed))
     def run(spark, d):
         s = sents(spark, d)
-        merge = options.get("merge", "sum")
-        freq = experiments.initial_model(s, SMALL, merge=merge)
-        return evaluate.accuracy(evaluate.match_counts(experiments.decoded_test(s, freq, **{k: v for k, v in options.items() if k != "merge"})))
+        freq = experiments.initial_model(s, SMALL, merge=options.get("merge", "sum"))
+        given = {k: v(s, freq) if callable(v) else v for k, v in options.items() if k != "merge"}
+        return evaluate.accuracy(evaluate.match_counts(experiments.decoded_test(s, freq, **given)))
 
 
 MERGED_BY_SUM = "CAST(coalesce(b.n, 0) + coalesce(h.n, 0) AS BIGINT) AS n FROM lsf_freq b FULL"
@@ -667,7 +769,8 @@ _ablation("none", ("", ""))
 _ablation("delta_0_1", ("0.5::DOUBLE", "0.1::DOUBLE"), delta=0.1)
 _ablation("delta_1", ("0.5::DOUBLE", "1.0::DOUBLE"), delta=1.0)
 _ablation("unk_0_01", ("least(0.5, rare / (n_tokens + rare)) AS unk", "0.01::DOUBLE AS unk"), unk=0.01)
-_ablation("mean_length_hapax", ("greatest(1.01, lam) AS lam", "4.8::DOUBLE AS lam"), lam=4.8)
+_ablation("mean_length_hapax", ("greatest(1.01, lam) AS lam", "greatest(1.01, (SELECT CAST(sum(length(w)) AS DOUBLE) / CAST(count(*) AS DOUBLE) FROM freq WHERE n = 1)) AS lam"), lam=lambda s, freq: model.mean_word_length(freq, "hapax").first()[0])
+_ablation("unk_heldout", ("least(0.5, rare / (n_tokens + rare)) AS unk", f"({HELD_SQL} WHERE k = {SMALL}) AS unk"), unk=lambda s, freq: model.heldout_mass(corpus.base_list(early(s), SMALL), held_out(s)).first()[0])
 _ablation("longest_16", ("range(1, 9)", "range(1, 17)"), longest=16)
 _ablation("merge_max", (MERGED_BY_SUM, MERGED_BY_SUM.replace("coalesce(b.n, 0) + coalesce(h.n, 0)", "greatest(coalesce(b.n, 0), coalesce(h.n, 0))")), merge="max")
 _ablation("merge_keep_base", (MERGED_BY_SUM, MERGED_BY_SUM.replace("coalesce(b.n, 0) + coalesce(h.n, 0)", "coalesce(b.n, h.n)")), merge="keep_base")
@@ -708,9 +811,10 @@ def bigram_decoder_accuracy(spark, d):
     return evaluate.accuracy(evaluate.match_counts(test.join(cuts, "text")))
 
 
-@query("decoder_counters")
+@query("decoder_counters", sql.query(*PART_MODEL, sql.viterbi("p_texts"), select="SELECT count(DISTINCT text) AS texts, (SELECT CAST(sum(length(text)) AS BIGINT) FROM p_texts) AS letters, count(*) AS words FROM cut"))
 def decoder_counters(spark, d):
-    """Rows, letters and words that a decoding pass has handled."""
+    """Texts, letters and words that a decoding pass has handled, counted by the pass itself."""
     texts, _, m = parts(spark, d)
-    cuts = extensions.observed(decode.segment(texts, m))
-    return cuts.agg(F.count(F.lit(1)).alias("texts"), F.sum(F.length("text")).alias("letters"), F.sum(F.size("words")).alias("words"))
+    cuts, seen = extensions.observed(decode.segment(texts, m))
+    written(cuts, "cuts")
+    return spark.range(1).select(*[F.lit(seen.get[c] or 0).cast("long").alias(c) for c in ("texts", "letters", "words")])

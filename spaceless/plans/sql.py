@@ -67,10 +67,44 @@ def counted(rows: str, words: str) -> str:
     return f"SELECT d.w, CAST(coalesce(sum(r.mult), 0) AS BIGINT) AS n FROM {words} d LEFT JOIN {rows} r ON r.w = d.w GROUP BY d.w"
 
 
-def harvest(name: str, texts: str) -> str:
+def harvest(name: str, texts: str, runs: str = RUNS, dropped: str = f"^[{HIRAGANA}]") -> str:
     return f"""
-{name} AS MATERIALIZED (SELECT w, CAST(sum(mult) AS BIGINT) AS n FROM (SELECT mult, unnest(regexp_extract_all(text, '{RUNS}')) AS w FROM {texts})
-    WHERE NOT regexp_matches(w, '^[{HIRAGANA}]') GROUP BY w)"""
+{name} AS MATERIALIZED (SELECT w, CAST(sum(mult) AS BIGINT) AS n FROM (SELECT mult, unnest(regexp_extract_all(text, '{runs}')) AS w FROM {texts})
+    WHERE NOT regexp_matches(w, '{dropped}') GROUP BY w)"""
+
+
+def recount(name: str, texts: str, own: str) -> str:
+    """name(config, w, n) of the words of the cuts after ``own``."""
+    return f"\n{name} AS MATERIALIZED (SELECT '' AS config, w, CAST(sum(mult) AS BIGINT) AS n FROM {own}cut JOIN {texts} USING (text) GROUP BY w)"
+
+
+def out_spans(name: str, own: str) -> str:
+    """name(doc_id, sent_id, b, e, hit): spans of the test sentences' cuts after ``own``, and whether they are gold."""
+    return f"""
+{name} AS MATERIALIZED (SELECT t.doc_id, t.sent_id, c.b, c.e, CASE WHEN g.b IS NULL THEN 0 ELSE 1 END AS hit FROM test t JOIN {own}cut c ON c.text = t.text
+    LEFT JOIN test_spans g ON g.doc_id = t.doc_id AND g.sent_id = t.sent_id AND g.b = c.b AND g.e = c.e)"""
+
+
+def stages(passes: int) -> list[str]:
+    """f0 … (config, w, n) from f0, s0 … (models), e0_cut … and o0 … (test sentences) of re-estimation."""
+    parts = []
+    for i in range(passes + 1):
+        parts += [model(f"f{i}", f"s{i}"), viterbi("test", f"s{i}", f"e{i}_"), out_spans(f"o{i}", f"e{i}_")]
+        if i < passes:
+            parts += [viterbi("t1", f"s{i}", f"r{i}_"), recount(f"f{i + 1}", "t1", f"r{i}_")]
+    return parts
+
+
+def changes(i: int) -> str:
+    """c{i}(change, verdict, n) between the cuts o{i} and the next stage's: regions between common boundaries whose words differ."""
+    a, b = f"o{i}", f"o{i + 1}"
+    return f"""
+c{i}_every AS (SELECT doc_id, sent_id, b, 1 AS side, hit FROM {a} UNION ALL SELECT doc_id, sent_id, b, 2, hit FROM {b}),
+c{i}_common AS MATERIALIZED (SELECT x.doc_id, x.sent_id, x.b FROM {a} x JOIN {b} y ON x.doc_id = y.doc_id AND x.sent_id = y.sent_id AND x.b = y.b),
+c{i}_regions AS (SELECT e.doc_id, e.sent_id, (SELECT max(c.b) FROM c{i}_common c WHERE c.doc_id = e.doc_id AND c.sent_id = e.sent_id AND c.b <= e.b) AS region,
+    count(*) FILTER (WHERE side = 1) AS x, count(*) FILTER (WHERE side = 2) AS y, sum(CASE WHEN side = 2 THEN hit ELSE -hit END) AS gain FROM c{i}_every e GROUP BY ALL),
+c{i} AS (SELECT CASE WHEN x = y THEN 'moved' WHEN x < y THEN 'subdivided' ELSE 'merged' END AS change, CASE WHEN gain > 0 THEN 'good' WHEN gain < 0 THEN 'bad' ELSE 'neutral' END AS verdict, count(*) AS n
+    FROM c{i}_regions WHERE NOT (x = 1 AND y = 1) GROUP BY ALL)"""
 
 
 LETTER_COUNTS = """
@@ -90,29 +124,29 @@ def model(freq: str, name: str = "m", config: str = "config") -> str:
     CAST(round(-ln(unk) * 1000000) AS BIGINT) AS unlisted FROM {name}_facts, (SELECT unnest(range(1, 9)) AS k))"""
 
 
-def viterbi(texts: str, name: str = "m") -> str:
-    """best(config, text, cost, backs) and cut(config, text, b, e): one level of recursion for each letter, then back."""
+def viterbi(texts: str, name: str = "m", own: str = "", letters: str = "letter_costs", unseen: str = "(SELECT cost FROM unseen)") -> str:
+    """best(config, text, cost, backs) and cut(config, text, b, e, w), their names after ``own``: one level of recursion for each letter, then back."""
     return f"""
-v_texts AS MATERIALIZED (SELECT DISTINCT text FROM {texts}),
-v_sums AS MATERIALIZED (SELECT text, pos, sum(c) OVER (PARTITION BY text ORDER BY pos) AS s FROM (
-    SELECT text, pos, coalesce(l.cost, (SELECT cost FROM unseen)) AS c FROM (SELECT text, unnest(range(1, length(text) + 1)) AS pos FROM v_texts) x
-    LEFT JOIN letter_costs l ON l.ch = substr(x.text, CAST(x.pos AS BIGINT), 1)) UNION ALL SELECT text, 0, 0 FROM v_texts),
-v_far AS MATERIALIZED (SELECT greatest((SELECT max(k) FROM {name}_lengths), (SELECT coalesce(max(length(w)), 1) FROM {name}_words)) AS far),
-v_spans AS MATERIALIZED (SELECT text, b, e, substr(text, CAST(b + 1 AS BIGINT), CAST(e - b AS BIGINT)) AS w FROM (
-    SELECT text, b, unnest(range(b + 1, least(length(text), b + (SELECT far FROM v_far)) + 1)) AS e FROM (SELECT text, unnest(range(length(text))) AS b FROM v_texts))),
-v_listed AS MATERIALIZED (SELECT config, text, b, e, cost AS c FROM v_spans JOIN {name}_words USING (w)),
-v_other AS (SELECT k.config, s.text, s.b, s.e, k.unlisted + k.cost + hi.s - lo.s AS c FROM v_spans s JOIN {name}_lengths k ON k.k = s.e - s.b
-    JOIN v_sums hi ON hi.text = s.text AND hi.pos = s.e JOIN v_sums lo ON lo.text = s.text AND lo.pos = s.b
-    ANTI JOIN v_listed l ON l.config = k.config AND l.text = s.text AND l.b = s.b AND l.e = s.e),
-v_edges AS MATERIALIZED (SELECT config, text, e, list({{'b': b, 'c': CAST(c AS HUGEINT)}}) AS xs FROM (SELECT * FROM v_listed UNION ALL SELECT * FROM v_other) GROUP BY config, text, e),
-v_walk AS (SELECT config, text, CAST(0 AS BIGINT) AS e, [CAST(0 AS HUGEINT)] AS best, [CAST(0 AS HUGEINT)] AS backs FROM v_texts, (SELECT config FROM {name}_facts)
+{own}v_texts AS MATERIALIZED (SELECT DISTINCT text FROM {texts}),
+{own}v_sums AS MATERIALIZED (SELECT text, pos, sum(c) OVER (PARTITION BY text ORDER BY pos) AS s FROM (
+    SELECT text, pos, coalesce(l.cost, {unseen}) AS c FROM (SELECT text, unnest(range(1, length(text) + 1)) AS pos FROM {own}v_texts) x
+    LEFT JOIN {letters} l ON l.ch = substr(x.text, CAST(x.pos AS BIGINT), 1)) UNION ALL SELECT text, 0, 0 FROM {own}v_texts),
+{own}v_sizes AS MATERIALIZED (SELECT length(w) AS k FROM {name}_words WHERE length(w) < 16 UNION SELECT k FROM {name}_lengths UNION SELECT 16),
+{own}v_spans AS NOT MATERIALIZED (SELECT text, b, b + k AS e, substr(text, CAST(b + 1 AS BIGINT), CAST(k AS BIGINT)) AS w FROM (SELECT text, length(text) AS size, unnest(range(length(text))) AS b FROM {own}v_texts), {own}v_sizes WHERE b + k <= size),
+{own}v_listed AS MATERIALIZED (SELECT config, text, b, e, cost AS c FROM {own}v_spans JOIN {name}_words USING (w)
+    UNION ALL SELECT l.config, s.text, s.b, s.b + length(l.w), l.cost FROM {own}v_spans s JOIN (SELECT * FROM {name}_words WHERE length(w) > 16) l ON substr(l.w, 1, 16) = s.w WHERE substr(s.text, CAST(s.b + 1 AS BIGINT), length(l.w)) = l.w),
+{own}v_other AS (SELECT k.config, s.text, s.b, s.e, k.unlisted + k.cost + hi.s - lo.s AS c FROM {name}_lengths k JOIN (SELECT text, b, b + k AS e, k FROM (SELECT text, length(text) AS size, unnest(range(length(text))) AS b FROM {own}v_texts), (SELECT DISTINCT k FROM {name}_lengths) WHERE b + k <= size) s ON s.k = k.k
+    JOIN {own}v_sums hi ON hi.text = s.text AND hi.pos = s.e JOIN {own}v_sums lo ON lo.text = s.text AND lo.pos = s.b
+    ANTI JOIN {own}v_listed l ON l.config = k.config AND l.text = s.text AND l.b = s.b AND l.e = s.e),
+{own}v_edges AS MATERIALIZED (SELECT config, text, e, list({{'b': b, 'c': CAST(c AS HUGEINT)}}) AS xs FROM (SELECT * FROM {own}v_listed UNION ALL SELECT * FROM {own}v_other) GROUP BY config, text, e),
+{own}v_walk(config, text, e, best, backs) USING KEY (config, text) AS (SELECT config, text, CAST(0 AS BIGINT) AS e, [CAST(0 AS HUGEINT)] AS best, [CAST(0 AS HUGEINT)] AS backs FROM {own}v_texts, (SELECT config FROM {name}_facts)
     UNION ALL SELECT config, text, e, list_append(best, key // 1000000), list_append(backs, key % 1000000) FROM (
     SELECT w.config, w.text, w.e + 1 AS e, w.best, w.backs, list_min(list_transform(x.xs, lambda s: (w.best[s.b + 1] + s.c) * 1000000 + s.b)) AS key
-    FROM v_walk w JOIN v_edges x ON x.config = w.config AND x.text = w.text AND x.e = w.e + 1)),
-best AS MATERIALIZED (SELECT config, text, CAST(best[e + 1] AS BIGINT) AS cost, backs FROM v_walk WHERE e = length(text)),
-v_back AS (SELECT config, text, backs, CAST(backs[length(text) + 1] AS BIGINT) AS b, CAST(length(text) AS BIGINT) AS e FROM best
-    UNION ALL SELECT config, text, backs, CAST(backs[b + 1] AS BIGINT), b FROM v_back WHERE b > 0),
-cut AS MATERIALIZED (SELECT config, text, b, e, substr(text, b + 1, e - b) AS w FROM v_back)"""
+    FROM {own}v_walk w JOIN {own}v_edges x ON x.config = w.config AND x.text = w.text AND x.e = w.e + 1)),
+{own}best AS MATERIALIZED (SELECT config, text, CAST(best[e + 1] AS BIGINT) AS cost, backs FROM {own}v_walk WHERE e = length(text)),
+{own}v_back AS (SELECT config, text, backs, CAST(backs[length(text) + 1] AS BIGINT) AS b, CAST(length(text) AS BIGINT) AS e FROM {own}best
+    UNION ALL SELECT config, text, backs, CAST(backs[b + 1] AS BIGINT), b FROM {own}v_back WHERE b > 0),
+{own}cut AS MATERIALIZED (SELECT config, text, b, e, substr(text, b + 1, e - b) AS w FROM {own}v_back)"""
 
 
 GOLD_SPANS = """

@@ -41,6 +41,24 @@ def tumbling(words: DataFrame, size: str = "1 day", slide: str | None = None) ->
     return counts.select(F.col("at.start").alias("start"), "w", "n")
 
 
+def dealt_events(spark: SparkSession, sf_dir: str, batches: int = 4) -> DataFrame:
+    """The events as a stream of ``batches`` files, dealt by event_id, so that later batches hold late rows."""
+    folder = written(spark.createDataFrame([], EVENTS), "dealt").inputFiles()
+    root = folder[0].rpartition("/")[0] if folder else None
+    events = spark.read.schema(EVENTS).parquet(f"{sf_dir}/events.parquet")
+    for k in range(batches):
+        events.where(F.col("event_id") % batches == k).coalesce(1).write.mode("append").parquet(root)
+    reader = ship(spark).readStream.schema(EVENTS).option("pathGlobFilter", "*.parquet").option("maxFilesPerTrigger", 1)
+    return reader.parquet(root).withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def kept_counts(events: DataFrame, size: str = "1 hour") -> DataFrame:
+    """start, n: rows of each window that weren't dropped as late, as the last update of the window says."""
+    counts = events.withWatermark("ts", DELAY).groupBy(F.window("ts", size).alias("at")).agg(F.count(F.lit(1)).alias("n"))
+    updates = run_available(counts.select(F.col("at.start").alias("start"), "n"), "update", "late")
+    return updates.groupBy("start").agg(F.max("n").alias("n"))
+
+
 def sessions(texts: DataFrame, gap: str = "30 minutes") -> DataFrame:
     """user_id, start, end, n of each user's sessions."""
     rows = texts.withWatermark("ts", DELAY).groupBy(F.session_window("ts", gap).alias("at"), "user_id").agg(F.count(F.lit(1)).alias("n"))
