@@ -244,9 +244,10 @@ def stream_tumbling_words(spark, d):
     return _plain(stream.run_available(stream.tumbling(stream.words_of(texts(spark, d))), "complete", "tumbling"), "start")
 
 
-@query("stream_sliding_words", f"WITH {TEXTS}, {TOKENS} SELECT strftime(start, '%Y-%m-%d %H:%M:%S') AS start, w, count(*) AS n FROM (SELECT w, time_bucket(INTERVAL '6 hours', ts) - i * INTERVAL '6 hours' AS start FROM words, (SELECT unnest([0, 1, 2, 3]) AS i)) GROUP BY ALL")
+@query("stream_sliding_words", f"WITH {TEXTS}, {TOKENS} SELECT strftime(start, '%Y-%m-%d %H:%M:%S') AS start, count(DISTINCT w) AS types, count(*) AS tokens FROM (SELECT w, time_bucket(INTERVAL '6 hours', ts) - i * INTERVAL '6 hours' AS start FROM words, (SELECT unnest([0, 1, 2, 3]) AS i)) GROUP BY ALL")
 def stream_sliding_words(spark, d):
-    return _plain(stream.run_available(stream.tumbling(stream.words_of(texts(spark, d)), "1 day", "6 hours"), "complete", "sliding"), "start")
+    counts = stream.run_available(stream.tumbling(stream.words_of(texts(spark, d)), "1 day", "6 hours"), "complete", "sliding")
+    return _plain(counts.groupBy("start").agg(F.count(F.lit(1)).alias("types"), F.sum("n").alias("tokens")), "start")
 
 
 #: Four batches by event_id. A batch drops what the batch before it has closed: windows that end an hour or more before the latest event known to that one.
