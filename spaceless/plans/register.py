@@ -615,9 +615,12 @@ def _nature(least: int):
     def split(spark, d):
         return evaluate.prefers_split(counts(spark, d))
 
-    @query(f"prefers_boundary{tail}", full(*parts, halves, select="SELECT x.w AS ab, c.w AS c, a.w AS a, y.w AS bc, x.n::HUGEINT * c.n > a.n::HUGEINT * y.n AS first FROM halves x JOIN halves y ON y.l = x.r JOIN lsf_freq a ON a.w = x.l JOIN lsf_freq c ON c.w = y.r"))
+    pairs = "SELECT x.w AS ab, c.w AS c, a.w AS a, y.w AS bc, x.n::HUGEINT * c.n > a.n::HUGEINT * y.n AS first FROM halves x JOIN halves y ON y.l = x.r JOIN lsf_freq a ON a.w = x.l JOIN lsf_freq c ON c.w = y.r"
+
+    @query(f"prefers_boundary{tail}", full(*parts, halves, select=pairs if least == LIST else f"SELECT first, count(*) AS n FROM ({pairs}) GROUP BY first"))
     def boundary(spark, d):
-        return evaluate.prefers_boundary(counts(spark, d))
+        rows = evaluate.prefers_boundary(counts(spark, d))
+        return rows if least == LIST else rows.groupBy("first").agg(F.count(F.lit(1)).alias("n"))  # a long list has millions of pairs
 
     unit = "\nu_words AS (SELECT '' AS config, w, 1000000 AS cost FROM freq), u_facts AS (SELECT '' AS config), u_lengths AS (SELECT '' AS config, 1 AS k, 0 AS cost, 1000000 AS unlisted), u_letters AS (SELECT '' AS ch, 0 AS cost)"
     texts = [*parts, HARVEST, FREQ, sql.LETTER_COUNTS, sql.model("freq"), sql.viterbi("test"), unit, sql.viterbi("test", "u", "u_", "u_letters", "0")]
