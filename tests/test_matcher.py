@@ -3,7 +3,8 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from spaceless.operators import estimate, matcher
+from spaceless.operators import decode, estimate, matcher, model
+from spaceless.plans import experiments
 
 
 def tables(spark, seed=5):
@@ -51,3 +52,21 @@ def test_places_are_not_shuffled(spark, rule):
     t, d = tables(spark)
     plan = getattr(estimate, rule)(t, d)._jdf.queryExecution().optimizedPlan().toString()
     assert "MapInArrow" in plan and "Window" not in plan and "Generate" not in plan
+
+
+def test_only_what_stands_in_a_few_texts_is_frozen(spark):
+    t = spark.createDataFrame([("smallring", 1), ("ringring", 2)], "text string, mult long")
+    freq = spark.createDataFrame([("small", 3), ("ring", 3), ("absent", 9), ("ringsmall", 2), (None, 1)], "w string, n long")
+    fit = model.build(freq.where("w is not null"), model.char_counts(t))
+    assert sorted(r["w"] for r in decode.occurring(freq, t).collect()) == ["ring", "small"]
+    assert sorted(decode.frozen(fit, t).words) == ["ring", "small"]
+    whole, few = (sorted(map(tuple, decode.segment(t, fit, few=x).select("text", "cost").collect())) for x in (False, True))
+    assert whole == few
+
+
+def test_facts_of_the_harvest_are_not_repeated_for_each_list(spark):
+    freq = spark.createDataFrame([(1, "lm", "ab", 0), (1, "lm", "c", 4), (5, "sf", "c", 1), (5, "sf", "x", 0)], "k int, est string, w string, n long")
+    found = spark.createDataFrame([("c", 1), ("dd", 1), ("eee", 7)], "w string, n long")
+    more = found.crossJoin(freq.select("k", "est").distinct()).select("k", "est", "w", "n")
+    merged = freq.unionByName(more).groupBy("k", "est", "w").agg(F.sum("n").alias("n"))
+    assert sorted(map(tuple, experiments.harvested_facts(freq, found).collect())) == sorted(map(tuple, model.facts_of(merged, ("k", "est")).collect()))
