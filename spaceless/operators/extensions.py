@@ -68,19 +68,49 @@ def best_bigram_cut(text: str, edges: list[list[tuple[int, int]]], pairs: dict[t
     return cost, out[::-1]
 
 
+def nearby_bigrams(cuts: DataFrame, texts: DataFrame) -> DataFrame:
+    """w, following, n of neighbouring words of ``cuts`` (w null at the start), as far as :func:`segment_bigram` asks for them in a few texts.
+
+    Pairs that don't stand in the texts are one row for each first word, with nothing following, so that its total stays
+    whole; first words that don't stand there are left out. What is counted is shuffled, not every pair.
+    """
+    pairs = F.expr("transform(sequence(1, size(words)), i -> struct(if(i = 1, cast(null as string), words[i - 2]) as w, words[i - 1] as following))")
+    rows = cuts.where(F.size("words") > 0).select(F.inline(pairs))
+    some = [r["text"] for r in texts.select("text").where("text <> ''").distinct().collect()]
+    held = cuts.sparkSession.sparkContext.broadcast(some)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known: dict[str, bool] = {}
+
+        def here(w: str) -> bool:
+            found = known.get(w)
+            if found is None:
+                if len(known) > 1_000_000:
+                    known.clear()
+                found = known[w] = any(w in t for t in held.value)
+            return found
+
+        for batch in batches:
+            kept = [(w, f if here((w or "") + f) else "") for w, f in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True) if here(w or "")]
+            yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in kept], pa.string()) for i in range(2)], names=["w", "following"])
+
+    return rows.mapInArrow(run, "w string, following string").groupBy("w", "following").agg(F.count(F.lit(1)).alias("n"))
+
+
 def segment_bigram(texts: DataFrame, model: Model, bigrams: DataFrame, weight: float = 0.5) -> DataFrame:
     """text, cost, words under a bigram model seeded from earlier cuts (``bigrams``: w, following, n; null at the start).
 
-    Both tables are frozen in the workers, within the decoder's checked bound.
+    The texts are few, as the test sentences are: what doesn't stand in them is not frozen. Both tables stay within
+    the decoder's checked bound.
     """
-    ice = decode.frozen(model)
-    rows = bigrams.where("following is not null").select(F.coalesce("w", F.lit("")).alias("w"), "following", "n").limit(decode.FROZEN_WORDS + 1).collect()
-    if ice is None or len(rows) > decode.FROZEN_WORDS:
+    ice = decode.frozen(model, texts)
+    rows = bigrams.where("following is not null").select(F.coalesce("w", F.lit("")).alias("before"), "following", "n")
+    totals = rows.groupBy("before").agg(F.sum("n").alias("total"))
+    here = decode.occurring(rows.withColumn("w", F.concat("before", "following")), texts).drop("w").join(totals, "before").limit(decode.FROZEN_WORDS + 1).collect()
+    if ice is None or len(here) > decode.FROZEN_WORDS:
         raise ValueError(f"more than {decode.FROZEN_WORDS} words or pairs; prune them by count first")
-    pairs = {(r["w"], r["following"]): r["n"] for r in rows}
-    singles: dict[str, int] = {}
-    for (w, _), n in pairs.items():
-        singles[w] = singles.get(w, 0) + n
+    pairs = {(r["before"], r["following"]): r["n"] for r in here}
+    singles = {r["before"]: r["total"] for r in here}
     held = texts.sparkSession.sparkContext.broadcast((ice, pairs, singles))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

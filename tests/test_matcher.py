@@ -3,7 +3,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from spaceless.operators import decode, estimate, matcher, model
+from spaceless.operators import decode, estimate, extensions, matcher, model, reestimate
 from spaceless.plans import experiments
 
 
@@ -64,6 +64,19 @@ def test_only_what_stands_in_a_few_texts_is_frozen(spark):
     assert whole == few
 
 
+def test_nearby_bigrams_cut_like_all_bigrams(spark):
+    rng = random.Random(7)
+    ws = ["ab", "a", "b", "ba", "abb", "c", "zz"]
+    cuts = spark.createDataFrame([([rng.choice(ws) for _ in range(rng.randint(1, 6))],) for _ in range(60)], "words array<string>")
+    t = spark.createDataFrame([("abbabac", 1), ("cabbab", 1)], "text string, mult long")
+    freq = spark.createDataFrame([(w, 2 + i) for i, w in enumerate(ws)], "w string, n long")
+    fit = model.build(freq, model.char_counts(t))
+    near = extensions.nearby_bigrams(cuts, t)
+    assert "zz" not in {r["w"] for r in near.collect()}
+    got = [sorted((r["text"], r["cost"], tuple(r["words"])) for r in extensions.segment_bigram(t, fit, b).collect()) for b in (reestimate.bigram_counts(cuts), near)]
+    assert got[0] == got[1]
+
+
 def test_facts_of_the_harvest_are_not_repeated_for_each_list(spark):
     freq = spark.createDataFrame([(1, "lm", "ab", 0), (1, "lm", "c", 4), (5, "sf", "c", 1), (5, "sf", "x", 0)], "k int, est string, w string, n long")
     found = spark.createDataFrame([("c", 1), ("dd", 1), ("eee", 7)], "w string, n long")
