@@ -40,6 +40,14 @@ def test_query_equals_its_sql(spark, duck, sf, name):
     assert sorted(tuple(text(v) for v in r) for r in df.collect()) == expected
 
 
+def test_toy_estimators_read_given_tables(spark, duck, sf):
+    df = register.QUERIES["toy_estimators"](spark, sf)
+    assert {"part.parquet", "lineitem.parquet"} <= {f.rsplit("/", 1)[-1] for f in df.inputFiles()}
+    test_query_equals_its_sql(spark, duck, sf, "toy_estimators")
+    assert df.where("w is null").first()["sf"] > df.where("w is null").first()["lsf"] > 0
+    assert df.where("w is not null and lm <> lsf").count() > 0
+
+
 def test_entry_and_register(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
