@@ -48,6 +48,20 @@ def test_toy_estimators_read_given_tables(spark, duck, sf):
     assert df.where("w is not null and lm <> lsf").count() > 0
 
 
+@pytest.mark.parametrize("name", ["benchmark_domain_shift", "conversations_domain_shift"])
+def test_other_domains_do_not_cut_the_documents_again(spark, duck, sf, name):
+    read = register.QUERIES[name](spark, sf).inputFiles()
+    assert any(name.split("_")[0] in f for f in read) and not any("documents" in f for f in read)
+    test_query_equals_its_sql(spark, duck, sf, name)
+
+
+@pytest.mark.parametrize("name", ["compare_estimators", "dictionary_matches", "greedy_rtl", "greedy_both"])
+def test_no_row_for_each_place(spark, sf, name):
+    """A place's row would carry its text through the shuffle."""
+    plan = register.QUERIES[name](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "MapInArrow" in plan and "Window" not in plan and "Generate" not in plan
+
+
 def test_entry_and_register(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
