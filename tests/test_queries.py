@@ -62,6 +62,17 @@ def test_no_row_for_each_place(spark, sf, name):
     assert "MapInArrow" in plan and "Window" not in plan and "Generate" not in plan
 
 
+@pytest.mark.parametrize("name", ["broken_unknowns"])
+def test_cuts_need_no_row_for_each_place(spark, duck, sf, name, monkeypatch):
+    """The model's frequencies are counted in blocks; joined places filled the disk before the first test sentence was cut."""
+
+    def joined(*_, **__):
+        raise AssertionError("a row for each place")
+
+    monkeypatch.setattr(estimate, "dictionary_matches", joined)
+    test_query_equals_its_sql(spark, duck, sf, name)
+
+
 def test_entry_and_register(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
