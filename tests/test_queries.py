@@ -62,7 +62,7 @@ def test_no_row_for_each_place(spark, sf, name):
     assert "MapInArrow" in plan and "Window" not in plan and "Generate" not in plan
 
 
-@pytest.mark.parametrize("name", ["broken_unknowns", "change_classes", "fewest_words_agreement", "language_de_raw"])
+@pytest.mark.parametrize("name", ["broken_unknowns", "change_classes", "fewest_words_agreement", "language_de_raw", "language_es_raw"])
 def test_cuts_need_no_row_for_each_place(spark, duck, sf, name, monkeypatch):
     """The model's frequencies are counted in blocks; joined places filled the disk before the first test sentence was cut."""
 
