@@ -83,3 +83,54 @@ def test_facts_of_the_harvest_are_not_repeated_for_each_list(spark):
     more = found.crossJoin(freq.select("k", "est").distinct()).select("k", "est", "w", "n")
     merged = freq.unionByName(more).groupBy("k", "est", "w").agg(F.sum("n").alias("n"))
     assert sorted(map(tuple, experiments.harvested_facts(freq, found).collect())) == sorted(map(tuple, model.facts_of(merged, ("k", "est")).collect()))
+
+
+@pytest.fixture
+def large_list(spark, monkeypatch):
+    """A model whose list is beyond what is frozen as words, in several pieces, and the cuts of the same list frozen whole."""
+    t, d = tables(spark)
+    more = spark.createDataFrame([("ab" * 9 + "ba",), ("ab" * 20 + "b",), ("bab" * 7,), ("𠮷",)], "w string")
+    freq = d.select("w", (F.length("w") * 3 + 1).cast("long").alias("n")).unionByName(more.withColumn("n", F.lit(1).cast("long")))
+    fit = model.build(freq, model.char_counts(t))
+    expected = sorted(map(tuple, decode.segment(t, fit).collect()))
+    monkeypatch.setattr(decode, "FROZEN_WORDS", 3)
+    monkeypatch.setattr(decode, "PIECE_WORDS", 4)
+    return t, freq, fit, expected
+
+
+def test_large_lists_cut_without_a_row_for_each_span(spark, large_list, monkeypatch):
+    t, _, fit, expected = large_list
+    monkeypatch.setattr(decode, "lattice", None)
+    assert len(decode.hashed(fit).pieces) > 1
+    assert sorted(map(tuple, decode.segment(t, fit).collect())) == expected
+    kept = decode.segment(t.unionByName(t), fit, keep=("mult",)).collect()
+    mult = {r["text"]: r["mult"] for r in t.collect()}
+    assert sorted((*r[:3], r[3], r["mult"]) for r in kept) == sorted((*r, mult[r[0]]) for r in expected * 2)
+
+
+def test_beyond_the_hashes_rows_go_along_too(spark, large_list, monkeypatch):
+    t, _, fit, expected = large_list
+    monkeypatch.setattr(decode, "HASHED_WORDS", 3)
+    kept = decode.segment(t, fit, keep=("mult",))
+    assert kept.columns == ["text", "rank", "cost", "words", "mult"]
+    assert sorted(tuple(r)[:4] for r in kept.collect()) == expected
+
+
+def test_reestimation_shuffles_no_text(spark, large_list):
+    t, freq, fit, expected = large_list
+    once = reestimate.reestimate_once(t, freq, model.char_counts(t))
+    plan = once._jdf.queryExecution().optimizedPlan().toString()
+    assert "MapInArrow" in plan and "Join" not in plan and plan.count("Aggregate") == 1
+    counts, mult = {}, {r["text"]: r["mult"] for r in t.collect()}
+    for text, _, _, words in expected:
+        for w in words:
+            counts[w] = counts.get(w, 0) + mult[text]
+    assert {r["w"]: r["n"] for r in once.collect()} == counts
+
+
+@pytest.mark.parametrize("words", [["a", "bc", "𠮷" * 3, "xy" * 700], ["q"], []])
+def test_hashes_of_words_are_those_of_running_prefixes(words):
+    sizes, hashes, prefixes = decode._hashes(words)
+    rolled = [decode._rolling(decode._codes(w)[:, None])[:, 0] for w in words]
+    assert sizes.tolist() == [len(w) for w in words] and hashes.tolist() == [r[-1] for r in rolled]
+    assert prefixes.tolist() == [r[min(len(r) - 1, decode.DENSE)] for r in rolled]

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from spaceless.functions import udfs
-from spaceless.operators import corpus, estimate, model
+from spaceless.operators import corpus, decode, estimate, model
 from spaceless.plans import experiments, register
 from spaceless.sources import sinks, tables
 
@@ -73,6 +73,22 @@ def test_cuts_need_no_row_for_each_place(spark, duck, sf, name, monkeypatch):
     test_query_equals_its_sql(spark, duck, sf, name)
 
 
+@pytest.fixture
+def long_list(monkeypatch):
+    """Lists count as too long to be frozen as words, and a lattice of joined spans fails; how often their hashes were taken instead."""
+    taken, hashed = [], decode.hashed
+    monkeypatch.setattr(decode, "FROZEN_WORDS", 3000)
+    monkeypatch.setattr(decode, "hashed", lambda m: taken.append(1) or hashed(m))
+    monkeypatch.setattr(decode, "lattice", None)
+    return taken
+
+
+def test_audit_joins_no_row_for_each_span(spark, duck, sf, long_list):
+    """At 1 GB the harvest has some 8 million strings, and a row for each span filled the disk."""
+    test_query_equals_its_sql(spark, duck, sf, "audit_hypotheses")
+    assert long_list
+
+
 def test_entry_and_register(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
