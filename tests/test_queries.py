@@ -89,6 +89,13 @@ def test_audit_joins_no_row_for_each_span(spark, duck, sf, long_list):
     assert long_list
 
 
+def test_conversations_join_no_row_for_each_span_and_shuffle_no_text(spark, duck, sf, long_list):
+    test_query_equals_its_sql(spark, duck, sf, "conversations_domain_shift")
+    assert long_list
+    plan = register.QUERIES["conversations_domain_shift"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Join") == 1 and "Join Cross" in plan  # of the one row of function words
+
+
 def test_entry_and_register(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
