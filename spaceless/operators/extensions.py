@@ -77,17 +77,21 @@ def nearby_bigrams(cuts: DataFrame, texts: DataFrame) -> DataFrame:
     pairs = F.expr("transform(sequence(1, size(words)), i -> struct(if(i = 1, cast(null as string), words[i - 2]) as w, words[i - 1] as following))")
     rows = cuts.where(F.size("words") > 0).select(F.inline(pairs))
     some = [r["text"] for r in texts.select("text").where("text <> ''").distinct().collect()]
-    held = cuts.sparkSession.sparkContext.broadcast(some)
+    first = decode.FIRST_LETTERS
+    held = cuts.sparkSession.sparkContext.broadcast((some, {t[i : i + k] for t in some for k in range(first + 1) for i in range(len(t) - k + 1)}))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: dict[str, bool] = {}
+        some, heads = held.value
 
         def here(w: str) -> bool:
+            if w[:first] not in heads:  # most pairs; the texts themselves are searched for the others only
+                return False
             found = known.get(w)
             if found is None:
                 if len(known) > 1_000_000:
                     known.clear()
-                found = known[w] = any(w in t for t in held.value)
+                found = known[w] = any(w in t for t in some)
             return found
 
         for batch in batches:

@@ -96,6 +96,13 @@ def test_conversations_join_no_row_for_each_span_and_shuffle_no_text(spark, duck
     assert plan.count("Join") == 1 and "Join Cross" in plan  # of the one row of function words
 
 
+def test_bigrams_of_a_long_list_are_those_of_a_short_one(spark, sf, long_list, monkeypatch):
+    got = [tuple(r) for r in register.QUERIES["bigram_decoder_accuracy"](spark, sf).collect()]
+    assert long_list
+    monkeypatch.setattr(decode, "FROZEN_WORDS", 2_000_000)
+    assert got == [tuple(r) for r in register.QUERIES["bigram_decoder_accuracy"](spark, sf).collect()]
+
+
 def test_entry_and_register(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
