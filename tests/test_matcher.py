@@ -92,7 +92,8 @@ def large_list(spark, monkeypatch):
     more = spark.createDataFrame([("ab" * 9 + "ba",), ("ab" * 20 + "b",), ("bab" * 7,), ("𠮷",)], "w string")
     freq = d.select("w", (F.length("w") * 3 + 1).cast("long").alias("n")).unionByName(more.withColumn("n", F.lit(1).cast("long")))
     fit = model.build(freq, model.char_counts(t))
-    expected = sorted(map(tuple, decode.segment(t, fit).collect()))
+    texts = [r["text"] for r in t.where("text <> ''").collect()]
+    expected = sorted((x, 1, cost, decode._words(x, starts)) for x, (cost, starts) in zip(texts, decode.frozen(fit).cut(texts), strict=True))
     monkeypatch.setattr(decode, "FROZEN_WORDS", 3)
     monkeypatch.setattr(decode, "PIECE_WORDS", 4)
     return t, freq, fit, expected
@@ -134,3 +135,11 @@ def test_hashes_of_words_are_those_of_running_prefixes(words):
     rolled = [decode._rolling(decode._codes(w)[:, None])[:, 0] for w in words]
     assert sizes.tolist() == [len(w) for w in words] and hashes.tolist() == [r[-1] for r in rolled]
     assert prefixes.tolist() == [r[min(len(r) - 1, decode.DENSE)] for r in rolled]
+
+
+def test_no_listed_word_comes_to_the_driver(spark, monkeypatch):
+    """As strings, 0.8 million words of the harvest took the driver beyond its memory."""
+    t, d = tables(spark)
+    fit = model.build(d.select("w", F.lit(1).cast("long").alias("n")), model.char_counts(t))
+    monkeypatch.setattr(decode, "frozen", None)
+    assert decode.segment(t, fit).count() == t.where("text <> ''").count()
